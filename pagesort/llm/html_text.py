@@ -335,10 +335,11 @@ def _assemble(nodes, blocks, odds) -> str:
 
 def extract(pages: DataFrame, model: BoostedTrees, column: str = "html", keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
     """``keep``, ``text`` and ``n_chars`` of each page."""
-    shared = pages.sparkSession.sparkContext.broadcast(model)  # a few kB
+    shared = pages.sparkSession.sparkContext.broadcast(vars(model))  # a few kB of plain values
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        m = shared.value
+        m = BoostedTrees()
+        vars(m).update(shared.value)
         for b in batches:
             out = [""] * len(b)
             group: list[tuple[int, list, list, np.ndarray]] = []

@@ -28,7 +28,7 @@ ship(__name__)
 
 #: At most about so many vectors train the codebooks.
 TRAINING_VECTORS = 8_192
-BOOKS, WORDS, BEAM = 8, 64, 6
+BOOKS, WORDS, BEAM = 16, 64, 6
 INDEX_BLOCK, QUERY_BLOCK = 8_192, 2_048
 
 
@@ -121,7 +121,7 @@ def _merge(block_ids: list[np.ndarray], scores: np.ndarray, own: int, k: int) ->
     return ids[top], s[top]
 
 
-def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column: str = "embedding", k: int = 20, shortlist: int = 160, metric: str = "ip", sample: int = TRAINING_VECTORS) -> DataFrame:
+def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column: str = "embedding", k: int = 20, shortlist: int = 512, metric: str = "ip", sample: int = TRAINING_VECTORS) -> DataFrame:
     """The ``k`` nearest rows of each row for which ``queries`` holds, itself left out: query_id, rank, id, score.
 
     ``metric``: "ip" (inner product) or "cosine"; the stored norms serve the latter's shortlist.
@@ -136,7 +136,7 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
     size = n[0]["count"]
     chosen = every.where(unit_hash(F.col("id"), F.lit("aq")) < sample / size) if size > sample else every
     train = np.array([r.v for r in chosen.orderBy(F.xxhash64("id"), "id").select("v").collect()] or [[0.0] * n[0].d])
-    shared = spark.sparkContext.broadcast(Codebooks.train(train))  # books * words * dimensions numbers
+    shared = spark.sparkContext.broadcast(Codebooks.train(train).books)  # books * words * dimensions numbers
     # of equal vectors no answer shows more than the k + 1 smallest ids; the window keeps that many before its shuffle
     same = Window.partitionBy("v").orderBy("id")
     few = every.select("id", "v").withColumn("r", F.row_number().over(same)).where(F.col("r") <= k + 1)
@@ -149,7 +149,7 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
     blocked = index.withColumn("b", F.pmod(F.xxhash64("v"), F.lit(bi)).cast("int"))
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        book = shared.value
+        book = Codebooks(shared.value)
         for x in batches:
             if len(x):
                 codes, norms = book.encode(np.array(x["v"].tolist()))
@@ -163,9 +163,9 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
     def score(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
         cols = {"query_id": [], "id": [], "score": []}
         if len(part) and len(ask):
-            book = shared.value
+            book = Codebooks(shared.value)
             v = np.array(part["v"].tolist())
-            codes = np.frombuffer(b"".join(part["codes"]), dtype=np.uint8).reshape(len(part), -1)
+            codes = np.ascontiguousarray(np.frombuffer(b"".join(part["codes"]), dtype=np.uint8).reshape(len(part), -1).T)
             ids = [np.asarray(x) for x in part["ids"]]
             least = np.array([x[0] for x in ids])
             norm = np.maximum(part["norm"].to_numpy(), 1e-12)
@@ -175,9 +175,9 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
             own = ask["id"].to_numpy()
             lut = book.tables(q)
             for i in range(len(q)):
-                approx = lut[i, 0][codes[:, 0]]
-                for j in range(1, codes.shape[1]):
-                    approx = approx + lut[i, j][codes[:, j]]
+                approx = lut[i, 0][codes[0]]
+                for j in range(1, len(codes)):
+                    approx += lut[i, j][codes[j]]
                 if metric == "cosine":
                     approx = approx / norm
                 top = np.argpartition(-approx, take - 1)[:take] if take < len(part) else np.arange(len(part))
