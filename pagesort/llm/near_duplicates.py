@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import checkpoint, row_key, ship
-from .tokens import mix, shingle_sets
+from .tokens import mix, portions, shingle_sets
 
 ship(__name__)
 
@@ -81,7 +81,7 @@ def sketch(docs: DataFrame, text: str, keep: list[str], width: int, lower: bool
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = _seeds(BANDS * ROWS)
-        for x in batches:
+        for x in (p for y in batches for p in portions(y, y.num_columns - 1)):
             node, n, bands, sig = [], [], [], []
             for s in shingle_sets(x.column(x.num_columns - 1), width, lower):
                 n.append(len(s))
@@ -110,7 +110,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower:
     wanted = checkpoint(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct())
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for x in batches:
+        for x in (p for y in batches for p in portions(y, 0)):
             s = shingle_sets(x.column(0), width, lower)
             yield pa.RecordBatch.from_arrays([pa.array([_node(v) if len(v) else None for v in s], pa.binary()), pa.array([v.tobytes() for v in s], pa.binary())], names=["node", "set"])
 

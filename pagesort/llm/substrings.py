@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import fence, row_key, ship, words
-from .tokens import hash_windows, hash_words, inside, mix, sliding
+from .tokens import hash_windows, hash_words, inside, mix, portions, sliding
 
 ship(__name__)
 
@@ -30,7 +30,7 @@ WIDTH, STRETCH = 35, 8
 SKETCH_BITS = 26
 SEGMENT_BITS = 16
 #: Windows held in a task before they are combined and sent.
-HELD = 2_000_000
+HELD = 500_000
 
 
 def _keys(texts: pa.Array, width: int):
@@ -65,7 +65,7 @@ def sketch(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int =
                 more = [low[a:b][n[a:b] > 1].tobytes() for a, b in zip(first, ends, strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(names, pa.int32()), pa.array(once, pa.binary()), pa.array(more, pa.binary())], names=["seg", "once", "more"])
 
-        for b in batches:
+        for b in (p for x in batches for p in portions(x, 0)):
             _, _, ok, g, least = _keys(b.column(0), width)
             if not ok.any():
                 continue
@@ -133,7 +133,7 @@ def repeated(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int
                 s = slice(i, i + 200_000)
                 yield pa.RecordBatch.from_arrays([pa.array(a[s], pa.int64()), pa.array(b[s], pa.int32()), pa.array(c[s], pa.int32()), pa.array(k[s], pa.int64()), pa.array(kk[s], pa.int64()), pa.array(p[s], pa.int32())], names=["h1", "h2", "n", "k1", "k2", "pos"])
 
-        for x in batches:
+        for x in (p for b in batches for p in portions(b, 0)):
             w, at, ok, _, least = _keys(x.column(0), width)
             if not ok.any():
                 continue

@@ -15,6 +15,8 @@ BASE = np.uint64(0x9E3779B97F4A7C15)
 BACK = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 BLANK = np.zeros(256, dtype=bool)
 BLANK[[9, 10, 11, 12, 13, 32]] = True
+#: Bytes of text hashed at a time.
+CHUNK = 1 << 20
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
@@ -63,10 +65,29 @@ def hash_words(texts: pa.Array, lower: bool = False) -> tuple[np.ndarray, np.nda
     last[:-1] &= ~solid[1:]
     last[edge[1:] - 1] = solid[edge[1:] - 1]
     starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
-    words = mix(_stretches(BYTE[raw], starts, ends) + (ends - starts).astype(np.uint64)) if len(starts) else np.zeros(0, dtype=np.uint64)
+    words = np.empty(len(starts), dtype=np.uint64)
+    i = 0
+    while i < len(starts):  # words of about a megabyte at a time: what is held besides the text stays small
+        j = max(i + 1, int(np.searchsorted(ends, starts[i] + CHUNK)))
+        a, b = starts[i], ends[j - 1]
+        words[i:j] = mix(_stretches(BYTE[raw[a:b]], starts[i:j] - a, ends[i:j] - a) + (ends[i:j] - starts[i:j]).astype(np.uint64))
+        i = j
     return words, np.searchsorted(starts, at)
 
 
+def portions(batch: pa.RecordBatch, column: int, size: int = 4 << 20):
+    """The batch in slices of whole rows whose texts have about ``size`` bytes; a longer text is a slice of its own."""
+    if not batch.num_rows:
+        return
+    texts = batch.column(column).cast(pa.large_string())
+    offsets = np.frombuffer(texts.buffers()[1], dtype=np.int64)[texts.offset : texts.offset + len(texts) + 1]
+    i = 0
+    while i < len(texts):
+        j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + size)) - 1)
+        yield batch.slice(i, j - i)
+        i = j
+
+
 def hash_windows(words: np.ndarray, width: int, salt: int = 0) -> np.ndarray:
     """A hash of words[i : i + width] for each i at which that is inside ``words`` (texts run into one another here)."""
     n = len(words) - width + 1
