@@ -5,8 +5,9 @@ buckets, and the low two bits of each minimum, packed in words, give a similarit
 collisions, that spares most candidates the exact look. Links are confirmed on full shingle sets.
 
 Buckets never emit all their pairs. Every member is compared with its bucket's least member; confirmed links give components; then only
-members still apart from their leader are compared with the other members of their bucket, in sub-blocks joined by key, and only
-pairs of different components whose estimate is high enough leave that join. Components end with the pairs so found. A candidate pair
+members still apart from their leader are compared with the other members of their bucket: in small buckets by a join on the
+estimate, in large ones inside tasks over pairs of sub-blocks, by an upper bound of the overlap from 16-bit codes of the whole sets.
+Only pairs of different components that may reach the threshold leave either. Components end with the pairs so found. A candidate pair
 at the threshold escapes all bands with a probability of about 1e-7.
 
 Defined results: null and blank texts have an empty set and link with nothing; fewer words than a shingle make one shingle of the
@@ -19,6 +20,7 @@ from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -32,8 +34,8 @@ BANDS, ROWS = 40, 5
 LONGS = -(-2 * BANDS * ROWS // 64)
 #: Six deviations of the estimate below the threshold.
 SLACK = 0.2
-#: Members of a bucket in one block of the second comparison.
-BUCKET_BLOCK = 2_048
+#: Buckets of up to so many members are compared by a join, larger ones in tasks over blocks of so many members.
+SMALL_BUCKET, BUCKET_BLOCK = 32, 2_048
 #: A semi-join's small side is broadcast up to so many rows; beyond, both sides are shuffled.
 BROADCAST_ROWS = 500_000
 
@@ -105,14 +107,22 @@ def _semi(big: DataFrame, small: DataFrame, on: list[str], how: str = "left_semi
     return big.join(F.broadcast(small) if n <= BROADCAST_ROWS else small, on, how)
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower: bool, percent: int) -> DataFrame:
-    """The pairs (a, b) of nodes whose full sets are similar enough."""
-    wanted = checkpoint(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct())
+def _fetched(wanted: DataFrame, docs: DataFrame, text: str, width: int, lower: bool, codes: bool = False) -> DataFrame:
+    """(node, set) of the wanted nodes: the full set, or a 16-bit code of each of its members."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x in (p for y in batches for p in portions(y, 0)):
             s = shingle_sets(x.column(0), width, lower)
-            yield pa.RecordBatch.from_arrays([pa.array([_node(v) if len(v) else None for v in s], pa.binary()), pa.array([v.tobytes() for v in s], pa.binary())], names=["node", "set"])
+            raw = [(mix(v, 31) >> np.uint64(48)).astype(np.uint16).tobytes() if codes else v.tobytes() for v in s]
+            yield pa.RecordBatch.from_arrays([pa.array([_node(v) if len(v) else None for v in s], pa.binary()), pa.array(raw, pa.binary())], names=["node", "set"])
+
+    full = _semi(docs.select(F.col(f"`{text}`")).mapInArrow(sets, "node binary, set binary"), wanted, ["node"])
+    # equal sets come from several texts; a partial aggregate leaves one a task before the shuffle
+    return full.groupBy("node").agg(F.first("set").alias("set"))
+
+
+def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower: bool, percent: int) -> DataFrame:
+    """The pairs (a, b) of nodes whose full sets are similar enough."""
 
     def same(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x in batches:
@@ -123,14 +133,40 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower:
                 ok.append(100 * both >= percent * (len(p) + len(q) - both))
             yield x.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    full = _semi(docs.select(F.col(f"`{text}`")).mapInArrow(sets, "node binary, set binary"), wanted, ["node"])
-    # equal sets come from several texts; a partial aggregate leaves one a task before the shuffle
-    full = full.groupBy("node").agg(F.first("set").alias("set"))
+    full = _fetched(checkpoint(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()), docs, text, width, lower)
     one = pairs.join(full.withColumnRenamed("node", "a").withColumnRenamed("set", "p"), "a")
     two = one.join(full.withColumnRenamed("node", "b").withColumnRenamed("set", "q"), "b").select("a", "b", "p", "q")
     return two.mapInArrow(same, "a binary, b binary")
 
 
+def _inside_large(left: DataFrame, right: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) from blocks of one bucket, of different components, whose overlap may be large enough."""
+
+    def compare(key, p: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
+        a, b = [], []
+        if len(p) and len(q):
+            flat = np.concatenate([np.frombuffer(x, dtype=np.uint16) for x in q["set"]])
+            n = np.array([len(x) // 2 for x in q["set"]])
+            at = np.concatenate([[0], np.cumsum(n)[:-1]])
+            comp, node, free = q["comp"].to_numpy(), q["node"].to_numpy(), ~q["apart"].to_numpy()
+            seen = np.zeros(1 << 16, dtype=bool)
+            for x, own, raw in zip(p["p_node"], p["p_comp"], p["p_set"], strict=True):
+                c = np.frombuffer(raw, dtype=np.uint16)
+                seen[:] = False
+                seen[c] = True
+                # no less than the true overlap: codes may agree where members don't
+                both = np.minimum(np.add.reduceat(seen[flat], at, dtype=np.int64), len(c))
+                may = (100 * both >= percent * (len(c) + n - both)) & (comp != own)
+                for i in np.flatnonzero(may):
+                    if free[i] or x < node[i]:  # a pair of which both stand apart is met from one side only
+                        a.append(x)
+                        b.append(node[i])
+        return pd.DataFrame({"a": a, "b": b})
+
+    left = left.toDF("in_bucket", "in_lb", "in_rb", *left.columns[3:]).select("in_bucket", "in_lb", "in_rb", *(F.col(c).alias(f"p_{c}") for c in left.columns[3:]))
+    return left.groupBy("in_bucket", "in_lb", "in_rb").cogroup(right.groupBy("bucket", "lb", "rb")).applyInPandas(compare, "a binary, b binary")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, comp): the least node that each node of the edges (a, b) can reach."""
     both = checkpoint(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
@@ -168,18 +204,27 @@ def classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width:
     at = bucket.where(F.col("size") > 2).join(comp, "node", "left").select("bucket", "lead", "size", "node", F.coalesce("comp", "node").alias("comp"))
     heads = comp.select(F.col("node").alias("lead"), F.col("comp").alias("lead_comp"))
     at = checkpoint(at.join(heads, "lead", "left").withColumn("lead_comp", F.coalesce("lead_comp", "lead")))
-    apart = at.where(F.col("comp") != F.col("lead_comp"))
-    open_ = checkpoint(apart.select("bucket").distinct())
+    at = at.withColumn("apart", F.col("comp") != F.col("lead_comp"))
+    open_ = checkpoint(at.where("apart").select("bucket").distinct())
     if open_.limit(1).count():
-        blocks = F.ceil(F.col("size") / BUCKET_BLOCK).cast("int")
-        mine = F.pmod(F.xxhash64("node"), blocks).cast("int")
-        others = at.where(F.col("node") != F.col("lead")).join(open_, "bucket", "left_semi").select("bucket", F.col("node").alias("b"), F.col("comp").alias("cb"), (F.col("comp") != F.col("lead_comp")).alias("ub"), mine.alias("blk")).join(facts.toDF("b", "nb", "sb"), "b")
-        left = apart.select("bucket", F.col("node").alias("a"), F.col("comp").alias("ca"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("blk")).join(facts.toDF("a", "na", "sa"), "a")
+        at = checkpoint(at.join(open_, "bucket", "left_semi"))
+        few, many = at.where(F.col("size") <= SMALL_BUCKET), at.where(F.col("size") > SMALL_BUCKET)
+        rest = few.where(F.col("node") != F.col("lead")).select("bucket", F.col("node").alias("b"), F.col("comp").alias("cb"), F.col("apart").alias("ub")).join(facts.toDF("b", "nb", "sb"), "b")
+        left = few.where("apart").select(F.col("bucket").alias("of"), F.col("node").alias("a"), F.col("comp").alias("ca")).join(facts.toDF("a", "na", "sa"), "a")
         fit = 100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")
-        # a pair of which both stand apart is met from one side only
         once = ~F.col("ub") | (F.col("a") < F.col("b"))
-        cond = (left["bucket"] == others["bucket"]) & (left["blk"] == others["blk"]) & (F.col("ca") != F.col("cb")) & once & fit & (estimate(F.col("sa"), F.col("sb")) >= percent / 100 - SLACK)
-        more = checkpoint(left.join(others, cond).select("a", "b").distinct())
+        cond = (F.col("of") == F.col("bucket")) & (F.col("ca") != F.col("cb")) & once & fit & (estimate(F.col("sa"), F.col("sb")) >= percent / 100 - SLACK)
+        more = left.join(rest, cond).select("a", "b")
+        wide = checkpoint(many.select("node").distinct())
+        if wide.limit(1).count():
+            coded = checkpoint(many.join(_fetched(wide, d, "text", width, lower, codes=True), "node"))
+            blocks = F.ceil(F.col("size") / BUCKET_BLOCK).cast("int")
+            mine = F.pmod(F.xxhash64("node"), blocks).cast("int")
+            every = F.explode(F.sequence(F.lit(0), blocks - 1))
+            p = coded.where("apart").select("bucket", mine.alias("lb"), every.alias("rb"), "node", "comp", "set")
+            q = coded.where(F.col("node") != F.col("lead")).select("bucket", mine.alias("rb"), every.alias("lb"), "node", "comp", "apart", "set")
+            more = more.union(_inside_large(p, q, percent))
+        more = checkpoint(more.distinct())
         if more.limit(1).count():
             extra = checkpoint(_confirmed(more, d, "text", width, lower, percent))
             if extra.limit(1).count():
