@@ -2,14 +2,26 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries():
-    return {}
+from pyspark.sql import DataFrame, SparkSession
 
+from .functions import relational
+from .operators import queries as sorts
+from .plans import workloads
+from .streaming import streams
 
-def oracle_sql():
-    return {}
 
+def _all() -> dict[str, tuple[Callable, str | None]]:
+    return sorts.registered() | workloads.models() | relational.registered() | streams.registered()
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return {k: run for k, (run, _) in _all().items()}
+
+
+def oracle_sql() -> dict[str, str]:
+    return {k: sql for k, (_, sql) in _all().items() if sql}
+
+
+flagship = sorts.flagship
