@@ -73,7 +73,7 @@ class Pieces:
 
 
 def normal(text: Column) -> Column:
-    return F.when(text == "", F.lit("")).otherwise(F.concat(F.lit(MARK), F.translate(text, " ", MARK)))
+    return F.when(text == "", F.lit("")).otherwise(F.concat(F.lit(MARK), F.replace(text, F.lit(" "), F.lit(MARK))))
 
 
 def lattice(words: DataFrame, pieces: Pieces) -> DataFrame:
@@ -149,8 +149,27 @@ def dictionary(texts: DataFrame, pieces: Pieces, text: str = "text", size: int =
 
 
 def merge_word(word: str, rank: dict[str, int], ident: dict[str, int], byte0: int | None, unknown: int = 0) -> list[int]:
-    """The merges of one word in the library's order, with a heap: for words outside the dictionary."""
+    """The merges of one word in the library's order, for words outside the dictionary; with a heap if it is long."""
     n = len(word)
+    if n <= FOLD_CHARS:
+        none = len(rank) + 1
+        parts = list(word)
+        at = [rank.get(a + b, none) for a, b in zip(parts, parts[1:])]  # noqa: B905
+        while at:
+            best = min(at)
+            if best == none:
+                break
+            i = at.index(best)
+            parts[i] += parts.pop(i + 1)
+            del at[i]
+            if i:
+                at[i - 1] = rank.get(parts[i - 1] + parts[i], none)
+            if i < len(at):
+                at[i] = rank.get(parts[i] + parts[i + 1], none)
+        got = [ident.get(s) for s in parts]
+        if None not in got:
+            return got
+        return [x for s, t in zip(parts, got, strict=True) for x in ([t] if t is not None else [unknown] if byte0 is None else [byte0 + b for b in s.encode("utf-8", "surrogatepass")])]
     after, before = list(range(1, n + 1)), list(range(-1, n - 1))
     end = list(range(1, n + 1))
     heap = [(r, i, i + 1, i + 2) for i in range(n - 1) if (r := rank.get(word[i : i + 2])) is not None]
@@ -220,6 +239,9 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
         rare: dict[str, list[int]] = {}
 
         def faithful(word, got):
+            names = [piece.get(i) for i in got]
+            if None not in names:
+                return "".join(names) == word
             b = b"".join(piece[i].encode() if i in piece else bytes([i - byte0]) if byte0 is not None and 0 <= i - byte0 < 256 else b"?" for i in got)
             return b == word.encode("utf-8", "surrogatepass")
 
