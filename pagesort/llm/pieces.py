@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StructField, StructType
 
 from .common import checkpoint, ship
+from .tokens import portions
 
 ship(__name__)
 
@@ -229,13 +230,17 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
     rank = {p: k for k, (p, _, _) in enumerate(order)}
     ident = {p: i for p, i, _ in pieces.rows}
     # a dictionary of at most DICTIONARY words, and the piece table
-    shared = docs.sparkSession.sparkContext.broadcast((known, rank, ident, pieces.byte0, pieces.pattern, pieces.unknown))
+    spelt, lengths = list(known), np.cumsum([0, *map(len, known.values())])
+    numbers = np.fromiter((i for x in known.values() for i in x), dtype=np.int32, count=int(lengths[-1]))
+    shared = docs.sparkSession.sparkContext.broadcast((spelt, numbers, lengths, rank, ident, pieces.byte0, pieces.pattern, pieces.unknown))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, rank, ident, byte0, pattern, unknown = shared.value
+        spelt, numbers, lengths, rank, ident, byte0, pattern, unknown = shared.value
+        one = list(range(int(numbers.max()) + 1)) if len(numbers) else []  # each number is one object, however many words hold it
+        known = {w: tuple(map(one.__getitem__, numbers[a:b].tolist())) for w, a, b in zip(spelt, lengths[:-1].tolist(), lengths[1:].tolist(), strict=True)}
         piece = {i: p for p, i in ident.items()}
         find = re.compile(pattern).findall
-        true: dict[str, list[int]] = {}
+        true: dict[str, tuple[int, ...]] = {}
         rare: dict[str, list[int]] = {}
 
         def faithful(word, got):
@@ -245,7 +250,7 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
             b = b"".join(piece[i].encode() if i in piece else bytes([i - byte0]) if byte0 is not None and 0 <= i - byte0 < 256 else b"?" for i in got)
             return b == word.encode("utf-8", "surrogatepass")
 
-        for batch in batches:
+        for batch in (p for x in batches for p in portions(x, x.num_columns - 1)):
             texts = batch.column(batch.num_columns - 1).to_pylist()
             flat, ends, good, nbytes, sha = [], [0], [], [], []
             size = 0
@@ -267,7 +272,7 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
                                 if x is None:
                                     x = merge_word(w, rank, ident, byte0, unknown)
                                     fine = fine and faithful(w, x)
-                                    if len(rare) > 100_000:  # memory stays bounded
+                                    if len(rare) > 20_000:  # memory stays bounded
                                         rare.clear()
                                     if fine:
                                         rare[w] = x
