@@ -1,2 +1,206 @@
-def registered():
-    return {}
+"""The relational, window, set and function surface around a sort: each query with its oracle.
+
+Queries are SQL over the given tables, planned by Catalyst; the hints and the few that SQL does not state well use the DataFrame API.
+"""
+
+from __future__ import annotations
+
+import re
+from collections.abc import Callable
+
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from ..sources.tables import load, roundtrip
+
+Pair = tuple[Callable, str | None]
+
+
+def both(text: str, duck: str | None = None) -> Pair:
+    """A statement over {table} names, run by Spark on the tables; the oracle is the same text unless given."""
+    names = sorted(set(re.findall(r"\{(\w+)\}", text)))
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return spark.sql(text, **{n: load(spark, sf_dir, n) for n in names})
+
+    return run, re.sub(r"\{(\w+)\}", r"\1", duck or text)
+
+
+def hinted(kind: str) -> Callable:
+    def run(spark, sf_dir):
+        o, li = load(spark, sf_dir, "orders"), load(spark, sf_dir, "lineitem")
+        return o.join(li.hint(kind), o.o_orderkey == li.l_orderkey).groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("qty"))
+
+    return run
+
+
+HINTED = "SELECT o_orderpriority, count(*) AS n, sum(l_quantity) AS qty FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL"
+
+
+def broadcast_nation(spark, sf_dir):
+    c, n = load(spark, sf_dir, "customer"), load(spark, sf_dir, "nation")  # 25 rows at any scale
+    return c.join(F.broadcast(n), c.c_nationkey == n.n_nationkey).groupBy("n_name").agg(F.count("*").alias("n"))
+
+
+def band_join(spark, sf_dir):
+    """Band join by buckets of the band's width: each row meets the neighbouring buckets only."""
+    p, width = load(spark, sf_dir, "part").select("p_partkey", "p_retailprice"), 0.5
+    a = p.select(F.col("p_partkey").alias("a"), F.col("p_retailprice").alias("x"), F.explode(F.array(*(F.floor(F.col("p_retailprice") / width) + i for i in (-1, 0, 1)))).alias("g"))
+    b = p.select(F.col("p_partkey").alias("b"), F.col("p_retailprice").alias("y"), F.floor(F.col("p_retailprice") / width).alias("g"))
+    return a.join(b, "g").where((F.col("a") < F.col("b")) & (F.abs(F.col("x") - F.col("y")) <= width)).select("a", "b")
+
+
+def asof_join(spark, sf_dir):
+    """As-of join without a join: both sides in one order, the last purchase before each error by user."""
+    e = load(spark, sf_dir, "events")
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    d = e.withColumn("prior", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(w))
+    return d.where(F.col("event_type") == "error").select("event_id", "prior")
+
+
+def lateral_topn(spark, sf_dir):
+    return spark.sql("SELECT n_nationkey, t.c_custkey FROM {nation}, LATERAL (SELECT c_custkey FROM {customer} WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 2) t", nation=load(spark, sf_dir, "nation"), customer=load(spark, sf_dir, "customer"))
+
+
+def approx(spark, sf_dir):
+    d = load(spark, sf_dir, "lineitem")
+    return d.agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_extendedprice", 0.5, 10000).alias("median"))
+
+
+def trip(fmt: str) -> Pair:
+    return (lambda spark, sf_dir: roundtrip(load(spark, sf_dir, "nation"), fmt)), "SELECT * FROM nation"
+
+
+def scan_counts(spark, sf_dir):
+    out = None
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
+        row = load(spark, sf_dir, t).agg(F.lit(t).alias("name"), F.count("*").alias("n"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+def schedule_udtf(spark, sf_dir):
+    """A table function that emits a network's comparators."""
+    from pyspark.sql.functions import lit, udtf
+
+    @udtf(returnType="stage int, step int, lo int, hi int")
+    class Comparators:
+        def eval(self, wires: int):
+            step = 0
+            for stage in range(1, wires.bit_length()):
+                for t in range(stage - 1, -1, -1):
+                    step += 1
+                    for a in range(wires):
+                        b = a ^ (1 << t)
+                        if a < b:
+                            yield (stage, step, a, b) if not a >> stage & 1 else (stage, step, b, a)
+
+    return Comparators(lit(4))
+
+
+def array_sort_udf(spark, sf_dir):
+    """A vectorised function for users: the sorted array; the built-in gives the same."""
+    @F.pandas_udf("array<float>")
+    def ordered(v: pd.Series) -> pd.Series:
+        return v.map(sorted)
+
+    d = load(spark, sf_dir, "embeddings").select("vec_id", ordered("embedding").alias("s"), F.array_sort("embedding").alias("t"))
+    return d.select("vec_id", (F.col("s") == F.col("t")).alias("same"))
+
+
+def trimmed_mean(spark, sf_dir):
+    @F.pandas_udf("double")
+    def trimmed(v: pd.Series) -> float:
+        v = v.sort_values()
+        k = len(v) // 10
+        return round(float(v.iloc[k : len(v) - k].mean()), 6)
+
+    return load(spark, sf_dir, "events").groupBy("event_type").agg(trimmed("value").alias("trimmed"))
+
+
+def cost_source(spark, sf_dir):
+    from ..sources.grid import CostGrid
+
+    spark.dataSource.register(CostGrid)
+    return spark.read.format("cost_grid").option("pages", "64,128").option("processors", "4,8").load()
+
+
+def registered() -> dict[str, Pair]:
+    rn = "row_number() OVER"
+    return {
+        "scan_count_all": (scan_counts, " UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"))),
+        "scan_pruned_filtered": both("SELECT l_orderkey, l_extendedprice FROM {lineitem} WHERE l_shipdate < timestamp '1996-01-01' AND l_quantity > 45"),
+        "roundtrip_csv": trip("csv"),
+        "roundtrip_json": trip("json"),
+        "roundtrip_orc": trip("orc"),
+        "cost_grid_source": (cost_source, "SELECT n, p, n // p AS share FROM (VALUES (64), (128)) a(n), (VALUES (4), (8)) b(p)"),
+        "proj_net_price": both("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS net FROM {lineitem}"),
+        "filter_compound": both("SELECT o_orderkey FROM {orders} WHERE (o_totalprice BETWEEN 1000 AND 50000 OR o_orderstatus IN ('F', 'P')) AND NOT o_orderpriority = '1-URGENT'"),
+        "filter_like": both("SELECT p_partkey FROM {part} WHERE p_name LIKE '%1%' AND p_name RLIKE '[0-4]$'", "SELECT p_partkey FROM part WHERE p_name LIKE '%1%' AND regexp_matches(p_name, '[0-4]$')"),
+        "filter_nulls": both("SELECT event_id FROM {events} WHERE nullif(event_type, 'error') <=> NULL", "SELECT event_id FROM events WHERE nullif(event_type, 'error') IS NOT DISTINCT FROM NULL"),
+        "proj_case_band": both("SELECT o_orderkey, CASE WHEN o_totalprice < 50000 THEN 'low' WHEN o_totalprice < 150000 THEN 'mid' ELSE 'high' END AS band FROM {orders}"),
+        "proj_distinct": both("SELECT DISTINCT p_brand, p_size FROM {part}"),
+        "sample_mod": both("SELECT o_orderkey FROM {orders} WHERE o_orderkey % 10 = 3"),
+        "join_sortmerge_orders_lineitem": (hinted("merge"), HINTED),
+        "join_shuffle_hash": (hinted("shuffle_hash"), HINTED),
+        "join_broadcast_nation": (broadcast_nation, "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY ALL"),
+        "join_left": both("SELECT c_custkey, count(o_orderkey) AS n FROM {customer} LEFT JOIN {orders} ON o_custkey = c_custkey GROUP BY c_custkey"),
+        "join_right": both("SELECT c_custkey, count(o_orderkey) AS n FROM {orders} RIGHT JOIN {customer} ON o_custkey = c_custkey GROUP BY c_custkey"),
+        "join_full": both("SELECT s_nationkey, c_nationkey, count(*) AS n FROM (SELECT * FROM {supplier} WHERE s_nationkey < 12) FULL JOIN (SELECT * FROM {customer} WHERE c_nationkey > 8) ON s_nationkey = c_nationkey GROUP BY s_nationkey, c_nationkey"),
+        "join_cross_region": both("SELECT a.r_name AS a, b.r_name AS b FROM {region} a CROSS JOIN {region} b"),
+        "join_semi": both("SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 300000)"),
+        "join_anti": both("SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)"),
+        "join_theta_small": both("SELECT s_suppkey, count(*) AS n FROM {supplier} JOIN {customer} ON c_acctbal BETWEEN s_acctbal AND s_acctbal + 50 GROUP BY s_suppkey"),
+        "join_band_price": (band_join, "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a JOIN part b ON a.p_partkey < b.p_partkey AND abs(a.p_retailprice - b.p_retailprice) <= 0.5"),
+        "join_asof_events": (asof_join, f"SELECT event_id, prior FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior FROM events) WHERE event_type = 'error'"),
+        "join_star_5way": both("SELECT r_name, count(*) AS n, round(sum(l_extendedprice), 2) AS total FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {nation} ON c_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey GROUP BY r_name", "SELECT r_name, count(*) AS n, round(sum(l_extendedprice), 2) AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name"),
+        "join_lateral_topn": (lateral_topn, f"SELECT n_nationkey, c_custkey FROM (SELECT n_nationkey, c_custkey, {rn} (PARTITION BY n_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM nation JOIN customer ON c_nationkey = n_nationkey) WHERE r <= 2"),
+        "agg_q1_like": both("SELECT l_returnflag, l_linestatus, sum(l_quantity) AS qty, CAST(sum(CAST(l_extendedprice AS decimal(18,2))) AS decimal(28,2)) AS price, count(*) AS n, round(avg(l_discount), 6) AS disc FROM {lineitem} GROUP BY l_returnflag, l_linestatus"),
+        "agg_global": both("SELECT count(*) AS n, max(o_totalprice) AS hi, min(o_totalprice) AS lo FROM {orders}"),
+        "agg_distinct": both("SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, sum(DISTINCT l_quantity) AS qty FROM {lineitem} GROUP BY l_returnflag"),
+        "agg_grouping_sets": both("SELECT p_brand, p_size, count(*) AS n FROM {part} GROUP BY GROUPING SETS ((p_brand), (p_size), ())"),
+        "agg_cube": both("SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {orders} GROUP BY CUBE (o_orderstatus, o_orderpriority)"),
+        "agg_rollup": both("SELECT n_regionkey, n_name, count(*) AS n FROM {nation} GROUP BY ROLLUP (n_regionkey, n_name)"),
+        "agg_pivot": both("SELECT * FROM (SELECT l_returnflag, l_linestatus, l_quantity FROM {lineitem}) PIVOT (sum(l_quantity) FOR l_linestatus IN ('O' AS o, 'F' AS f))", "SELECT l_returnflag, sum(l_quantity) FILTER (l_linestatus = 'O') AS o, sum(l_quantity) FILTER (l_linestatus = 'F') AS f FROM lineitem GROUP BY l_returnflag"),
+        "agg_unpivot": both("SELECT p_partkey, what, v FROM (SELECT p_partkey, CAST(p_size AS double) AS size, p_retailprice AS price FROM {part}) UNPIVOT (v FOR what IN (size, price))", "SELECT p_partkey, 'size' AS what, CAST(p_size AS DOUBLE) AS v FROM part UNION ALL SELECT p_partkey, 'price', p_retailprice FROM part"),
+        "agg_having": both("SELECT o_custkey, count(*) AS n FROM {orders} GROUP BY o_custkey HAVING count(*) > 12"),
+        "agg_filter": both("SELECT event_type, count(*) FILTER (WHERE value > 50) AS big FROM {events} GROUP BY event_type"),
+        "agg_argminmax": both("SELECT c_nationkey, max_by(c_custkey, struct(c_acctbal, c_custkey)) AS rich FROM {customer} GROUP BY c_nationkey", "SELECT c_nationkey, arg_max(c_custkey, (c_acctbal, c_custkey)) AS rich FROM customer GROUP BY c_nationkey"),
+        "agg_collect": both("SELECT n_regionkey, array_join(sort_array(collect_list(n_name)), ',') AS names FROM {nation} GROUP BY n_regionkey", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey"),
+        "agg_stats": both("SELECT event_type, round(stddev_samp(value), 6) AS sd, round(var_pop(value), 4) AS var FROM {events} GROUP BY event_type"),
+        "agg_sorted_runs": both("SELECT l_shipdate, max(l_returnflag) AS flag, count(*) AS n FROM {lineitem} GROUP BY l_shipdate"),
+        "agg_approx": (approx, None),
+        "win_rank_family": both("SELECT c_custkey, rank() OVER w AS r, dense_rank() OVER w AS d, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM {customer} WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_mktsegment)", "SELECT c_custkey, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS d, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_mktsegment)"),
+        "win_ntile": both("SELECT c_custkey, CAST(ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS bigint) AS q FROM {customer}"),
+        "win_lag_lead": both("SELECT event_id, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS was, lead(value, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS next2 FROM {events}"),
+        "win_first_last": both("SELECT event_id, first_value(event_id) OVER w AS f, nth_value(event_id, 2) OVER w AS s FROM {events} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)"),
+        "win_rows_frame": both("SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS n, max(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS m FROM {orders}"),
+        "win_range_frame": both("SELECT p_partkey, count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 3 PRECEDING AND 3 FOLLOWING) AS n FROM {part}"),
+        "win_share": both("SELECT s_suppkey, round(s_acctbal / sum(abs(s_acctbal)) OVER (PARTITION BY s_nationkey), 6) AS share FROM {supplier}"),
+        "win_sessions": both("SELECT user_id, max(s) AS sessions FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL '30' MINUTE THEN 0 ELSE 1 END AS new FROM {events})) GROUP BY user_id", "SELECT user_id, CAST(max(s) AS BIGINT) AS sessions FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL '30' MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id"),
+        "topk_price": both("SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 25"),
+        "offset_page": both("SELECT o_orderkey FROM {orders} ORDER BY o_totalprice, o_orderkey LIMIT 40 OFFSET 400"),
+        "topk_per_group": both(f"SELECT c_nationkey, c_custkey FROM (SELECT *, {rn} (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM {{customer}}) WHERE r <= 3"),
+        "sort_spark_native": both("SELECT * FROM {nation} ORDER BY n_name"),
+        "set_union_all": both("SELECT c_nationkey AS k FROM {customer} UNION ALL SELECT s_nationkey FROM {supplier}"),
+        "set_union": both("SELECT c_nationkey AS k FROM {customer} UNION SELECT s_nationkey FROM {supplier}"),
+        "set_union_by_name": ((lambda spark, d: load(spark, d, "nation").select("n_name", "n_nationkey").unionByName(load(spark, d, "nation").select("n_nationkey", "n_name"))), "SELECT n_name, n_nationkey FROM nation UNION ALL SELECT n_name, n_nationkey FROM nation"),
+        "set_intersect": both("SELECT c_nationkey AS k FROM {customer} INTERSECT SELECT s_nationkey FROM {supplier}"),
+        "set_intersect_all": both("SELECT c_nationkey AS k FROM {customer} INTERSECT ALL SELECT s_nationkey FROM {supplier}"),
+        "set_except": both("SELECT n_nationkey AS k FROM {nation} EXCEPT SELECT s_nationkey FROM {supplier} WHERE s_acctbal > 5000"),
+        "set_except_all": both("SELECT c_nationkey AS k FROM {customer} EXCEPT ALL SELECT s_nationkey FROM {supplier}"),
+        "fn_string": both("SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 3) AS s, length(p_type) AS l, lpad(p_brand, 12, '*') AS pad, reverse(p_brand) AS r, instr(p_name, ' ') AS i, regexp_replace(p_name, '[aeiou]', '') AS c, levenshtein(p_brand, 'Brand#11') AS d FROM {part}", "SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 3) AS s, CAST(length(p_type) AS INTEGER) AS l, lpad(p_brand, 12, '*') AS pad, reverse(p_brand) AS r, CAST(instr(p_name, ' ') AS INTEGER) AS i, regexp_replace(p_name, '[aeiou]', '', 'g') AS c, CAST(levenshtein(p_brand, 'Brand#11') AS INTEGER) AS d FROM part"),
+        "fn_date": both("SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, dayofmonth(o_orderdate) AS d, datediff(date '2000-01-01', CAST(o_orderdate AS date)) AS days FROM {orders}", "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, CAST(day(o_orderdate) AS INTEGER) AS d, CAST(date_diff('day', CAST(o_orderdate AS date), date '2000-01-01') AS INTEGER) AS days FROM orders"),
+        "fn_math": both("SELECT l_orderkey, l_linenumber, round(sqrt(l_extendedprice), 6) AS s, round(ln(l_extendedprice), 6) AS n, abs(l_discount - l_tax) AS a, greatest(l_discount, l_tax) AS g, power(l_quantity, 2) AS q FROM {lineitem}"),
+        "fn_bitwise": both("SELECT o_orderkey, o_orderkey & 15 AS a, o_orderkey | 8 AS o, o_orderkey ^ 5 AS x, CAST(bit_count(o_orderkey) AS bigint) AS c FROM {orders}", "SELECT o_orderkey, o_orderkey & 15 AS a, o_orderkey | 8 AS o, xor(o_orderkey, 5) AS x, CAST(bit_count(o_orderkey) AS bigint) AS c FROM orders"),
+        "fn_array": both("SELECT vec_id, round(aggregate(embedding, CAST(0 AS double), (a, x) -> a + x * x), 4) AS sq, size(filter(embedding, x -> x > 0)) AS pos, array_max(embedding) AS hi FROM {embeddings}", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x)), 4) AS sq, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS pos, list_max(embedding) AS hi FROM embeddings"),
+        "fn_explode": both("SELECT vec_id, i, x FROM {embeddings} LATERAL VIEW posexplode(slice(embedding, 1, 4)) t AS i, x", "SELECT vec_id, CAST(i AS INTEGER) AS i, embedding[i + 1] AS x FROM embeddings, range(4) t(i)"),
+        "fn_json": both("SELECT event_id, get_json_object(props, '$.k') AS k FROM {events}", "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events"),
+        "fn_hash": both("SELECT c_custkey, md5(c_name) AS m, sha2(c_name, 256) AS s FROM {customer}", "SELECT c_custkey, md5(c_name) AS m, sha256(c_name) AS s FROM customer"),
+        "fn_cond": both("SELECT c_custkey, coalesce(nullif(c_mktsegment, 'BUILDING'), 'none') AS s, if(c_acctbal < 0, 'debt', 'fine') AS b, CAST(c_acctbal AS decimal(12,1)) > 0 AS p FROM {customer}"),
+        "fn_struct": ((lambda spark, d: load(spark, d, "nation").select(F.struct("n_name", "n_regionkey").alias("s")).select("s.n_name", (F.col("s.n_regionkey") + 1).alias("r"))), "SELECT n_name, n_regionkey + 1 AS r FROM nation"),
+        "udtf_schedule": (schedule_udtf, "SELECT * FROM (VALUES (1, 1, 0, 1), (1, 1, 3, 2), (2, 2, 0, 2), (2, 2, 1, 3), (2, 3, 0, 1), (2, 3, 2, 3)) t(stage, step, lo, hi)"),
+        "udf_array_sort": (array_sort_udf, "SELECT vec_id, true AS same FROM embeddings"),
+        "pandas_udaf_trimmed_mean": (trimmed_mean, "SELECT event_type, round(avg(value), 6) AS trimmed FROM (SELECT event_type, value, row_number() OVER (PARTITION BY event_type ORDER BY value) AS r, count(*) OVER (PARTITION BY event_type) AS n FROM events) WHERE r > n // 10 AND r <= n - n // 10 GROUP BY event_type"),
+    }
