@@ -82,3 +82,15 @@ def running(values: Column, fold) -> Column:
 def ship(module: str) -> None:
     """Functions of the module travel to Python workers by value: executors needn't have this package on their path."""
     cloudpickle.register_pickle_by_value(sys.modules[module])
+
+
+#: Rows in an Arrow batch between the JVM and Python: texts and sets are kilobytes long, and both sides hold a batch whole.
+BATCH_ROWS = 1_024
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Keep Arrow batches to ``BATCH_ROWS`` rows for the session (a run-time setting; a smaller one stays)."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import ship, unit_hash
+from .common import ship, small_batches, unit_hash
 
 ship(__name__)
 
@@ -297,6 +297,7 @@ def decode(nodes: list[list], odds: list[float]) -> list[bool]:
 
 def train(pages: DataFrame, key: str = "page_id", column: str = "html", sample: int = TRAINING_PAGES) -> BoostedTrees:
     """Boosted trees from the teacher's labels on a bounded, hash-chosen sample of pages."""
+    small_batches(pages.sparkSession)
     d = pages.select(F.col(key).alias("k"), F.col(column).alias("h"))
     n = pages.count()
     if n > sample:

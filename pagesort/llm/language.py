@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ship, unit_hash
+from .common import ship, small_batches, unit_hash
 
 ship(__name__)
 
@@ -43,6 +43,7 @@ def held_out(doc_id: Column) -> Column:
 
 def learn(labelled: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id", sample: int = LABELLED_SAMPLE) -> tuple[list[str], np.ndarray]:
     """(languages, log-probabilities [2 ** BITS, languages]) from rows with a language and a text."""
+    small_batches(labelled.sparkSession)
     d = labelled.where(F.col(lang).isNotNull()).select(F.col(key).alias("k"), F.col(lang).alias("lang"), F.col(text).alias("text"))
     n = d.select("lang").count()
     if n > sample:

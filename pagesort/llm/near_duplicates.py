@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, row_key, ship
+from .common import checkpoint, row_key, ship, small_batches
 from .tokens import mix, portions, shingle_sets
 
 ship(__name__)
@@ -125,7 +125,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower:
     """The pairs (a, b) of nodes whose full sets are similar enough."""
 
     def same(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for x in batches:
+        for x in (p for y in batches for p in portions(y, 2)):
             ok = []
             for p, q in zip(x.column(2).to_pylist(), x.column(3).to_pylist(), strict=True):
                 p, q = np.frombuffer(p, dtype=np.uint64), np.frombuffer(q, dtype=np.uint64)
@@ -184,6 +184,7 @@ def components(edges: DataFrame) -> DataFrame:
 
 def classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80, lower: bool = True) -> DataFrame:
     """A row for each row of ``docs``: ``key``, __k1, __k2 (its row key), n (set size), least (the smallest key reachable)."""
+    small_batches(docs.sparkSession)
     d = docs.select(F.col(f"`{key}`").alias("id"), F.col(f"`{text}`").alias("text"), *row_key(F.col(f"`{key}`"), F.col(f"`{text}`")))
     table = checkpoint(sketch(d, "text", ["id", "__k1", "__k2"], width, lower))
     rows = table.select("id", "__k1", "__k2", "node", "n")

@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StructField, StructType
 
-from .common import checkpoint, ship
+from .common import checkpoint, ship, small_batches
 from .tokens import portions
 
 ship(__name__)
@@ -225,6 +225,7 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
     keep = [c for c in docs.columns if c != text] if keep is None else keep
     if pieces.kind != "bpe":
         raise ValueError("whole texts are encoded with byte-pair tables; use segment() for words of a unigram table")
+    small_batches(docs.sparkSession)
     known = dictionary(docs, pieces, text) if known is None else known
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
     rank = {p: k for k, (p, _, _) in enumerate(order)}

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import fence, row_key, ship, words
+from .common import fence, row_key, ship, small_batches, words
 from .tokens import hash_windows, hash_words, inside, mix, portions, sliding
 
 ship(__name__)
@@ -161,6 +161,7 @@ def repeated(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int
 
 def clean(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int = SKETCH_BITS) -> DataFrame:
     """``docs`` with ``__words`` (count), ``__kept`` (the words that stay)."""
+    small_batches(docs.sparkSession)
     d = docs.select("*", *row_key(*(F.col(f"`{c}`") for c in docs.columns)))
     d = d.join(repeated(d, text, width, bits), ["__k1", "__k2"], "left").drop("__k1", "__k2")
     d = fence(d, __w=words(F.col(f"`{text}`")))

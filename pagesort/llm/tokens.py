@@ -79,7 +79,7 @@ def portions(batch: pa.RecordBatch, column: int, size: int = 4 << 20):
     """The batch in slices of whole rows whose texts have about ``size`` bytes; a longer text is a slice of its own."""
     if not batch.num_rows:
         return
-    texts = batch.column(column).cast(pa.large_string())
+    texts = batch.column(column).cast(pa.large_binary())
     offsets = np.frombuffer(texts.buffers()[1], dtype=np.int64)[texts.offset : texts.offset + len(texts) + 1]
     i = 0
     while i < len(texts):
