@@ -94,3 +94,12 @@ def small_batches(spark: SparkSession) -> None:
     now = int(spark.conf.get(name))
     if now <= 0 or now > BATCH_ROWS:
         spark.conf.set(name, str(BATCH_ROWS))
+
+
+def guarded(docs: DataFrame, work, *names: str) -> DataFrame:
+    """``work`` on ``docs`` under plain column names, so that no input column clashes with an inner one; its result has ``docs``' names.
+
+    ``work`` gets the renamed frame and the new names of ``names``, and must keep the columns in order.
+    """
+    plain = docs.toDF(*(f"c{i}" for i in range(len(docs.columns))))
+    return work(plain, *(f"c{docs.columns.index(n)}" for n in names)).toDF(*docs.columns)

@@ -16,11 +16,12 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import checkpoint, word_count
+from .common import checkpoint, guarded, word_count
 
 WEIGHTS = (5.0, 2.0, 1.0)
 #: A source has a block for each so many documents, up to so many blocks.
 BLOCK_DOCS, MOST_BLOCKS = 64, 4096
+SHARD_WORDS = 2_000_000
 #: Up to so many rows of the table of units are broadcast; beyond, they are joined by a shuffle.
 BROADCAST_UNITS = 200_000
 
@@ -128,9 +129,18 @@ def _sized(docs: DataFrame, source: str, text: str, key: list[str], carry: list[
     return docs.select(*(F.col(f"`{c}`") for c in carry), source_key(F.col(f"`{source}`")).alias("__src"), F.xxhash64(*(F.col(f"`{k}`") for k in key)).alias("__key"), word_count(F.col(f"`{text}`")).alias("__size"))
 
 
-def mix(docs: DataFrame, *, source: str = "source", text: str = "text", key: tuple[str, ...] = ("doc_id", "text"), shards: int = 16, seed: int = 7, **kw) -> DataFrame:
-    """The mixed documents, repeats included, dealt into ``shards`` shuffled partitions; the columns of ``docs``."""
+def mix(docs: DataFrame, *, source: str = "source", text: str = "text", key: tuple[str, ...] = ("doc_id", "text"), shards: int | None = None, seed: int = 7, **kw) -> DataFrame:
+    """The mixed documents, repeats included, dealt into ``shards`` shuffled partitions; the columns of ``docs``.
+
+    By default a shard for each ``SHARD_WORDS`` words of the mix, 16 at least: what one task writes does not grow with the input.
+    """
+    return guarded(docs, lambda d, s, t, *k: _mixed(d, s, t, k, shards, seed, **kw), source, text, *key)
+
+
+def _mixed(docs: DataFrame, source: str, text: str, key: tuple[str, ...], shards: int | None, seed: int, **kw) -> DataFrame:
     small = checkpoint(_sized(docs, source, text, list(key), []))
+    if shards is None:
+        shards = max(16, -(-int(1.5 * (small.agg(F.sum("__size")).first()[0] or 0)) // SHARD_WORDS))
     chosen = plan(small, shards=shards, seed=seed, **kw).groupBy("__src", "__key").agg(F.flatten(F.collect_list("__shards")).alias("__shards"), F.count("*").alias("__alike"))
     chosen = chosen.where(F.size("__shards") > 0)
     d = docs.withColumn("__src", source_key(F.col(f"`{source}`"))).withColumn("__key", F.xxhash64(*(F.col(f"`{k}`") for k in key))).join(chosen, ["__src", "__key"])

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint, row_key, ship, small_batches
+from .common import checkpoint, guarded, row_key, ship, small_batches
 from .tokens import mix, portions, shingle_sets
 
 ship(__name__)
@@ -238,6 +238,10 @@ def classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width:
 
 def deduplicate(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one row of each class, that of the smallest key; rows without words all stay."""
+    return guarded(docs, lambda d, k, t: _deduplicated(d, k, t, width, percent), key, text)
+
+
+def _deduplicated(docs: DataFrame, key: str, text: str, width: int, percent: int) -> DataFrame:
     c = checkpoint(classes(docs, key=key, text=text, width=width, percent=percent))
     stay = c.where(F.col("n") == 0).select("__k1", "__k2", F.lit(True).alias("all"))
     # of rows with the class's key, the least row key; of rows alike in key and text, one

@@ -17,7 +17,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fence, running, total
+from .common import fence, guarded, running, total
 
 KINDS = ("email", "ip", "card", "phone", "id")
 # The base patterns. Run starts are found by look-behind and runs are possessive, which leaves the matches as they are
@@ -213,7 +213,15 @@ def _listed(found: Column) -> Column:
 
 
 def redact(df: DataFrame, model: SpanModel, text: str = "text") -> DataFrame:
-    """``df`` with each found span of the text replaced by its kind in brackets; where spans overlap, the union goes."""
+    """``df`` with each found span of the text replaced by its kind in brackets; where spans overlap, the union goes.
+
+    A column n_chars follows the text's new length.
+    """
+    counted = ["n_chars"] if "n_chars" in df.columns and text != "n_chars" else []
+    return guarded(df, lambda d, t, *n: _redacted(d, model, t, *n), text, *counted)
+
+
+def _redacted(df: DataFrame, model: SpanModel, text: str, chars: str | None = None) -> DataFrame:
     cols = df.columns
     d = detect(df, model, text)
     f = F.col("__found")
@@ -227,8 +235,8 @@ def redact(df: DataFrame, model: SpanModel, text: str = "text") -> DataFrame:
     pieces = F.transform(h, lambda x, i: F.concat(t.substr((x["prev"] + 1).cast("int"), (x["s"] - x["prev"]).cast("int")), F.element_at(names, x["kind"] + 1)))
     tail = t.substr((F.element_at(r, -1) + 1).cast("int"), F.length(t))
     new = F.when(F.size("__h") > 0, F.concat(F.array_join(pieces, ""), tail)).otherwise(t)
-    if "n_chars" in cols and text == "text":
-        d = d.withColumn("n_chars", F.when(F.size("__h") > 0, F.length(new).cast(df.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    if chars:
+        d = d.withColumn(chars, F.when(F.size("__h") > 0, F.length(new).cast(df.schema[chars].dataType)).otherwise(F.col(chars)))
     return d.withColumn(text, new).select(*(F.col(f"`{c}`") for c in cols))
 
 

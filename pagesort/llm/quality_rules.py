@@ -16,7 +16,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANKS, checkpoint, fence, total, unit_hash, words
+from .common import BLANKS, checkpoint, fence, guarded, total, unit_hash, words
 
 SYMBOLS = "#*$%&|<>"
 #: At most about so many labelled documents are measured to learn the rules.
@@ -239,7 +239,7 @@ def judge(docs: DataFrame, rules: DecisionList, text: str = "text", keep: list[s
 
 def apply(docs: DataFrame, rules: DecisionList, text: str = "text") -> DataFrame:
     """The documents that pass, with the columns of ``docs``."""
-    return judge(docs, rules, text).where("__kept").select(*(F.col(f"`{c}`") for c in docs.columns))
+    return guarded(docs, lambda d, t: judge(d, rules, t).where("__kept").select(*d.columns), text)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
