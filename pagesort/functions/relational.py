@@ -59,6 +59,22 @@ def asof_join(spark, sf_dir):
     return d.where(F.col("event_type") == "error").select("event_id", "prior")
 
 
+def session_join(spark, sf_dir):
+    """Interval join: the errors that fall into each user's sessions, by user and by bucket of hours, so that no user is one task."""
+    e = load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    w, half = Window.partitionBy("user_id").orderBy("t", "event_id"), 1_800_000_000
+    new = F.coalesce((F.col("t") - F.lag("t").over(w) > half).cast("int"), F.lit(1))
+    s = e.withColumn("new", new).withColumn("s", F.sum("new").over(w)).groupBy("user_id", "s").agg(F.min("t").alias("a"), F.max("t").alias("b"))
+    hour = 3_600_000_000
+    s = s.withColumn("h", F.explode(F.sequence(F.floor(F.col("a") / hour), F.floor(F.col("b") / hour))))
+    x = e.where(F.col("event_type") == "error").select("event_id", F.col("user_id"), "t", F.floor(F.col("t") / hour).alias("h"))
+    return x.join(s, ["user_id", "h"]).where(F.col("t").between(F.col("a"), F.col("b"))).groupBy("user_id", "s").agg(F.count("*").alias("errors"))
+
+
+SESSION_SQL = """WITH s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events))
+SELECT user_id, CAST(s AS BIGINT) AS s, count(*) AS errors FROM s WHERE event_type = 'error' GROUP BY ALL"""
+
+
 def lateral_topn(spark, sf_dir):
     return spark.sql("SELECT n_nationkey, t.c_custkey FROM {nation}, LATERAL (SELECT c_custkey FROM {customer} WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 2) t", nation=load(spark, sf_dir, "nation"), customer=load(spark, sf_dir, "customer"))
 
@@ -154,6 +170,9 @@ def registered() -> dict[str, Pair]:
         "join_theta_small": both("SELECT s_suppkey, count(*) AS n FROM {supplier} JOIN {customer} ON c_acctbal BETWEEN s_acctbal AND s_acctbal + 50 GROUP BY s_suppkey"),
         "join_band_price": (band_join, "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a JOIN part b ON a.p_partkey < b.p_partkey AND abs(a.p_retailprice - b.p_retailprice) <= 0.5"),
         "join_asof_events": (asof_join, f"SELECT event_id, prior FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior FROM events) WHERE event_type = 'error'"),
+        "join_interval_sessions": (session_join, SESSION_SQL),
+        "fn_map": both("SELECT event_id, element_at(from_json(props, 'map<string,int>'), 'k') AS k, size(map_filter(from_json(props, 'map<string,int>'), (a, b) -> b >= 0)) AS n, array_join(map_keys(from_json(props, 'map<string,int>')), ',') AS names FROM {events}", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, CAST(1 AS INTEGER) AS n, 'k' AS names FROM events"),
+        "fn_cast": both("SELECT c_custkey, CAST(c_acctbal AS decimal(12,2)) AS d, CAST(c_custkey AS string) AS s, try_cast(c_name AS int) AS i, CAST(c_nationkey AS double) AS f FROM {customer}"),
         "join_star_5way": both("SELECT r_name, count(*) AS n, round(sum(l_extendedprice), 2) AS total FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {nation} ON c_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey GROUP BY r_name", "SELECT r_name, count(*) AS n, round(sum(l_extendedprice), 2) AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name"),
         "join_lateral_topn": (lateral_topn, f"SELECT n_nationkey, c_custkey FROM (SELECT n_nationkey, c_custkey, {rn} (PARTITION BY n_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM nation JOIN customer ON c_nationkey = n_nationkey) WHERE r <= 2"),
         "agg_q1_like": both("SELECT l_returnflag, l_linestatus, sum(l_quantity) AS qty, CAST(sum(CAST(l_extendedprice AS decimal(18,2))) AS decimal(28,2)) AS price, count(*) AS n, round(avg(l_discount), 6) AS disc FROM {lineitem} GROUP BY l_returnflag, l_linestatus"),

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..plans import networks
 from ..plans.pipeline import dataflow, merge_steps
 from ..sources.tables import catalog, checkpoint, load, scan_range, shared_folder, read_level, write_level
+from . import fences
 from . import sorting as S
 from .sorting import Key, spec
 
@@ -247,6 +248,33 @@ def key_only(spark, sf_dir):
     return S.key_only(load(spark, sf_dir, "orders").where("o_orderkey < 4000"), PRICE, "o_orderkey", ordinal="o_orderkey").select("o_orderkey", "o_orderstatus", "global_rank")
 
 
+def fence_skips(spark, sf_dir):
+    """Comparators that move records, a step of odd-even on a relation in order but for one pair of neighbouring wires."""
+    e = load(spark, sf_dir, "events").where("event_id < 640").select("event_id")
+    # wires 2 and 3 hold each other's records
+    e = e.withColumn("wire", F.floor(F.when(F.col("event_id").between(160, 239), F.col("event_id") + 80).when(F.col("event_id").between(240, 319), F.col("event_id") - 80).otherwise(F.col("event_id")) / 80).cast("int"))
+    return spark.createDataFrame(fences.fenced_network(e, networks.odd_even(8), 80, spec("event_id"))[1], "step int, comparators int, moving int")
+
+
+def splits_hold(spark, sf_dir):
+    """After one step of disjoint comparators, low wires end before their high ones begin."""
+    e = load(spark, sf_dir, "events").where("event_id < 320").select("event_id", "value").withColumn("wire", F.floor(F.col("event_id") / 80).cast("int"))
+    step = networks.steps(networks.bitonic(4))[0]
+    return fences.split_ok(S.merge_split(e, step, 80, EVENT), step, EVENT)
+
+
+def permutation(spark, sf_dir):
+    o = load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
+    return fences.is_permutation(o, S.block_bitonic_sort(o, PRICE, 2, ordinal="o_orderkey"), ["o_orderkey", "o_totalprice"])
+
+
+def sorted_sink(spark, sf_dir):
+    """A sorted table, a file a range, read back."""
+    path = f"{shared_folder(spark)}/sorted"
+    fences.write_sorted(load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), PRICE, path, 8)
+    return spark.read.parquet(path)
+
+
 def co_ranged_join(spark, sf_dir, ranges: int = 16):
     """Merge join of two relations cut at the same splitters: equal keys meet in the same range."""
     o, li = load(spark, sf_dir, "orders"), load(spark, sf_dir, "lineitem")
@@ -346,6 +374,14 @@ def registered() -> dict[str, tuple[Callable, str | None]]:
         "verify_sorted": (descents, "SELECT CAST(0 AS BIGINT) AS descents"),
         "count_descents": (count_descents, "SELECT count(*) FILTER (was > value) AS descents FROM (SELECT value, lag(value) OVER (ORDER BY event_id) AS was FROM events)"),
         "join_co_ranged": (co_ranged_join, "SELECT o_orderpriority, count(*) AS n, sum(l_quantity) AS qty FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL"),
+        "block_bitonic_threshold_kernel": _orders(fences.threshold_sort, procs=4, ordinal=o),
+        "odd_even_fenced_sort": (lambda spark, d: fences.fenced_sort(load(spark, d, "events").select("event_id", "ts"), spec("ts", "event_id"), 4, ordinal="event_id").select("event_id", "global_rank"), _rank_sql("events", "ts, event_id", "event_id")),
+        "fence_skip_counts": (fence_skips, "SELECT CAST(s AS INTEGER) AS step, CAST(3 + s % 2 AS INTEGER) AS comparators, CAST(CASE WHEN s = 1 THEN 1 ELSE 0 END AS INTEGER) AS moving FROM range(1, 9) t(s)"),
+        "verify_splits": (splits_hold, "SELECT * FROM (VALUES (0, 1, true), (3, 2, true)) t(lo, hi, ok)"),
+        "verify_permutation": (permutation, "SELECT true AS same"),
+        "sorted_sink_readback": (sorted_sink, "SELECT o_orderkey, o_totalprice FROM orders"),
+        "sort_map_key": _typed("events", "array_sort(map_entries(from_json(props, 'map<string,int>')))", "CAST(json_extract_string(props, '$.k') AS INTEGER)", ["event_id"], "range"),
+        "sort_interval": _typed("events", "ts - timestamp_ntz '1990-01-01 00:00:00'", "ts", ["event_id"], "block_bitonic"),
         "merge_sorted_runs": (merge_runs, _rank_sql("events", "value, event_id", "event_id", "event_id < 900")),
     }
     return out

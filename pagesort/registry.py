@@ -9,11 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from .functions import relational
 from .operators import queries as sorts
 from .plans import workloads
-from .streaming import streams
+from .streaming import merging, streams
 
 
 def _all() -> dict[str, tuple[Callable, str | None]]:
-    return sorts.registered() | workloads.models() | relational.registered() | streams.registered()
+    return sorts.registered() | workloads.models() | relational.registered() | streams.registered() | merging.registered()
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
