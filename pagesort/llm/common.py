@@ -63,20 +63,28 @@ def fence(df: DataFrame, **cols: Column) -> DataFrame:
     return df.select("*", F.inline(F.array(F.struct(*(c.alias(k) for k, c in cols.items())))))
 
 
-def _slots(values: Column, block: int = 64) -> Column:
-    n = F.ceil(F.size(values) / block).cast("int")
-    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda b: F.slice(values, b * block + 1, F.lit(block))))
+def let(value: Column, body) -> Column:
+    """``body`` of a name for ``value``: an expression that lambdas read is evaluated once, not once for each element."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
-def running(values: Column, fold) -> Column:
+def running(values: Column, fold, block: int = 64) -> Column:
     """Inclusive running ``fold`` of an array, in blocks, so that long arrays don't cost the square of their length.
 
     ``fold`` maps an array to a value and must give its identity on an empty one.
     """
-    blocks = _slots(values)
-    sums = F.transform(blocks, fold)
-    out = F.flatten(F.transform(blocks, lambda blk, b: F.transform(blk, lambda x, i: fold(F.concat(F.array(fold(F.slice(sums, F.lit(1), b))), F.slice(blk, F.lit(1), i + 1))))))
-    return F.coalesce(out, F.array().cast("array<long>"))
+
+    def blocks(v):
+        n = F.ceil(F.size(v) / block).cast("int")
+        return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda b: F.slice(v, b * block + 1, F.lit(block))))
+
+    def inside(head, blk):
+        return F.transform(blk, lambda _, i: fold(F.concat(F.array(head), F.slice(blk, F.lit(1), i + 1))))
+
+    def whole(cut):
+        return let(F.transform(cut, fold), lambda sums: F.flatten(F.transform(cut, lambda blk, b: let(fold(F.slice(sums, F.lit(1), b)), lambda head: inside(head, blk)))))
+
+    return F.coalesce(let(let(values, blocks), whole), F.array().cast("array<long>"))
 
 
 def ship(module: str) -> None:

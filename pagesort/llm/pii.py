@@ -17,7 +17,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fence, guarded, running, total
+from .common import fence, guarded, let, running, total
 
 KINDS = ("email", "ip", "card", "phone", "id")
 # The base patterns. Run starts are found by look-behind and runs are possessive, which leaves the matches as they are
@@ -43,11 +43,12 @@ DOMAINS = ("com", "org", "net", "edu", "gov", "io", "de", "fr", "es", "uk", "eu"
 def _spans(text: Column, pattern: str, guard: Column) -> Column:
     """All matches as (m, s, e); the pattern runs only where ``guard`` holds."""
     empty = F.array().cast("array<struct<m:string,s:long,e:long>>")
-    m = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    gaps = F.split(text, pattern, -1)
-    step = F.zip_with(m, F.slice(gaps, F.lit(1), F.size(m)), lambda a, g: (F.length(a) + F.length(g)).cast("long"))
-    ends = running(step, lambda a: total(a))
-    return F.when(guard & text.rlike(pattern), F.zip_with(m, ends, lambda a, e: F.struct(a.alias("m"), (e - F.length(a)).alias("s"), e.alias("e")))).otherwise(empty)
+
+    def placed(m):
+        step = F.zip_with(m, F.slice(F.split(text, pattern, -1), F.lit(1), F.size(m)), lambda a, g: (F.length(a) + F.length(g)).cast("long"))
+        return F.zip_with(m, running(step, lambda a: total(a)), lambda a, e: F.struct(a.alias("m"), (e - F.length(a)).alias("s"), e.alias("e")))
+
+    return F.when(guard & text.rlike(pattern), let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), placed)).otherwise(empty)
 
 
 def _digits(m: Column) -> Column:
