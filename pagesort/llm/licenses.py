@@ -7,7 +7,7 @@ confirmed on the full sets, so that the join is exact. All of it is built-in exp
 size is that of the templates.
 
 Defined results: a null text is empty and has no labels; blocks are lines, and windows of 200 words at steps of 100 in longer lines;
-a template counts once per block; repeated rows get the same labels.
+a template counts once per block, unless a template with more containment has all of its tokens there; repeated rows get the same labels.
 """
 
 from __future__ import annotations
@@ -50,8 +50,8 @@ def _need(n: int, threshold: float) -> int:
 
 
 def containment_join(blocks: DataFrame, templates: list[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
-    """``blocks`` has ``__tokens``, an array of distinct tokens; returns the matching blocks' other columns with ``label`` and
-    ``containment``, a row for each block and template that it contains."""
+    """``blocks`` has ``__tokens``, an array of distinct tokens; returns the matching blocks' other columns with ``label``,
+    ``containment`` and ``shared`` (the tokens in common), a row for each block and template that it contains."""
     spark = blocks.sparkSession
     sets = [(i, label, sorted(set(text.split()))) for i, (label, text) in enumerate(templates)]
     vocabulary = sorted({w for _, _, s in sets for w in s})
@@ -73,18 +73,25 @@ def containment_join(blocks: DataFrame, templates: list[tuple[str, str]], thresh
     # a pair is met once for each shared prefix token; it counts at the first
     first = F.element_at(F.filter("__all", lambda w: F.array_contains("__own", w)), 1)
     hit = hit.where(F.col("__t") == first)
-    shared = F.size(F.array_intersect("__own", "__all"))
-    return hit.where(shared >= F.col("__need")).select(*(c for c in blocks.columns if c != "__tokens"), "label", (shared / F.col("__n")).alias("containment"))
+    shared = F.array_intersect("__own", "__all")
+    return hit.where(F.size(shared) >= F.col("__need")).select(*(c for c in blocks.columns if c != "__tokens"), "label", (F.size(shared) / F.col("__n")).alias("containment"), shared.alias("shared"))
+
+
+def best_labels(match: DataFrame, block: list[str]) -> DataFrame:
+    """A row for each block: ``block`` and ``__m``, its matches without those whose tokens a template with more containment shares too."""
+    m = match.groupBy(*block).agg(F.collect_list(F.struct("label", "containment", "shared")).alias("__m"))
+    better = lambda x, y: (y["containment"] > x["containment"]) & (F.size(F.array_except(x["shared"], y["shared"])) == 0)
+    return m.withColumn("__m", F.filter("__m", lambda x: ~F.exists("__m", lambda y: better(x, y))))
 
 
 def text_blocks(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
-    """A row for each text block: ``keep``, ``__at`` (number of its line) and ``__tokens``."""
+    """A row for each text block: ``keep``, ``__at`` (number of its line), ``__window`` (its number in the line) and ``__tokens``."""
     step = BLOCK_WORDS // 2
     d = df.select(*keep, F.posexplode(F.split(normal(F.col(f"`{text}`")), "\n")).alias("__at", "__line"))
     d = fence(d, __w=F.split(F.trim("__line"), " ")).drop("__line")
     w = F.col("__w")
     windows = F.when(F.size(w) <= BLOCK_WORDS, F.array(w)).otherwise(F.transform(F.sequence(F.lit(0), F.ceil((F.size(w) - BLOCK_WORDS) / step).cast("int")), lambda i: F.slice(w, i * step + 1, F.lit(BLOCK_WORDS))))
-    return d.select(*keep, "__at", F.explode(windows).alias("__b")).select(*keep, "__at", F.array_distinct("__b").alias("__tokens"))
+    return d.select(*keep, "__at", F.posexplode(windows).alias("__window", "__b")).select(*keep, "__at", "__window", F.array_distinct("__b").alias("__tokens"))
 
 
 def _spaces(x: Column) -> Column:
@@ -112,8 +119,8 @@ def scan(docs: DataFrame, text: str = "text", key: str = "doc_id", templates=TEM
     """A row for each document: key, the base scan, ``__more`` (labels by the join) and ``__best`` (largest containment)."""
     d = docs.select(F.col(f"`{key}`").alias(key), F.col(f"`{text}`").alias("__text"), *row_key(F.col(f"`{key}`"), F.col(f"`{text}`")))
     match = containment_join(text_blocks(d, "__text", ["__k1", "__k2"]), list(templates), threshold)
-    # notices differ by few words: a line has the label of the template that it contains best
-    match = match.groupBy("__k1", "__k2", "__at").agg(F.max_by("label", F.struct("containment", "label")).alias("label"), F.max("containment").alias("containment"))
+    # notices differ by few words: those that a better one explains in the same block go
+    match = best_labels(match, ["__k1", "__k2", "__at", "__window"]).select("__k1", "__k2", F.inline("__m"))
     found = match.groupBy("__k1", "__k2").agg(F.collect_set("label").alias("__more"), F.max("containment").alias("__best"))
     return base_scan(d, "__text").drop("__text").join(found, ["__k1", "__k2"], "left").drop("__k1", "__k2")
 

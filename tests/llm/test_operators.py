@@ -81,6 +81,13 @@ def test_license_containment_is_exact(spark):
     assert got == {(0, "t"), (2, "u"), (3, "t")}
 
 
+def test_license_keeps_every_notice(spark):
+    apache, filler = "Licensed under the Apache License, Version 2.0.", "und so weiter " * 200
+    texts = [f"{apache} All rights reserved.", f"{apache} {filler} Licensed under CC BY-NC 4.0 {filler} {dict(licenses.TEMPLATES)['mit']}", "licensed under cc by-nc 4.0", "licensed under cc by-nc 4.0 or licensed under cc by-sa 4.0"]
+    got = {r.doc_id: r.more for r in licenses.scan(docs(spark, texts).drop("__w")).select("doc_id", F.sort_array("__more").alias("more")).collect()}
+    assert got == {0: ["apache-2.0", "reserved"], 1: ["apache-2.0", "cc-by-nc", "mit"], 2: ["cc-by-nc"], 3: ["cc-by-nc", "cc-by-sa"]}
+
+
 def brute_windows(texts, width):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for t in texts]
     seen = {}
