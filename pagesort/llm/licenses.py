@@ -6,8 +6,8 @@ least ``need`` template tokens (length filter), and enough tokens from its first
 confirmed on the full sets, so that the join is exact. All of it is built-in expressions and joins with the template tables, whose
 size is that of the templates.
 
-Defined results: a null text is empty and has no labels; blocks are lines, and windows of 200 words at steps of 100 in longer lines;
-a template counts once per block, unless a template with more containment has all of its tokens there; repeated rows get the same labels.
+Defined results: a null text is empty and has no labels; blocks are windows of 200 words at steps of 100 over the whole text, whose line
+ends part words like blanks do, so that a notice of up to 100 words lies whole in a block however it is wrapped; a template counts once per block, unless a template with more containment has all of its tokens there; repeated rows get the same labels.
 """
 
 from __future__ import annotations
@@ -40,9 +40,9 @@ BLOCK_WORDS = 200
 
 
 def normal(text: Column) -> Column:
-    """Lower-cased words, one space apart, lines kept; ASCII other than letters and digits parts words."""
+    """Lower-cased words of the whole text, one space apart; ASCII other than letters and digits, line ends too, parts words."""
     t = F.lower(F.coalesce(text, F.lit("")))
-    return F.regexp_replace(t, r"[\x00-\x09\x0B-\x2F\x3A-\x60\x7B-\x7F]+", " ")
+    return F.trim(F.regexp_replace(t, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", " "))
 
 
 def _need(n: int, threshold: float) -> int:
@@ -85,13 +85,12 @@ def best_labels(match: DataFrame, block: list[str]) -> DataFrame:
 
 
 def text_blocks(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
-    """A row for each text block: ``keep``, ``__at`` (number of its line), ``__window`` (its number in the line) and ``__tokens``."""
+    """A row for each text block: ``keep``, ``__at`` (number of its window) and ``__tokens``."""
     step = BLOCK_WORDS // 2
-    d = df.select(*keep, F.posexplode(F.split(normal(F.col(f"`{text}`")), "\n")).alias("__at", "__line"))
-    d = fence(d, __w=F.split(F.trim("__line"), " ")).drop("__line")
+    d = fence(df.select(*keep, F.col(f"`{text}`").alias("__t")), __w=F.split(normal(F.col("__t")), " ")).drop("__t")
     w = F.col("__w")
     windows = F.when(F.size(w) <= BLOCK_WORDS, F.array(w)).otherwise(F.transform(F.sequence(F.lit(0), F.ceil((F.size(w) - BLOCK_WORDS) / step).cast("int")), lambda i: F.slice(w, i * step + 1, F.lit(BLOCK_WORDS))))
-    return d.select(*keep, "__at", F.posexplode(windows).alias("__window", "__b")).select(*keep, "__at", "__window", F.array_distinct("__b").alias("__tokens"))
+    return d.select(*keep, F.posexplode(windows).alias("__at", "__b")).select(*keep, "__at", F.array_distinct("__b").alias("__tokens"))
 
 
 def _spaces(x: Column) -> Column:
@@ -100,8 +99,7 @@ def _spaces(x: Column) -> Column:
 
 def base_scan(df: DataFrame, text: str) -> DataFrame:
     """Adds ``__n`` (words), ``__base`` (places), ``__first``, ``__last`` and ``__labels`` of the base phrases."""
-    flat = F.concat(F.lit(" "), F.trim(F.regexp_replace(normal(F.col(f"`{text}`")), r"[ \n]+", " ")), F.lit(" "))
-    d = fence(df, __flat=flat)
+    d = fence(df, __flat=F.concat(F.lit(" "), normal(F.col(f"`{text}`")), F.lit(" ")))
     f = F.col("__flat")
     n = F.when(f == "  ", F.lit(0)).otherwise(_spaces(f) - 1).cast("long")
     found = []
@@ -120,7 +118,7 @@ def scan(docs: DataFrame, text: str = "text", key: str = "doc_id", templates=TEM
     d = docs.select(F.col(f"`{key}`").alias(key), F.col(f"`{text}`").alias("__text"), *row_key(F.col(f"`{key}`"), F.col(f"`{text}`")))
     match = containment_join(text_blocks(d, "__text", ["__k1", "__k2"]), list(templates), threshold)
     # notices differ by few words: those that a better one explains in the same block go
-    match = best_labels(match, ["__k1", "__k2", "__at", "__window"]).select("__k1", "__k2", F.inline("__m"))
+    match = best_labels(match, ["__k1", "__k2", "__at"]).select("__k1", "__k2", F.inline("__m"))
     found = match.groupBy("__k1", "__k2").agg(F.collect_set("label").alias("__more"), F.max("containment").alias("__best"))
     return base_scan(d, "__text").drop("__text").join(found, ["__k1", "__k2"], "left").drop("__k1", "__k2")
 

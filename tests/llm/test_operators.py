@@ -1,6 +1,7 @@
 """Operators against brute force on small fixtures, and their edge cases."""
 
 import re
+import textwrap
 
 import pyarrow as pa
 import pytest
@@ -88,6 +89,15 @@ def test_license_keeps_every_notice(spark):
     assert got == {0: ["apache-2.0", "reserved"], 1: ["apache-2.0", "cc-by-nc", "mit"], 2: ["cc-by-nc"], 3: ["cc-by-nc", "cc-by-sa"]}
 
 
+def test_license_notices_cross_lines(spark):
+    own, filler = dict(licenses.TEMPLATES), ["und so weiter"] * 65
+    wrapped = {label: textwrap.fill(text.capitalize(), 72 if len(text) > 72 else len(text) // 2 + 5) for label, text in own.items()}
+    assert all("\n" in t for t in wrapped.values())
+    texts = [*wrapped.values(), *("\n".join([*filler[: n // 3], wrapped["bsd"], *filler]) for n in (90, 150, 186, 192))]
+    got = {r.doc_id: r.more for r in licenses.scan(docs(spark, texts).drop("__w")).select("doc_id", F.sort_array("__more").alias("more")).collect()}
+    assert got == {i: [label] for i, label in enumerate([*own, *["bsd"] * 4])}
+
+
 def brute_windows(texts, width):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for t in texts]
     seen = {}
