@@ -257,7 +257,7 @@ def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None =
             size = 0
             for t in texts:
                 got: list[int] = []
-                fine = True
+                fine = not t or MARK not in t  # decoding makes every mark a space
                 if t:
                     for w in find(MARK + t.replace(" ", MARK)):
                         x = true.get(w)

@@ -98,6 +98,14 @@ def test_license_notices_cross_lines(spark):
     assert got == {i: [label] for i, label in enumerate([*own, *["bsd"] * 4])}
 
 
+def test_round_trip_is_of_the_decoded_text(spark):
+    p, texts = pieces.Pieces.load(), ["a▁b", "▁", "a b", " a  b ", "a▁b a▁b", "", "☃ b"]
+    piece = {i: s for s, i, _ in p.rows}
+    got = pieces.encode(docs(spark, texts).drop("__w"), p).collect()
+    assert {r.doc_id: r.round_trip for r in got} == {r.doc_id: pieces.decode_ids(r.ids, piece, p.byte0) == texts[r.doc_id] for r in got}
+    assert {r.doc_id for r in got if not r.round_trip} == {0, 1, 4}
+
+
 def brute_windows(texts, width):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for t in texts]
     seen = {}
