@@ -1,7 +1,7 @@
 """A training corpus in five stages: quality rules, near-duplicates, personal data, mixing, piece ids.
 
 Each stage takes (spark, docs, sf_dir), works on all that its predecessor kept, and returns the columns of documents; the last returns
-the token ids in place of the text. ``run`` writes each stage's result to the shared checkpoint folder before the next reads it.
+the token ids in place of the text. ``run`` writes each stage's result as Parquet below the shared checkpoint folder, where the next reads it.
 """
 
 from __future__ import annotations
@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from pagesort.llm import mixing, near_duplicates, pieces, pii, quality_rules
-from pagesort.llm.common import checkpoint
+from pagesort.sources.tables import shared_folder
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -44,9 +44,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs, folder = spark.read.parquet(f"{sf_dir}/documents.parquet"), shared_folder(spark)
     for name, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
         if name != STAGES[-1][0]:
-            docs = checkpoint(docs)
+            docs.write.parquet(f"{folder}/{name}")
+            docs = spark.read.parquet(f"{folder}/{name}")
     return docs

@@ -7,6 +7,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from pagesort.llm import html_text, language, licenses, mixing, near_duplicates, nearest, pieces, pii, quality_rules, substrings
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, __w string"
@@ -106,6 +107,15 @@ def test_round_trip_is_of_the_decoded_text(spark):
     assert {r.doc_id for r in got if not r.round_trip} == {0, 1, 4}
 
 
+def test_pipeline_stages_read_parquet(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(corpus_pipeline, "STAGES", [(n, lambda s, d, _: seen.append(d.inputFiles()) or d) for n in ("one", "two", "three")])
+    small = "/root/testdata/sf0.001"
+    out = corpus_pipeline.run(spark, small)
+    assert sorted(out.collect()) == sorted(spark.read.parquet(f"{small}/documents.parquet").collect())
+    assert all(f.endswith(".parquet") and f"/{n}/" in f for n, files in zip(("one", "two"), seen[1:], strict=True) for f in files) and all(seen)
+
+
 def brute_windows(texts, width):
     words = [re.findall(r"[^\x20\x09-\x0D]+", t or "") for t in texts]
     seen = {}
