@@ -4,14 +4,15 @@ Texts with equal shingle sets fold into one node first. Each node has ``bands *
 buckets, and the low two bits of each minimum, packed in words, give a similarity estimate by bit counts, corrected for chance
 collisions, that spares most candidates the exact look. Links are confirmed on full shingle sets.
 
-Buckets never emit all their pairs. Every member is compared with its bucket's least member; confirmed links give components; then only
-members still apart from their leader are compared with the other members of their bucket: in small buckets by a join on the
-estimate, in large ones inside tasks over pairs of sub-blocks, by an upper bound of the overlap from 16-bit codes of the whole sets.
-Only pairs of different components that may reach the threshold leave either. Components end with the pairs so found. A candidate pair
-at the threshold escapes all bands with a probability of about 1e-7.
+Buckets never emit pairs of their members. Each node follows one lead, the least member of the bucket that it shares with it most often,
+and a confirmed following makes it a node of a forest, whose trees are the first classes. Only buckets that still hold several classes
+go on: there each member outside the bucket's main class meets all others of other classes, in tasks over blocks of bounded size.
+Signatures tell first who may have a link at all; the sets of these come together, links are confirmed at once, and a task emits a
+forest over classes, at most a row for each class that it holds. A lead with many followers is dealt over as many tasks as they
+need. A candidate pair at the threshold escapes all bands with a probability of about 1e-7.
 
 Defined results: null and blank texts have an empty set and link with nothing; fewer words than a shingle make one shingle of the
-whole sequence; a null id stands for itself and comes before others; repeated rows share their class.
+whole sequence; a class is named by its smallest id that isn't null (null if all are); repeated rows share their class.
 """
 
 from __future__ import annotations
@@ -20,7 +21,6 @@ from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -34,10 +34,10 @@ BANDS, ROWS = 40, 5
 LONGS = -(-2 * BANDS * ROWS // 64)
 #: Six deviations of the estimate below the threshold.
 SLACK = 0.2
-#: Buckets of up to so many members are compared by a join, larger ones in tasks over blocks of so many members.
-SMALL_BUCKET, BUCKET_BLOCK = 32, 2_048
-#: A semi-join's small side is broadcast up to so many rows; beyond, both sides are shuffled.
-BROADCAST_ROWS = 500_000
+#: A task compares a lead with so many followers, and blocks of so many members or members' shingles of an open bucket.
+FOLLOWERS, BLOCK_MEMBERS, BLOCK_SHINGLES = 1_024, 4_096, 1 << 20
+#: A semi-join's small side, 16 bytes a row, is broadcast up to so many rows; beyond, both sides are shuffled.
+BROADCAST_ROWS = 100_000
 
 
 def _seeds(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -107,64 +107,178 @@ def _semi(big: DataFrame, small: DataFrame, on: list[str], how: str = "left_semi
     return big.join(F.broadcast(small) if n <= BROADCAST_ROWS else small, on, how)
 
 
-def _fetched(wanted: DataFrame, docs: DataFrame, text: str, width: int, lower: bool, codes: bool = False) -> DataFrame:
-    """(node, set) of the wanted nodes: the full set, or a 16-bit code of each of its members."""
+def _sets(wanted: DataFrame, docs: DataFrame, text: str, width: int, lower: bool) -> DataFrame:
+    """(node, set) of the wanted nodes: their full sets, each once."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for x in (p for y in batches for p in portions(y, 0)):
             s = shingle_sets(x.column(0), width, lower)
-            raw = [(mix(v, 31) >> np.uint64(48)).astype(np.uint16).tobytes() if codes else v.tobytes() for v in s]
-            yield pa.RecordBatch.from_arrays([pa.array([_node(v) if len(v) else None for v in s], pa.binary()), pa.array(raw, pa.binary())], names=["node", "set"])
+            yield pa.RecordBatch.from_arrays([pa.array([_node(v) if len(v) else None for v in s], pa.binary()), pa.array([v.tobytes() for v in s], pa.binary())], names=["node", "set"])
 
     full = _semi(docs.select(F.col(f"`{text}`")).mapInArrow(sets, "node binary, set binary"), wanted, ["node"])
     # equal sets come from several texts; a partial aggregate leaves one a task before the shuffle
     return full.groupBy("node").agg(F.first("set").alias("set"))
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, text: str, width: int, lower: bool, percent: int) -> DataFrame:
-    """The pairs (a, b) of nodes whose full sets are similar enough."""
+def _groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
+    """Tables of rows that agree in the first ``keys`` columns, from batches sorted by these; one group is held at a time."""
+    held: list[pa.RecordBatch] = []
+    last = None
+    for x in batches:
+        if not x.num_rows:
+            continue
+        k = np.stack([x.column(i).to_numpy(zero_copy_only=False) for i in range(keys)])
+        cut = [0, *(np.flatnonzero((k[:, 1:] != k[:, :-1]).any(axis=0)) + 1).tolist(), x.num_rows]
+        for i, j in zip(cut[:-1], cut[1:], strict=True):
+            now = tuple(k[:, i].tolist())
+            if held and now != last:
+                yield pa.Table.from_batches(held)
+                held = []
+            last = now
+            held.append(x.slice(i, j - i))
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _grouped(rows: DataFrame, keys: list[str], *then: str) -> DataFrame:
+    """Rows dealt by ``keys``, which come first, and sorted by them and ``then`` in each partition."""
+    return rows.repartition(*keys).sortWithinPartitions(*keys, *then)
+
+
+def _similar(p: np.ndarray, q: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets are similar enough."""
+    if 100 * min(len(p), len(q)) < percent * max(len(p), len(q)):
+        return False
+    if len(p) > len(q):
+        p, q = q, p
+    both = int((q[np.minimum(np.searchsorted(q, p), len(q) - 1)] == p).sum())
+    return 100 * both >= percent * (len(p) + len(q) - both)
+
+
+def _led(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (node, lead), at most one a node, whose full sets are similar enough.
+
+    A lead's set goes to as many tasks as its followers need, ``FOLLOWERS`` in each.
+    """
+
+    def confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        head = None
+        for x in batches:
+            a, b = [], []
+            for lead, node, first, s in zip(x.column(2).to_pylist(), x.column(3).to_pylist(), x.column(4).to_pylist(), x.column(5).to_pylist(), strict=True):
+                s = np.frombuffer(s, dtype=np.uint64)
+                if first:
+                    head = lead, s
+                elif head is not None and head[0] == lead and _similar(head[1], s, percent):
+                    a.append(node)
+                    b.append(lead)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["node", "lead"])
+
+    parts = pairs.groupBy("lead").agg(F.ceil(F.count("*") / FOLLOWERS).cast("int").alias("parts"))
+    part = F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")
+    key = F.xxhash64("lead").alias("key")
+    followers = pairs.join(parts, "lead").select(key, part.alias("part"), "lead", "node", F.lit(False).alias("first")).join(sets, "node")
+    leads = parts.select(key, F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "lead", F.col("lead").alias("node"), F.lit(True).alias("first")).join(sets, "node")
+    cols = ["key", "part", "lead", "node", "first", "set"]
+    rows = _grouped(leads.select(cols).union(followers.select(cols)), ["key", "part"], "lead", F.desc("first"))
+    return rows.mapInArrow(confirm, "node binary, lead binary")
+
+
+def _roots(parent: DataFrame) -> DataFrame:
+    """(node, comp): the root of each node of a forest (node, lead). Pointers jump, so that depths halve each time."""
+    label = parent.select("node", F.col("lead").alias("comp"))
+    while True:
+        up = label.select(F.col("node").alias("comp"), F.col("comp").alias("far"))
+        step = checkpoint(label.join(up, "comp", "left").select("node", F.coalesce("far", "comp").alias("comp"), F.col("far").isNotNull().alias("moved")))
+        label = step.select("node", "comp")
+        if not step.where("moved").limit(1).count():
+            return label
+
+
+def _facing(members: DataFrame, *values: str) -> DataFrame:
+    """Members of open buckets, dealt so that each one apart from its bucket's main class meets each other member in one block.
+
+    Keys bucket, lb, rb; ``asks`` marks the rows of members apart, which the group's other rows are compared with.
+    """
+    mine = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    p = members.where("apart").select("bucket", mine.alias("lb"), every.alias("rb"), F.lit(True).alias("asks"), "node", "comp", "apart", *values)
+    q = members.select("bucket", mine.alias("rb"), every.alias("lb"), F.lit(False).alias("asks"), "node", "comp", "apart", *values)
+    return p.unionByName(q)
 
-    def same(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for x in (p for y in batches for p in portions(y, 2)):
-            ok = []
-            for p, q in zip(x.column(2).to_pylist(), x.column(3).to_pylist(), strict=True):
-                p, q = np.frombuffer(p, dtype=np.uint64), np.frombuffer(q, dtype=np.uint64)
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                ok.append(100 * both >= percent * (len(p) + len(q) - both))
-            yield x.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    full = _fetched(checkpoint(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()), docs, text, width, lower)
-    one = pairs.join(full.withColumnRenamed("node", "a").withColumnRenamed("set", "p"), "a")
-    two = one.join(full.withColumnRenamed("node", "b").withColumnRenamed("set", "q"), "b").select("a", "b", "p", "q")
-    return two.mapInArrow(same, "a binary, b binary")
+def _may(own_node, own_comp, node, comp, apart) -> np.ndarray:
+    """Rows of other classes; of two members that stand apart, one asks."""
+    return (comp != own_comp) & (~apart | (node > own_node))
 
 
-def _inside_large(left: DataFrame, right: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) from blocks of one bucket, of different components, whose overlap may be large enough."""
+def _likely(members: DataFrame, percent: int) -> DataFrame:
+    """Those rows of ``_facing`` that some row of another class in their group may be linked with, by their signatures."""
 
-    def compare(key, p: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
-        a, b = [], []
-        if len(p) and len(q):
-            flat = np.concatenate([np.frombuffer(x, dtype=np.uint16) for x in q["set"]])
-            n = np.array([len(x) // 2 for x in q["set"]])
-            at = np.concatenate([[0], np.cumsum(n)[:-1]])
-            comp, node, free = q["comp"].to_numpy(), q["node"].to_numpy(), ~q["apart"].to_numpy()
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        one = np.uint64(0x5555555555555555)
+        for t in _groups(batches, 3):
+            asks = t["asks"].to_numpy()
+            node, comp = (np.array(t[c].to_pylist(), dtype=object) for c in ("node", "comp"))
+            apart, n = t["apart"].to_numpy(), t["n"].to_numpy()
+            sig = t["sig"].combine_chunks().flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(len(node), -1)
+            p, q = np.flatnonzero(asks), np.flatnonzero(~asks)
+            use = np.zeros(len(node), dtype=bool)
+            for i in p:
+                x = sig[q] ^ sig[i]
+                x = (x | (x >> np.uint64(1))) & one
+                near = ((1 - np.bitwise_count(x).sum(axis=1, dtype=np.int64) / (BANDS * ROWS)) - 0.25) / 0.75 >= percent / 100 - SLACK
+                near &= 100 * np.minimum(n[q], n[i]) >= percent * np.maximum(n[q], n[i])
+                near[near] = _may(node[i], comp[i], node[q[near]], comp[q[near]], apart[q[near]])
+                use[q[near]] = True
+                use[i] = near.any()
+            yield from t.select(["bucket", "lb", "rb", "asks", "node", "comp", "apart"]).filter(pa.array(use)).to_batches()
+
+    rows = _grouped(_facing(members, "n", "sig"), ["bucket", "lb", "rb"])
+    return rows.mapInArrow(run, "bucket long, lb int, rb int, asks boolean, node binary, comp binary, apart boolean")
+
+
+def _joined(faced: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between classes, confirmed on full sets: of each group a forest, at most a row for each of its classes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _groups(batches, 3):
+            asks, apart = t["asks"].to_numpy(), t["apart"].to_numpy()
+            node, comp = (np.array(t[c].to_pylist(), dtype=object) for c in ("node", "comp"))
+            s = [np.frombuffer(x, dtype=np.uint64) for x in t["set"].to_pylist()]
+            n = np.array([len(x) for x in s])
+            p, q = np.flatnonzero(asks), np.flatnonzero(~asks)
+            if not len(p) or not len(q):
+                continue
+            flat = np.concatenate([(s[i] >> np.uint64(48)).astype(np.uint16) for i in q])
+            at = np.concatenate([[0], np.cumsum(n[q])[:-1]])
+            up: dict[bytes, bytes] = {}
+
+            def root(c, up=up):
+                while c in up:
+                    c = up[c]
+                return c
+
+            a, b = [], []
             seen = np.zeros(1 << 16, dtype=bool)
-            for x, own, raw in zip(p["p_node"], p["p_comp"], p["p_set"], strict=True):
-                c = np.frombuffer(raw, dtype=np.uint16)
-                seen[:] = False
+            for i in p:
+                c = (s[i] >> np.uint64(48)).astype(np.uint16)
                 seen[c] = True
                 # no less than the true overlap: codes may agree where members don't
-                both = np.minimum(np.add.reduceat(seen[flat], at, dtype=np.int64), len(c))
-                may = (100 * both >= percent * (len(c) + n - both)) & (comp != own)
-                for i in np.flatnonzero(may):
-                    if free[i] or x < node[i]:  # a pair of which both stand apart is met from one side only
-                        a.append(x)
-                        b.append(node[i])
-        return pd.DataFrame({"a": a, "b": b})
-
-    left = left.toDF("in_bucket", "in_lb", "in_rb", *left.columns[3:]).select("in_bucket", "in_lb", "in_rb", *(F.col(c).alias(f"p_{c}") for c in left.columns[3:]))
-    return left.groupBy("in_bucket", "in_lb", "in_rb").cogroup(right.groupBy("bucket", "lb", "rb")).applyInPandas(compare, "a binary, b binary")
+                both = np.minimum(np.add.reduceat(seen[flat], at, dtype=np.int64), n[i])
+                seen[c] = False
+                near = 100 * both >= percent * (n[i] + n[q] - both)
+                near[near] = _may(node[i], comp[i], node[q[near]], comp[q[near]], apart[q[near]])
+                for j in q[near]:
+                    x, y = root(comp[i]), root(comp[j])
+                    if x != y and _similar(s[i], s[j], percent):
+                        up[max(x, y)] = min(x, y)
+                        a.append(comp[i])
+                        b.append(comp[j])
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["a", "b"])
+
+    rows = _grouped(faced.join(sets, "node").select("bucket", "lb", "rb", "asks", "node", "comp", "apart", "set"), ["bucket", "lb", "rb"])
+    return rows.mapInArrow(run, "a binary, b binary")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -183,57 +297,57 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80, lower: bool = True) -> DataFrame:
-    """A row for each row of ``docs``: ``key``, __k1, __k2 (its row key), n (set size), least (the smallest key reachable)."""
+    """A row for each row of ``docs``: ``key``, __k1, __k2 (its row key), n (set size), comp (its class; null for an empty set) and
+    least (the smallest key of its class)."""
     small_batches(docs.sparkSession)
     d = docs.select(F.col(f"`{key}`").alias("id"), F.col(f"`{text}`").alias("text"), *row_key(F.col(f"`{key}`"), F.col(f"`{text}`")))
     table = checkpoint(sketch(d, "text", ["id", "__k1", "__k2"], width, lower))
     rows = table.select("id", "__k1", "__k2", "node", "n")
     nodes = checkpoint(table.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("id").alias("least"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("sig").alias("sig")))
-    member = nodes.select("node", F.explode("bands").alias("bucket"))
-    lead = member.groupBy("bucket").agg(F.min("node").alias("lead"), F.count("*").alias("size")).where(F.col("size") > 1)
+    member = nodes.select("node", "n", F.explode("bands").alias("bucket"))
+    lead = member.groupBy("bucket").agg(F.min("node").alias("lead"), F.count("*").alias("size")).where(F.col("size") > 1).drop("size")
     bucket = checkpoint(member.join(lead, "bucket"))
-    facts = nodes.select("node", "n", "sig")
-
-    def likely(pairs: DataFrame) -> DataFrame:
-        p = pairs.join(facts.toDF("a", "na", "sa"), "a").join(facts.toDF("b", "nb", "sb"), "b")
-        fit = 100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")
-        return checkpoint(p.where(fit & (estimate(F.col("sa"), F.col("sb")) >= percent / 100 - SLACK)).select("a", "b"))
-
-    star = likely(bucket.where(F.col("node") != F.col("lead")).select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct())
-    links = checkpoint(_confirmed(star, d, "text", width, lower, percent))
-    comp = components(links)
-    at = bucket.where(F.col("size") > 2).join(comp, "node", "left").select("bucket", "lead", "size", "node", F.coalesce("comp", "node").alias("comp"))
-    heads = comp.select(F.col("node").alias("lead"), F.col("comp").alias("lead_comp"))
-    at = checkpoint(at.join(heads, "lead", "left").withColumn("lead_comp", F.coalesce("lead_comp", "lead")))
-    at = at.withColumn("apart", F.col("comp") != F.col("lead_comp"))
-    open_ = checkpoint(at.where("apart").select("bucket").distinct())
-    if open_.limit(1).count():
-        at = checkpoint(at.join(open_, "bucket", "left_semi"))
-        few, many = at.where(F.col("size") <= SMALL_BUCKET), at.where(F.col("size") > SMALL_BUCKET)
-        rest = few.where(F.col("node") != F.col("lead")).select("bucket", F.col("node").alias("b"), F.col("comp").alias("cb"), F.col("apart").alias("ub")).join(facts.toDF("b", "nb", "sb"), "b")
-        left = few.where("apart").select(F.col("bucket").alias("of"), F.col("node").alias("a"), F.col("comp").alias("ca")).join(facts.toDF("a", "na", "sa"), "a")
-        fit = 100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")
-        once = ~F.col("ub") | (F.col("a") < F.col("b"))
-        cond = (F.col("of") == F.col("bucket")) & (F.col("ca") != F.col("cb")) & once & fit & (estimate(F.col("sa"), F.col("sb")) >= percent / 100 - SLACK)
-        more = left.join(rest, cond).select("a", "b")
-        wide = checkpoint(many.select("node").distinct())
-        if wide.limit(1).count():
-            coded = checkpoint(many.join(_fetched(wide, d, "text", width, lower, codes=True), "node"))
-            blocks = F.ceil(F.col("size") / BUCKET_BLOCK).cast("int")
-            mine = F.pmod(F.xxhash64("node"), blocks).cast("int")
-            every = F.explode(F.sequence(F.lit(0), blocks - 1))
-            p = coded.where("apart").select("bucket", mine.alias("lb"), every.alias("rb"), "node", "comp", "set")
-            q = coded.where(F.col("node") != F.col("lead")).select("bucket", mine.alias("rb"), every.alias("lb"), "node", "comp", "apart", "set")
-            more = more.union(_inside_large(p, q, percent))
-        more = checkpoint(more.distinct())
-        if more.limit(1).count():
-            extra = checkpoint(_confirmed(more, d, "text", width, lower, percent))
-            if extra.limit(1).count():
-                comp = components(links.union(extra))
-    named = nodes.select("node", "least").join(comp, "node", "left").select("node", "least", F.coalesce("comp", "node").alias("comp"))
-    small = named.groupBy("comp").agg(F.min("least").alias("least"))
-    named = named.drop("least").join(small, "comp").select("node", "least")
-    return rows.join(named, "node", "left").select(F.col("id").alias(key), "__k1", "__k2", "n", F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("least")).alias("least"))
+    comp = _classes(bucket, nodes.select("node", "n", "sig"), d, width, lower, percent)
+    if comp is None:
+        named = nodes.select("node", F.col("node").alias("comp"), "least")
+    else:
+        named = nodes.select("node", "least").join(comp, "node", "left").select("node", "least", F.coalesce("comp", "node").alias("comp"))
+        small = named.groupBy("comp").agg(F.min("least").alias("least"))
+        named = named.drop("least").join(small, "comp")
+    return rows.join(named, "node", "left").select(F.col("id").alias(key), "__k1", "__k2", "n", "comp", F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("least")).alias("least"))
+
+
+def _classes(bucket: DataFrame, facts: DataFrame, docs: DataFrame, width: int, lower: bool, percent: int) -> DataFrame | None:
+    """(node, comp) of linked nodes, from the buckets (bucket, node, n, lead) of several members; None where no nodes are linked."""
+    wanted = checkpoint(bucket.select("node").distinct())
+    if not wanted.limit(1).count():
+        return None
+    facts = _semi(facts, wanted, ["node"])
+    sets = checkpoint(_sets(wanted, docs, "text", width, lower))
+    # each node follows one lead, the one that it shares most bands with
+    shared = bucket.where(F.col("node") != F.col("lead")).select("node", "lead").repartition("node").groupBy("node", "lead").agg(F.count("*").alias("c"))
+    pairs = shared.groupBy("node").agg(F.max_by("lead", F.struct("c", "lead")).alias("lead"))
+    heads = facts.select(F.col("node").alias("lead"), F.col("n").alias("lead_n"), F.col("sig").alias("lead_sig"))
+    pairs = pairs.join(facts, "node").join(heads, "lead")
+    fit = 100 * F.least("n", "lead_n") >= percent * F.greatest("n", "lead_n")
+    pairs = checkpoint(pairs.where(fit & (estimate(F.col("sig"), F.col("lead_sig")) >= percent / 100 - SLACK)).select("node", "lead"))
+    comp = _roots(checkpoint(_led(pairs, sets, percent)))
+    # buckets that still hold several classes are open: those apart from the main one meet all others there
+    at = checkpoint(bucket.join(comp, "node", "left").select("bucket", "node", "n", F.coalesce("comp", "node").alias("comp")))
+    per = at.groupBy("bucket", "comp").agg(F.count("*").alias("c"), F.sum("n").alias("s"))
+    per = per.groupBy("bucket").agg(F.count("*").alias("k"), F.max_by("comp", F.struct("c", "comp")).alias("main"), F.sum("s").alias("s"), F.sum("c").alias("c"))
+    most = F.greatest(F.ceil(F.col("s") / BLOCK_SHINGLES), F.ceil(F.col("c") / BLOCK_MEMBERS)).cast("int")
+    open_ = per.where(F.col("k") > 1).select("bucket", "main", most.alias("blocks"))
+    members = at.join(open_, "bucket").withColumn("apart", F.col("comp") != F.col("main"))
+    faced = checkpoint(_likely(members.join(facts.select("node", "sig"), "node"), percent))
+    if not faced.limit(1).count():
+        return comp
+    more = checkpoint(_joined(faced, sets, percent).distinct())
+    if not more.limit(1).count():
+        return comp
+    far = components(more).select(F.col("node").alias("comp"), F.col("comp").alias("far"))
+    every = wanted.join(comp, "node", "left").select("node", F.coalesce("comp", "node").alias("comp"))
+    return every.join(far, "comp", "left").select("node", F.coalesce("far", "comp").alias("comp"))
 
 
 def deduplicate(docs: DataFrame, *, key: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
@@ -242,14 +356,16 @@ def deduplicate(docs: DataFrame, *, key: str = "doc_id", text: str = "text", wid
 
 
 def _deduplicated(docs: DataFrame, key: str, text: str, width: int, percent: int) -> DataFrame:
-    c = checkpoint(classes(docs, key=key, text=text, width=width, percent=percent))
-    stay = c.where(F.col("n") == 0).select("__k1", "__k2", F.lit(True).alias("all"))
-    # of rows with the class's key, the least row key; of rows alike in key and text, one
-    keep = c.where((F.col("n") > 0) & F.col(key).eqNullSafe(F.col("least"))).groupBy(F.col(key).alias("__id"), "least").agg(F.min(F.struct("__k1", "__k2")).alias("k"), F.count("*").alias("alike"))
-    twice = checkpoint(keep.where(F.col("alike") > 1).select("k.__k1", "k.__k2").distinct())
-    gone = c.select("__k1", "__k2").distinct().join(stay.select("__k1", "__k2").union(keep.select("k.__k1", "k.__k2")).distinct(), ["__k1", "__k2"], "left_anti")
+    c = checkpoint(classes(docs, key=key, text=text, width=width, percent=percent).where(F.col("n") > 0).withColumnRenamed(key, "__id"))
+    # of a class the row of the least key, nulls last, then of the least row key; of rows alike in key and text, one
+    first = F.struct(F.col("__id").isNull().alias("none"), F.col("__id").alias("id"), F.col("__k1").alias("k1"), F.col("__k2").alias("k2"))
+    stay = c.groupBy("comp").agg(F.min(first).alias("s")).select("comp", F.col("s.k1").alias("k1"), F.col("s.k2").alias("k2"))
+    every = c.groupBy("comp", "__k1", "__k2").agg(F.count("*").alias("alike")).join(stay, "comp")
+    same = (F.col("__k1") == F.col("k1")) & (F.col("__k2") == F.col("k2"))
+    every = checkpoint(every.where(~same | (F.col("alike") > 1)).select("__k1", "__k2", same.alias("stays")))
     d = docs.select("*", *row_key(F.col(f"`{key}`"), F.col(f"`{text}`")))
-    d = _semi(d, checkpoint(gone), ["__k1", "__k2"], "left_anti")
+    twice = every.where("stays").drop("stays")
+    d = _semi(d, every.where(~F.col("stays")).drop("stays"), ["__k1", "__k2"], "left_anti")
     if twice.limit(1).count():
         once = _semi(d, twice, ["__k1", "__k2"]).dropDuplicates(["__k1", "__k2"])
         d = _semi(d, twice, ["__k1", "__k2"], "left_anti").unionByName(once)

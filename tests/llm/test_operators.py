@@ -3,6 +3,7 @@
 import re
 import textwrap
 
+import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
@@ -146,7 +147,6 @@ def test_near_duplicates(spark):
 
 
 def test_nearest(spark):
-    import numpy as np
 
     v = np.random.default_rng(0).normal(size=(300, 8))
     rows = [(i, [float(x) for x in v[i]]) for i in range(300)] + [(300, None), (301, [0.0] * 8), (302, [float("nan")] * 8)]
@@ -177,7 +177,6 @@ def test_main_text_parses_broken_pages():
 
 
 def test_mixture():
-    import numpy as np
 
     seg = np.array([[-10.0, -200.0]] * 10 + [[-200.0, -10.0]] * 5)
     chosen, pi = language.proportions(seg)
@@ -188,3 +187,53 @@ def test_mixture():
 def test_shingles_by_hand():
     s = near_duplicates.shingle_sets(pa.array(["a b a b", None, "A", "a"]), 2)
     assert [len(x) for x in s] == [2, 0, 1, 1] and (s[2] == s[3]).all()
+
+
+def _brute_classes(texts, width, percent=80):
+    """{id: least id of its class} by comparing all pairs."""
+    sets = {}
+    for i, t in texts.items():
+        w = t.lower().split()
+        sets[i] = {tuple(w[k : k + width]) for k in range(len(w) - width + 1)} or ({tuple(w)} if w else set())
+    comp = {i: i for i in texts}
+
+    def root(i):
+        while comp[i] != i:
+            i = comp[i]
+        return i
+
+    ids = sorted(sets)
+    for x, a in enumerate(ids):
+        for b in ids[x + 1 :]:
+            p, q = sets[a], sets[b]
+            if p and q and 100 * len(p & q) >= percent * len(p | q):
+                u, v = sorted((root(a), root(b)))
+                comp[v] = u
+    return {i: root(i) for i in ids}
+
+
+def test_near_copies_around_the_threshold(spark, monkeypatch):
+    """One large group whose members are close to the threshold, in blocks of few members, against all pairs."""
+    rng = np.random.default_rng(3)
+    base = [f"w{i}" for i in range(100)]
+    texts = {}
+    for i in range(260):
+        w = list(base)
+        for p in rng.choice(100, int(rng.integers(0, 9)), replace=False):
+            w[p] = f"x{rng.integers(1 << 30)}"
+        texts[i] = " ".join(w)
+    want = _brute_classes(texts, 2)
+    assert 2 < len(set(want.values())) < 260
+    monkeypatch.setattr(near_duplicates, "FOLLOWERS", 16)
+    monkeypatch.setattr(near_duplicates, "BLOCK_MEMBERS", 16)
+    d = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r.doc_id: r.least for r in near_duplicates.classes(d, width=2).collect()} == want
+
+
+def test_near_duplicates_with_null_ids(spark):
+    """A class is named by its smallest id that isn't null; classes whose ids are all null stay apart."""
+    d = spark.createDataFrame([(None, "a b c d"), (5, "a b c d"), (None, "p q r s"), (None, "p q r s"), (None, "k l m n"), (None, None)], "doc_id long, text string")
+    got = sorted((r.doc_id or -1, r.least or -1, r.n) for r in near_duplicates.classes(d, width=2).collect())
+    assert got == [(-1, -1, 0), (-1, -1, 3), (-1, -1, 3), (-1, -1, 3), (-1, 5, 3), (5, 5, 3)]
+    kept = near_duplicates.deduplicate(d, width=2).collect()
+    assert sorted((r.doc_id or -1, r.text or "") for r in kept) == [(-1, ""), (-1, "k l m n"), (-1, "p q r s"), (5, "a b c d")]
