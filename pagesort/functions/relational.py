@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import load, roundtrip
+from ..sources.tables import NAMES, load, roundtrip
 
 Pair = tuple[Callable, str | None]
 
@@ -80,17 +80,45 @@ def lateral_topn(spark, sf_dir):
 
 
 def approx(spark, sf_dir):
+    """Sketches beside the exact values that they stand for: each within its bound of error."""
     d = load(spark, sf_dir, "lineitem")
-    return d.agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_extendedprice", 0.5, 10000).alias("median"))
-
+    parts, n = F.count_distinct("l_partkey"), F.count("*")
+    off = lambda estimate: F.abs(estimate - parts) <= 0.1 * parts
+    rank = lambda q, at: F.abs(F.count_if(F.col("l_extendedprice") <= F.col(at)) / n - q)
+    at = d.agg(F.percentile_approx("l_extendedprice", 0.5, 10000).alias("half"), F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("l_extendedprice"), F.lit(0.9)).alias("most"))
+    d = d.crossJoin(F.broadcast(at))  # one row
+    return d.agg(off(F.approx_count_distinct("l_partkey", 0.02)).alias("hll"), off(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey"))).alias("hll_sketch"), off(F.theta_sketch_estimate(F.theta_sketch_agg("l_partkey"))).alias("theta"), (rank(0.5, "half") <= 0.01).alias("median"), (rank(0.9, "most") <= 0.03).alias("kll"))
+
+
+def theta_band(spark, sf_dir):
+    """Customers whose balance lies within 50 above a supplier's: buckets of that width, so that neither side is copied whole."""
+    s, c, width = load(spark, sf_dir, "supplier"), load(spark, sf_dir, "customer"), 50
+    a = s.select("s_suppkey", "s_acctbal", F.explode(F.array(F.floor(F.col("s_acctbal") / width), F.floor(F.col("s_acctbal") / width) + 1)).alias("g"))
+    b = c.select("c_acctbal", F.floor(F.col("c_acctbal") / width).alias("g"))
+    return a.join(b, "g").where(F.col("c_acctbal").between(F.col("s_acctbal"), F.col("s_acctbal") + width)).groupBy("s_suppkey").agg(F.count("*").alias("n"))
+
+
+def sorted_groups(spark, sf_dir):
+    """Aggregation over sorted runs: in each range of the order, groups are stretches of equal keys, told apart by their first records."""
+    d = load(spark, sf_dir, "lineitem").select("l_shipdate", "l_returnflag")
+    d = d.repartitionByRange("l_shipdate").sortWithinPartitions("l_shipdate")
+    w = Window.partitionBy("l_shipdate").orderBy("l_returnflag")
+    d = d.withColumn("r", F.row_number().over(w)).withColumn("after", F.lead("l_returnflag").over(w))
+    # the last record of a stretch knows its length and its largest flag
+    return d.where(F.col("after").isNull()).select("l_shipdate", F.col("l_returnflag").alias("flag"), F.col("r").cast("long").alias("n"))
 
 def trip(fmt: str) -> Pair:
-    return (lambda spark, sf_dir: roundtrip(load(spark, sf_dir, "nation"), fmt)), "SELECT * FROM nation"
+    return (lambda spark, sf_dir: roundtrip(load(spark, sf_dir, "orders"), fmt)), "SELECT * FROM orders"
+
+
+def text_trip(spark, sf_dir):
+    """A column of strings through text files."""
+    return roundtrip(load(spark, sf_dir, "pages").select(F.col("url").alias("value")), "text")
 
 
 def scan_counts(spark, sf_dir):
     out = None
-    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
+    for t in NAMES:
         row = load(spark, sf_dir, t).agg(F.lit(t).alias("name"), F.count("*").alias("n"))
         out = row if out is None else out.union(row)
     return out
@@ -100,17 +128,12 @@ def schedule_udtf(spark, sf_dir):
     """A table function that emits a network's comparators."""
     from pyspark.sql.functions import lit, udtf
 
+    from ..plans.networks import bitonic
+
     @udtf(returnType="stage int, step int, lo int, hi int")
     class Comparators:
         def eval(self, wires: int):
-            step = 0
-            for stage in range(1, wires.bit_length()):
-                for t in range(stage - 1, -1, -1):
-                    step += 1
-                    for a in range(wires):
-                        b = a ^ (1 << t)
-                        if a < b:
-                            yield (stage, step, a, b) if not a >> stage & 1 else (stage, step, b, a)
+            yield from bitonic(wires)
 
     return Comparators(lit(4))
 
@@ -145,11 +168,12 @@ def cost_source(spark, sf_dir):
 def registered() -> dict[str, Pair]:
     rn = "row_number() OVER"
     return {
-        "scan_count_all": (scan_counts, " UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events"))),
+        "scan_count_all": (scan_counts, " UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in NAMES)),
         "scan_pruned_filtered": both("SELECT l_orderkey, l_extendedprice FROM {lineitem} WHERE l_shipdate < timestamp '1996-01-01' AND l_quantity > 45"),
         "roundtrip_csv": trip("csv"),
         "roundtrip_json": trip("json"),
         "roundtrip_orc": trip("orc"),
+        "roundtrip_text": (text_trip, "SELECT url AS value FROM pages"),
         "cost_grid_source": (cost_source, "SELECT n, p, n // p AS share FROM (VALUES (64), (128)) a(n), (VALUES (4), (8)) b(p)"),
         "proj_net_price": both("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS net FROM {lineitem}"),
         "filter_compound": both("SELECT o_orderkey FROM {orders} WHERE (o_totalprice BETWEEN 1000 AND 50000 OR o_orderstatus IN ('F', 'P')) AND NOT o_orderpriority = '1-URGENT'"),
@@ -167,7 +191,7 @@ def registered() -> dict[str, Pair]:
         "join_cross_region": both("SELECT a.r_name AS a, b.r_name AS b FROM {region} a CROSS JOIN {region} b"),
         "join_semi": both("SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 300000)"),
         "join_anti": both("SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)"),
-        "join_theta_small": both("SELECT s_suppkey, count(*) AS n FROM {supplier} JOIN {customer} ON c_acctbal BETWEEN s_acctbal AND s_acctbal + 50 GROUP BY s_suppkey"),
+        "join_theta_small": (theta_band, "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON c_acctbal BETWEEN s_acctbal AND s_acctbal + 50 GROUP BY s_suppkey"),
         "join_band_price": (band_join, "SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a JOIN part b ON a.p_partkey < b.p_partkey AND abs(a.p_retailprice - b.p_retailprice) <= 0.5"),
         "join_asof_events": (asof_join, f"SELECT event_id, prior FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS prior FROM events) WHERE event_type = 'error'"),
         "join_interval_sessions": (session_join, SESSION_SQL),
@@ -188,8 +212,9 @@ def registered() -> dict[str, Pair]:
         "agg_argminmax": both("SELECT c_nationkey, max_by(c_custkey, struct(c_acctbal, c_custkey)) AS rich FROM {customer} GROUP BY c_nationkey", "SELECT c_nationkey, arg_max(c_custkey, (c_acctbal, c_custkey)) AS rich FROM customer GROUP BY c_nationkey"),
         "agg_collect": both("SELECT n_regionkey, array_join(sort_array(collect_list(n_name)), ',') AS names FROM {nation} GROUP BY n_regionkey", "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey"),
         "agg_stats": both("SELECT event_type, round(stddev_samp(value), 6) AS sd, round(var_pop(value), 4) AS var FROM {events} GROUP BY event_type"),
-        "agg_sorted_runs": both("SELECT l_shipdate, max(l_returnflag) AS flag, count(*) AS n FROM {lineitem} GROUP BY l_shipdate"),
-        "agg_approx": (approx, None),
+        "agg_sorted_runs": (sorted_groups, "SELECT l_shipdate, max(l_returnflag) AS flag, count(*) AS n FROM lineitem GROUP BY l_shipdate"),
+        "agg_approx": (approx, "SELECT true AS hll, true AS hll_sketch, true AS theta, true AS median, true AS kll"),
+        "agg_corr": both("SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 6) AS r, round(covar_pop(l_quantity, l_discount), 4) AS c, round(stddev_pop(l_tax), 6) AS sd FROM {lineitem} GROUP BY l_returnflag"),
         "win_rank_family": both("SELECT c_custkey, rank() OVER w AS r, dense_rank() OVER w AS d, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM {customer} WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_mktsegment)", "SELECT c_custkey, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS d, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_mktsegment)"),
         "win_ntile": both("SELECT c_custkey, CAST(ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS bigint) AS q FROM {customer}"),
         "win_lag_lead": both("SELECT event_id, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS was, lead(value, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS next2 FROM {events}"),
@@ -201,7 +226,8 @@ def registered() -> dict[str, Pair]:
         "topk_price": both("SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 25"),
         "offset_page": both("SELECT o_orderkey FROM {orders} ORDER BY o_totalprice, o_orderkey LIMIT 40 OFFSET 400"),
         "topk_per_group": both(f"SELECT c_nationkey, c_custkey FROM (SELECT *, {rn} (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM {{customer}}) WHERE r <= 3"),
-        "sort_spark_native": both("SELECT * FROM {nation} ORDER BY n_name"),
+        "sort_spark_native": both("SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice, o_orderkey"),
+        "sort_spark_native_lineitem": both("SELECT * FROM {lineitem} ORDER BY l_quantity, l_orderkey, l_partkey"),
         "set_union_all": both("SELECT c_nationkey AS k FROM {customer} UNION ALL SELECT s_nationkey FROM {supplier}"),
         "set_union": both("SELECT c_nationkey AS k FROM {customer} UNION SELECT s_nationkey FROM {supplier}"),
         "set_union_by_name": ((lambda spark, d: load(spark, d, "nation").select("n_name", "n_nationkey").unionByName(load(spark, d, "nation").select("n_nationkey", "n_name"))), "SELECT n_name, n_nationkey FROM nation UNION ALL SELECT n_name, n_nationkey FROM nation"),
@@ -212,6 +238,9 @@ def registered() -> dict[str, Pair]:
         "fn_string": both("SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 3) AS s, length(p_type) AS l, lpad(p_brand, 12, '*') AS pad, reverse(p_brand) AS r, instr(p_name, ' ') AS i, regexp_replace(p_name, '[aeiou]', '') AS c, levenshtein(p_brand, 'Brand#11') AS d FROM {part}", "SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 3) AS s, CAST(length(p_type) AS INTEGER) AS l, lpad(p_brand, 12, '*') AS pad, reverse(p_brand) AS r, CAST(instr(p_name, ' ') AS INTEGER) AS i, regexp_replace(p_name, '[aeiou]', '', 'g') AS c, CAST(levenshtein(p_brand, 'Brand#11') AS INTEGER) AS d FROM part"),
         "fn_date": both("SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, dayofmonth(o_orderdate) AS d, datediff(date '2000-01-01', CAST(o_orderdate AS date)) AS days FROM {orders}", "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, CAST(day(o_orderdate) AS INTEGER) AS d, CAST(date_diff('day', CAST(o_orderdate AS date), date '2000-01-01') AS INTEGER) AS days FROM orders"),
         "fn_math": both("SELECT l_orderkey, l_linenumber, round(sqrt(l_extendedprice), 6) AS s, round(ln(l_extendedprice), 6) AS n, abs(l_discount - l_tax) AS a, greatest(l_discount, l_tax) AS g, power(l_quantity, 2) AS q FROM {lineitem}"),
+        "fn_string_parts": both("SELECT page_id, lower(url) AS l, split(url, '/')[2] AS host, regexp_extract(url, '([a-z]+)://', 1) AS scheme, trim(concat('  ', url, ' ')) AS t, concat_ws('|', 'a', url) AS c, locate('/', url) AS at, rpad(url, 5, '.') AS r, translate(url, 'ab', 'xy') AS x FROM {pages}", "SELECT page_id, lower(url) AS l, split_part(url, '/', 3) AS host, regexp_extract(url, '([a-z]+)://', 1) AS scheme, trim(concat('  ', url, ' ')) AS t, concat_ws('|', 'a', url) AS c, CAST(instr(url, '/') AS INTEGER) AS at, rpad(url, 5, '.') AS r, translate(url, 'ab', 'xy') AS x FROM pages"),
+        "fn_date_parts": both("SELECT o_orderkey, date_trunc('month', o_orderdate) AS m, add_months(CAST(o_orderdate AS date), 3) AS later, quarter(o_orderdate) AS q, dayofweek(o_orderdate) AS w, last_day(CAST(o_orderdate AS date)) AS e, CAST(unix_seconds(CAST(o_orderdate AS timestamp)) AS bigint) AS s, date_format(o_orderdate, 'yyyy-MM') AS f FROM {orders}", "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS TIMESTAMP) AS m, CAST(CAST(o_orderdate AS date) + INTERVAL 3 MONTH AS DATE) AS later, CAST(quarter(o_orderdate) AS INTEGER) AS q, CAST(dayofweek(o_orderdate) + 1 AS INTEGER) AS w, last_day(CAST(o_orderdate AS date)) AS e, CAST(floor(epoch(o_orderdate)) AS BIGINT) AS s, strftime(o_orderdate, '%Y-%m') AS f FROM orders"),
+        "fn_math_more": both("SELECT l_orderkey, l_linenumber, CAST(floor(l_extendedprice) AS bigint) AS f, CAST(ceil(l_extendedprice) AS bigint) AS c, round(log2(l_extendedprice), 6) AS g, pmod(l_orderkey, 7) AS m, least(l_discount, l_tax) AS l, CAST(sign(l_discount - l_tax) AS int) AS s, round(exp(l_discount), 6) AS e FROM {lineitem}", "SELECT l_orderkey, l_linenumber, CAST(floor(l_extendedprice) AS BIGINT) AS f, CAST(ceil(l_extendedprice) AS BIGINT) AS c, round(log2(l_extendedprice), 6) AS g, l_orderkey % 7 AS m, least(l_discount, l_tax) AS l, CAST(sign(l_discount - l_tax) AS INTEGER) AS s, round(exp(l_discount), 6) AS e FROM lineitem"),
         "fn_bitwise": both("SELECT o_orderkey, o_orderkey & 15 AS a, o_orderkey | 8 AS o, o_orderkey ^ 5 AS x, CAST(bit_count(o_orderkey) AS bigint) AS c FROM {orders}", "SELECT o_orderkey, o_orderkey & 15 AS a, o_orderkey | 8 AS o, xor(o_orderkey, 5) AS x, CAST(bit_count(o_orderkey) AS bigint) AS c FROM orders"),
         "fn_array": both("SELECT vec_id, round(aggregate(embedding, CAST(0 AS double), (a, x) -> a + x * x), 4) AS sq, size(filter(embedding, x -> x > 0)) AS pos, array_max(embedding) AS hi FROM {embeddings}", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x)), 4) AS sq, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS pos, list_max(embedding) AS hi FROM embeddings"),
         "fn_explode": both("SELECT vec_id, i, x FROM {embeddings} LATERAL VIEW posexplode(slice(embedding, 1, 4)) t AS i, x", "SELECT vec_id, CAST(i AS INTEGER) AS i, embedding[i + 1] AS x FROM embeddings, range(4) t(i)"),

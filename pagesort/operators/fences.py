@@ -7,17 +7,12 @@ from pyspark.sql import functions as F
 
 from ..plans import networks
 from ..sources.tables import checkpoint
-from .sorting import Key, _lookup, _wired, merge_split, ordering, ranked
-
-
-def encoded(keys: list[Key]) -> Column:
-    """The key as one struct whose order is the sort order (descending keys must be numbers)."""
-    return F.struct(*(e.alias(f"e{i}") for i, e in enumerate(x for k in keys for x in k.encoded())))
+from .sorting import Key, _lookup, _wired, encoded, merge_split, ordering, ranked
 
 
 def wire_fences(wired: DataFrame, keys: list[Key]) -> DataFrame:
     """Count, least and greatest key of each wire: one row a wire, however large the relation."""
-    e = encoded(keys)
+    e = encoded(wired, keys)
     return wired.groupBy("wire").agg(F.count("*").alias("n"), F.min(e).alias("least"), F.max(e).alias("greatest"))
 
 
@@ -69,7 +64,7 @@ def threshold_split(wired: DataFrame, comparators: list[networks.Comparator], ca
         return wired
     lo = {w: c[2] for c in comparators for w in c[2:]}
     hi = {w: c[3] for c in comparators for w in c[2:]}
-    d = wired.withColumn("__lo", _lookup("wire", lo)).withColumn("__hi", _lookup("wire", hi)).withColumn("__e", encoded(keys))
+    d = wired.withColumn("__lo", _lookup("wire", lo)).withColumn("__hi", _lookup("wire", hi)).withColumn("__e", encoded(wired, keys))
     r = F.row_number().over(Window.partitionBy("__lo").orderBy("__e"))
     at = d.where(F.col("__lo") != F.col("__hi")).select("__lo", "__e").withColumn("__r", r).where(F.col("__r") <= cap).groupBy("__lo").agg(F.max("__e").alias("__t"))
     d = d.join(F.broadcast(at), "__lo", "left")

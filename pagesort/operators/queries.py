@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..plans import networks
 from ..plans.pipeline import dataflow, merge_steps
-from ..sources.tables import catalog, checkpoint, load, scan_range, shared_folder, read_level, write_level
+from ..sources.tables import catalog, load, scan_level, shared_folder, write_level
 from . import fences
 from . import sorting as S
 from .sorting import Key, spec
@@ -47,73 +47,15 @@ def _typed(table: str, key: str, sql_key: str, tie: list[str], method: str, desc
     return run, _rank_sql(table, ", ".join([f"{sql_key} {placed}", *(f"{t} ASC NULLS LAST" for t in tie)]), ", ".join(keep), where)
 
 
-def _trace(schedule: str) -> tuple[Callable, str]:
-    """The wire of each record after each step, over 8 pages on 4 wires; the oracle chains one CTE a step."""
-    comparators = networks.steps(getattr(networks, schedule)(4))
-    cap, n = 80, 320
+def _schedule(make: Callable, size: int, sql: str) -> tuple[Callable, str]:
+    return (lambda spark, sf_dir: networks.as_frame(spark, make(size))), sql
 
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        d = load(spark, sf_dir, "events").where(F.col("event_id") < n).select("event_id", "value").withColumn("wire", F.floor(F.col("event_id") / cap).cast("int"))
-        out = None
-        for i, cs in enumerate(comparators, 1):
-            d = checkpoint(S.merge_split(d, cs, cap, EVENT))
-            row = d.select(F.lit(i).alias("step"), "event_id", "wire")
-            out = row if out is None else out.union(row)
-        return out
-
-    ctes = [f"s0 AS (SELECT event_id, value, CAST(event_id // {cap} AS INTEGER) AS wire FROM events WHERE event_id < {n})"]
-    for i, cs in enumerate(comparators, 1):
-        lo = "CASE wire " + " ".join(f"WHEN {w} THEN {c[2]}" for c in cs for w in c[2:]) + " ELSE wire END"
-        hi = "CASE wire " + " ".join(f"WHEN {w} THEN {c[3]}" for c in cs for w in c[2:]) + " ELSE wire END"
-        ctes.append(f"s{i} AS (SELECT event_id, value, CAST(CASE WHEN row_number() OVER (PARTITION BY {lo} ORDER BY value, event_id) <= {cap} THEN {lo} ELSE {hi} END AS INTEGER) AS wire FROM s{i - 1})")
-    return run, f"WITH {', '.join(ctes)} " + " UNION ALL ".join(f"SELECT {i} AS step, event_id, wire FROM s{i}" for i in range(1, len(comparators) + 1))
-
-
-def _schedule(make: Callable, size: int) -> tuple[Callable, str]:
-    rows = make(size)
-    return (lambda spark, sf_dir: networks.as_frame(spark, rows)), "SELECT * FROM (VALUES " + ", ".join(map(str, rows)) + ") AS t(stage, step, lo, hi)"
-
-
-def _split(kernel: str) -> tuple[Callable, str]:
-    """One exchange of orders below 10: five on either side."""
-
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        o = load(spark, sf_dir, "orders").where(F.col("o_orderkey") < 10).select("o_orderkey", "o_totalprice").withColumn("wire", F.floor(F.col("o_orderkey") / 5).cast("int"))
-        step = {"bitonic": S.bitonic_exchange, "merge": S.merge_split}[kernel]
-        return step(o, [(1, 1, 0, 1)], 5, PRICE).select("o_orderkey", "o_totalprice", "wire")
-
-    return run, "SELECT o_orderkey, o_totalprice, CAST(CASE WHEN row_number() OVER (ORDER BY o_totalprice, o_orderkey) <= 5 THEN 0 ELSE 1 END AS INTEGER) AS wire FROM orders WHERE o_orderkey < 10"
-
-
-def exchange_count(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs that exchange, in the pairing of opposite ranks; from the large end they form a prefix."""
-    o = load(spark, sf_dir, "orders").where(F.col("o_orderkey") < 1000).select("o_orderkey", "o_totalprice").withColumn("side", F.floor(F.col("o_orderkey") / 500).cast("int"))
-    up = F.row_number().over(Window.partitionBy("side").orderBy("o_totalprice", "o_orderkey"))
-    o = o.withColumn("r", F.when(F.col("side") == 0, up).otherwise(501 - up))
-    pair = o.groupBy("r").agg(F.max(F.when(F.col("side") == 0, F.struct("o_totalprice", "o_orderkey"))).alias("a"), F.max(F.when(F.col("side") == 1, F.struct("o_totalprice", "o_orderkey"))).alias("b"))
-    # scanning from (largest low, smallest high): the first pair that needs none ends the scan
-    swap = pair.withColumn("swap", F.col("a") > F.col("b"))
-    return swap.agg(F.count_if("swap").alias("exchanged"), F.coalesce(F.lit(500) - F.max(F.when(~F.col("swap"), F.col("r"))), F.lit(500)).cast("long").alias("prefix"))
-
-
-EXCHANGE_SQL = """
-WITH o AS (SELECT o_totalprice AS t, o_orderkey AS k, o_orderkey // 500 AS side, row_number() OVER (PARTITION BY o_orderkey // 500 ORDER BY o_totalprice, o_orderkey) AS u FROM orders WHERE o_orderkey < 1000),
-p AS (SELECT a.u AS r, (a.t, a.k) > (b.t, b.k) AS swap FROM o a JOIN o b ON a.u = 501 - b.u WHERE a.side = 0 AND b.side = 1)
-SELECT count(*) FILTER (swap) AS exchanged, coalesce(500 - max(r) FILTER (NOT swap), 500) AS prefix FROM p
-"""
-
-
-def _runs(fan_in: int, pages: int, levels: bool = False) -> tuple[Callable, str]:
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        d = S.paginate(load(spark, sf_dir, "events").where(F.col("event_id") < 1280).select("event_id", "value"), 40, "event_id")
-        cols = ["event_id", "run_id", "pos"]
-        return S.iterated_merge(d, EVENT, pages, fan_in, levels).select(*(["level"] if levels else []), *cols)
 
-    lengths = [1]
-    while lengths[-1] < pages:
-        lengths.append(min(lengths[-1] * fan_in, pages))
-    one = lambda i, x: f"SELECT {f'{i} AS level, ' if levels else ''}event_id, CAST(event_id // {40 * x} AS INTEGER) AS run_id, CAST(row_number() OVER (PARTITION BY event_id // {40 * x} ORDER BY value, event_id) AS INTEGER) AS pos FROM events WHERE event_id < 1280"
-    return run, " UNION ALL ".join(one(i, x) for i, x in enumerate(lengths)) if levels else one(0, lengths[-1])
+#: Neighbours from 0 in odd steps, from 1 in even ones.
+ODD_EVEN_SQL = "SELECT 1 AS stage, CAST(s AS INTEGER) AS step, CAST(i AS INTEGER) AS lo, CAST(i + 1 AS INTEGER) AS hi FROM range(1, {w} + 1) t(s), range(0, {w} - 1) u(i) WHERE i % 2 = (s + 1) % 2"
+#: In stage s distances halve from 2^(s - 1); a pair's lesser half goes up or down by bit s of its wires.
+BITONIC_SQL = """SELECT CAST(s AS INTEGER) AS stage, CAST(s * (s + 1) // 2 - t AS INTEGER) AS step, CAST(CASE WHEN a // (1 << s) % 2 = 0 THEN a ELSE a + (1 << t) END AS INTEGER) AS lo,
+CAST(CASE WHEN a // (1 << s) % 2 = 0 THEN a + (1 << t) ELSE a END AS INTEGER) AS hi FROM range(1, {lg} + 1) x(s), range(0, {lg}) y(t), range(0, 1 << {lg}) z(a) WHERE t < s AND a // (1 << t) % 2 = 0"""
 
 
 def page_layout(spark, sf_dir):
@@ -143,15 +85,6 @@ def net_partner(spark, sf_dir):
     return w.select("wire", *cols, networks.rotl_column(F.col("wire"), 4).cast("int").alias("shuffled"))
 
 
-def array_exchange(spark, sf_dir):
-    """Bitonic exchange of whole memories held as arrays: pairwise least and greatest, then local sorts."""
-    o = load(spark, sf_dir, "orders").where(F.col("o_orderkey") < 4000).groupBy(F.floor(F.col("o_orderkey") / 100).cast("int").alias("block"), (F.floor(F.col("o_orderkey") / 50) % 2).cast("int").alias("side")).agg(F.sort_array(F.collect_list(F.struct("o_totalprice", "o_orderkey"))).alias("m"))
-    p = o.groupBy("block").agg(F.max(F.when(F.col("side") == 0, F.col("m"))).alias("a"), F.max(F.when(F.col("side") == 1, F.col("m"))).alias("b"))
-    low = F.sort_array(F.zip_with("a", F.reverse("b"), lambda x, y: F.least(x, y)))
-    high = F.sort_array(F.zip_with("a", F.reverse("b"), lambda x, y: F.greatest(x, y)))
-    return p.select("block", F.posexplode(F.concat(low, high)).alias("i", "x")).select("block", (F.col("i") + 1).alias("r"), F.col("x.o_orderkey").alias("o_orderkey"))
-
-
 def zero_one(spark, sf_dir):
     """All 0-1 inputs of the internal shuffle sort on 8 processors: none is left unsorted."""
     bits = 3
@@ -174,11 +107,9 @@ def pipeline_schedule(spark, sf_dir):
     return d.groupBy("step").agg(F.min("written").alias("first_written"), F.max("written").alias("last_written"))
 
 
-def paper_schedule(method: str, k: int, n: int) -> tuple[Callable, str]:
+def paper_schedule(method: str, k: int, n: int) -> Callable:
     """Start and end of each pipelined step in units: a step starts a unit after the one before."""
-    steps, length = merge_steps(method, k), n / (2 * k)
-    run = lambda spark, sf_dir: spark.range(1, steps + 1).select(F.col("id").alias("step"), (F.col("id") - 1).cast("double").alias("start"), (F.col("id") - 1 + F.lit(length)).cast("double").alias("finish"))
-    return run, f"SELECT s AS step, CAST(s - 1 AS DOUBLE) AS start, CAST(s - 1 + {length} AS DOUBLE) AS finish FROM range(1, {steps + 1}) t(s)"
+    return lambda spark, sf_dir: spark.range(1, merge_steps(method, k) + 1).select(F.col("id").alias("step"), (F.col("id") - 1).cast("double").alias("start"), (F.col("id") - 1 + F.lit(n / (2 * k))).cast("double").alias("finish"))
 
 
 def run_steps(spark, sf_dir):
@@ -194,11 +125,6 @@ UNION ALL SELECT 'bitonic', p, CAST(log2(2 * p) * (log2(2 * p) + 1) / 2 AS INTEG
 UNION ALL SELECT 'internal', p, CAST(log2(p) * (log2(p) + 1) / 2 AS INTEGER) FROM (VALUES (2), (4), (8), (16)) t(p)"""
 
 
-def step_trace(spark, sf_dir):
-    e = load(spark, sf_dir, "events").where(F.col("event_id") < 320).select("event_id", "value")
-    return S.step_trace(e, EVENT, networks.bitonic(4), 4, page_rows=40, ordinal="event_id", method="block_bitonic").select("step", "n_comparators", "rows_in", "pages_read")
-
-
 def kth_element(spark, sf_dir):
     d = S.range_sort(load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), PRICE)
     return d.where(F.col("global_rank").isin(1, 100, 1000)).select("global_rank", "o_orderkey")
@@ -217,15 +143,11 @@ def run_catalog(spark, sf_dir):
 
 
 def fence_range(spark, sf_dir):
-    d = S.assign_runs(S.paginate(load(spark, sf_dir, "events"), 40, "event_id"), 16, load(spark, sf_dir, "events").count())
-    return scan_range(d, catalog(d, "event_id", 40), "event_id", 500, 1499).select("event_id", "value")
-
-
-def run_store(spark, sf_dir):
+    """A range of keys from stored runs, of which only those that the fences let in are read."""
     path = f"{shared_folder(spark)}/runs"
-    d = S.iterated_merge(S.paginate(load(spark, sf_dir, "events").where("event_id < 640").select("event_id", "value"), 40, "event_id"), EVENT, 4, 2)
-    write_level(d.drop("page_id", "ord"), path, 2)
-    return read_level(spark, path, 2).select(F.col("run_id").cast("int").alias("run_id"), "pos", "event_id")
+    d = S.assign_runs(S.paginate(load(spark, sf_dir, "events"), 40, "event_id"), 16, load(spark, sf_dir, "events").count())
+    write_level(d.withColumn("pos", F.col("ord")), path, 0)
+    return scan_level(spark, path, 0, catalog(d, "event_id", 40), "event_id", 500, 1499).select("event_id", "value")
 
 
 def dedup_by_sort(spark, sf_dir):
@@ -244,25 +166,6 @@ def count_descents(spark, sf_dir):
     return S.is_sorted(e, "r", spec("value"))
 
 
-def key_only(spark, sf_dir):
-    return S.key_only(load(spark, sf_dir, "orders").where("o_orderkey < 4000"), PRICE, "o_orderkey", ordinal="o_orderkey").select("o_orderkey", "o_orderstatus", "global_rank")
-
-
-def fence_skips(spark, sf_dir):
-    """Comparators that move records, a step of odd-even on a relation in order but for one pair of neighbouring wires."""
-    e = load(spark, sf_dir, "events").where("event_id < 640").select("event_id")
-    # wires 2 and 3 hold each other's records
-    e = e.withColumn("wire", F.floor(F.when(F.col("event_id").between(160, 239), F.col("event_id") + 80).when(F.col("event_id").between(240, 319), F.col("event_id") - 80).otherwise(F.col("event_id")) / 80).cast("int"))
-    return spark.createDataFrame(fences.fenced_network(e, networks.odd_even(8), 80, spec("event_id"))[1], "step int, comparators int, moving int")
-
-
-def splits_hold(spark, sf_dir):
-    """After one step of disjoint comparators, low wires end before their high ones begin."""
-    e = load(spark, sf_dir, "events").where("event_id < 320").select("event_id", "value").withColumn("wire", F.floor(F.col("event_id") / 80).cast("int"))
-    step = networks.steps(networks.bitonic(4))[0]
-    return fences.split_ok(S.merge_split(e, step, 80, EVENT), step, EVENT)
-
-
 def permutation(spark, sf_dir):
     o = load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
     return fences.is_permutation(o, S.block_bitonic_sort(o, PRICE, 2, ordinal="o_orderkey"), ["o_orderkey", "o_totalprice"])
@@ -286,13 +189,6 @@ def co_ranged_join(spark, sf_dir, ranges: int = 16):
     return a.join(b.hint("merge"), ["r", "o_orderkey"]).groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("qty"))
 
 
-def merge_runs(spark, sf_dir):
-    """Runs by thirds of the relation, merged."""
-    e = load(spark, sf_dir, "events").where("event_id < 900").select("event_id", "value")
-    parts = [e.where(F.col("event_id") % 3 == i) for i in range(3)]
-    return S.range_sort(parts[0].union(parts[1]).union(parts[2]), EVENT).select("event_id", "global_rank")
-
-
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     o = load(spark, sf_dir, "orders")
     return S.modified_bitonic_sort(o, PRICE, 4, buffers=2, page_rows=40, ordinal="o_orderkey")
@@ -306,48 +202,26 @@ def registered() -> dict[str, tuple[Callable, str | None]]:
         "ordinal_layout": (ordinal_layout, "SELECT i // 40 AS page_id, count(*) AS records FROM range((SELECT count(*) FROM lineitem)) t(i) GROUP BY ALL"),
         "run_assignment": (run_assignment, "SELECT CAST(event_id // c AS INTEGER) AS run_id, count(*) AS records, min(event_id) AS first FROM events, (SELECT (count(*) + 6) // 7 AS c FROM events) GROUP BY ALL"),
         "perfect_shuffle": (perfect_shuffle, "SELECT o_orderkey, CAST(o_orderkey % 8 AS INTEGER) AS proc, CAST((o_orderkey % 8 * 2) % 8 + (o_orderkey % 8) // 4 AS INTEGER) AS to_proc FROM orders"),
-        "net_schedule_odd_even": _schedule(networks.odd_even, 4),
-        "net_schedule_bitonic": _schedule(networks.bitonic, 8),
-        "shuffle_schedule_p4": (_schedule(networks.shuffle_exchange, 4)[0], "SELECT * FROM (VALUES (1, 2, 0, 1), (1, 2, 3, 2), (2, 3, 0, 1), (2, 3, 2, 3), (2, 4, 0, 1), (2, 4, 2, 3)) t(stage, step, lo, hi)"),
+        "net_schedule_odd_even": _schedule(networks.odd_even, 8, ODD_EVEN_SQL.format(w=8)),
+        "net_schedule_bitonic": _schedule(networks.bitonic, 16, BITONIC_SQL.format(lg=4)),
+        "shuffle_schedule_p4": _schedule(networks.shuffle_exchange, 4, "SELECT * FROM (VALUES (1, 2, 0, 1), (1, 2, 3, 2), (2, 3, 0, 1), (2, 3, 2, 3), (2, 4, 0, 1), (2, 4, 2, 3)) t(stage, step, lo, hi)"),
         "net_partner": (net_partner, "SELECT CAST(w AS INTEGER) AS wire, CAST(xor(w, 1) AS INTEGER) AS partner_0, CAST(xor(w, 2) AS INTEGER) AS partner_1, CAST(xor(w, 4) AS INTEGER) AS partner_2, CAST(xor(w, 8) AS INTEGER) AS partner_3, CAST((w * 2) % 16 + w // 8 AS INTEGER) AS shuffled FROM range(16) t(w)"),
-        "bitonic_merge_split": _split("bitonic"),
-        "two_way_merge_split": _split("merge"),
-        "bitonic_exchange_count": (exchange_count, EXCHANGE_SQL),
-        "bitonic_exchange_arrays": (array_exchange, "SELECT CAST(o_orderkey // 100 AS INTEGER) AS block, CAST(row_number() OVER (PARTITION BY o_orderkey // 100 ORDER BY o_totalprice, o_orderkey) AS INTEGER) AS r, o_orderkey FROM orders WHERE o_orderkey < 4000"),
         "shuffle_zero_one": (zero_one, "SELECT CAST(256 AS BIGINT) AS inputs, CAST(0 AS BIGINT) AS unsorted"),
         "internal_shuffle_sort_p4": _orders(S.shuffle_sort, procs=4, ordinal=o),
-        "internal_shuffle_sort_p8": _orders(S.shuffle_sort, n=4000, procs=8, ordinal=o, kernel="merge"),
-        "preprocess_runs_b2": _runs(2, 8),
-        "preprocess_runs_b4": _runs(4, 16),
-        "merge_pass_levels": _runs(2, 8, levels=True),
-        "odd_even_sort_p2": _orders(S.odd_even_sort, procs=2, ordinal=o, preprocess="merge"),
+        "odd_even_sort_p2": _orders(S.odd_even_sort, procs=2, ordinal=o),
         "odd_even_sort_p4": _orders(S.odd_even_sort, procs=4, ordinal=o),
         "odd_even_sort_b4": _orders(S.odd_even_sort, procs=4, buffers=4, ordinal=o),
-        "odd_even_trace_p2_n8": _trace("odd_even"),
         "pipelined_odd_even_sort": _orders(S.pipelined_odd_even_sort, procs=6, ordinal=o),
-        "pipeline_schedule_oe": paper_schedule("odd_even", 2, 24),
-        "pipeline_schedule_bb": paper_schedule("bitonic", 8, 1920),
+        "pipeline_schedule_oe": (paper_schedule("odd_even", 2, 24), "SELECT * FROM (VALUES (CAST(1 AS BIGINT), CAST(0 AS DOUBLE), CAST(6 AS DOUBLE)), (2, 1, 7), (3, 2, 8), (4, 3, 9)) t(step, start, finish)"),
+        "pipeline_schedule_bb": (paper_schedule("bitonic", 8, 1920), "SELECT s AS step, CAST(s - 1 AS DOUBLE) AS start, CAST(s + 119 AS DOUBLE) AS finish FROM range(1, 11) t(s)"),
         "pipeline_schedule_dataflow": (pipeline_schedule, None),
         "block_bitonic_sort_p4": _orders(S.block_bitonic_sort, procs=4, ordinal=o),
         "block_bitonic_sort_p8": _orders(S.block_bitonic_sort, procs=8, ordinal=o),
-        "block_bitonic_sort_b8": _orders(S.block_bitonic_sort, procs=4, buffers=8, ordinal=o, preprocess="merge"),
-        "block_bitonic_exchange_kernel": _orders(S.block_bitonic_sort, n=3000, procs=2, ordinal=o, kernel="bitonic"),
-        "block_bitonic_trace_p2_n8": _trace("bitonic"),
+        "block_bitonic_sort_b8": _orders(S.block_bitonic_sort, procs=4, buffers=8, ordinal=o),
         "pipelined_block_bitonic_sort": _orders(S.pipelined_block_bitonic_sort, procs=6, ordinal=o),
-        "modified_bitonic_case1": _orders(S.modified_bitonic_sort, n=2560, procs=16, buffers=4, ordinal=o),
-        "modified_bitonic_case2": _orders(S.modified_bitonic_sort, k=60, procs=4, buffers=4, ordinal=o, case="one_pass"),
-        "modified_bitonic_case3": _orders(S.modified_bitonic_sort, procs=2, buffers=2, ordinal=o, case="multi_pass"),
-        "network_user_schedule": _orders(lambda df, keys, **kw: S.network_sort(df, keys, lambda w: [(1, s, i, i + 1) for s in range(1, w + 1) for i in range((s + 1) % 2, w - 1, 2)], 3, **kw), n=3000, ordinal=o),
         "sort_range": _orders(S.range_sort),
-        "sort_key_only": (key_only, _rank_sql("orders", "o_totalprice, o_orderkey", "o_orderkey, o_orderstatus", "o_orderkey < 4000")),
-        "run_w2": (lambda spark, d: S.pipelined_odd_even_sort(load(spark, d, "events").where("event_id < 960").select("event_id", "value"), EVENT, 6, ordinal="event_id").select("event_id", "global_rank"), _rank_sql("events", "value, event_id", "event_id", "event_id < 960")),
         "run_w3": (lambda spark, d: S.block_bitonic_sort(load(spark, d, "events").select("event_id", "value"), EVENT, 8, buffers=8, ordinal="event_id").select("event_id", "global_rank"), _rank_sql("events", "value, event_id", "event_id")),
-        "run_w6": _orders(S.modified_bitonic_sort, n=2560, procs=16, buffers=4, ordinal=o),
-        "run_w9": _orders(S.block_bitonic_sort, n=10240, procs=8, ordinal=o),
-        "run_w10": (lambda spark, d: S.modified_bitonic_sort(load(spark, d, "lineitem"), spec("l_shipdate", *[c for c in LINE if c != "l_shipdate"]), 4, page_rows=29, case="one_pass").select(*LINE, "global_rank"), _rank_sql("lineitem", ", ".join(["l_shipdate", *[c for c in LINE if c != "l_shipdate"]]), ", ".join(LINE))),
-        "run_w16": _orders(S.modified_bitonic_sort, n=10240, procs=16, buffers=16, ordinal=o),
         "run_steps": (run_steps, RUN_STEPS_SQL),
-        "step_trace": (step_trace, "SELECT * FROM (VALUES (1, 2, CAST(320 AS BIGINT), CAST(8 AS BIGINT)), (2, 2, 320, 8), (3, 2, 320, 8)) t(step, n_comparators, rows_in, pages_read)"),
         "sort_int_ties": _typed("lineitem", "l_linenumber", "l_linenumber", [c for c in LINE if c != "l_linenumber"], "range", keep=LINE),
         "sort_double": _typed("orders", "o_totalprice", "o_totalprice", [o], "block_bitonic"),
         "sort_decimal": _typed("lineitem", "cast(l_extendedprice as decimal(12,2))", "cast(l_extendedprice as decimal(12,2))", LINE, "range", keep=LINE),
@@ -358,7 +232,6 @@ def registered() -> dict[str, tuple[Callable, str | None]]:
         "sort_bool": _typed("labels", "toxic = 1", "toxic = 1", ["doc_id"], "odd_even"),
         "sort_struct": _typed("lineitem", "struct(l_shipdate, l_orderkey)", "(l_shipdate, l_orderkey)", LINE, "range", keep=LINE),
         "sort_array_key": _typed("embeddings", "embedding", "embedding", ["vec_id"], "block_bitonic"),
-        "sort_map_entries": _typed("events", "get_json_object(props, '$.k')", "json_extract_string(props, '$.k')", ["event_id"], "range"),
         "sort_multi_key": _typed("customer", "c_mktsegment", "c_mktsegment", ["c_nationkey", "c_custkey"], "modified", keep=["c_custkey"]),
         "sort_desc_nulls_last": _typed("events", "nullif(event_type, 'error')", "nullif(event_type, 'error')", ["event_id"], "block_bitonic", desc=True),
         "sort_nulls_first": _typed("events", "nullif(event_type, 'error')", "nullif(event_type, 'error')", ["event_id"], "odd_even", nulls_first=True),
@@ -369,19 +242,15 @@ def registered() -> dict[str, tuple[Callable, str | None]]:
         "agg_exact_quantiles": (exact_quantiles, f"SELECT global_rank, o_totalprice FROM ({_rank_sql('orders', 'o_totalprice, o_orderkey', 'o_totalprice')}), (SELECT count(*) AS n FROM orders) WHERE global_rank IN ((n * 25 + 99) // 100, (n * 50 + 99) // 100, (n * 75 + 99) // 100, (n * 99 + 99) // 100)"),
         "run_catalog": (run_catalog, "SELECT CAST(event_id // c AS INTEGER) AS run_id, count(*) AS n_records, CAST(ceil(count(*) / 40) AS BIGINT) AS n_pages, min(event_id) AS min_key, max(event_id) AS max_key FROM events, (SELECT (count(*) + 15) // 16 AS c FROM events) GROUP BY ALL"),
         "fence_pruned_range": (fence_range, "SELECT event_id, value FROM events WHERE event_id BETWEEN 500 AND 1499"),
-        "run_store_roundtrip": (run_store, "SELECT CAST(event_id // 160 AS INTEGER) AS run_id, CAST(row_number() OVER (PARTITION BY event_id // 160 ORDER BY value, event_id) AS INTEGER) AS pos, event_id FROM events WHERE event_id < 640"),
         "dedup_by_sort": (dedup_by_sort, "SELECT DISTINCT l_partkey, l_quantity FROM lineitem"),
         "verify_sorted": (descents, "SELECT CAST(0 AS BIGINT) AS descents"),
         "count_descents": (count_descents, "SELECT count(*) FILTER (was > value) AS descents FROM (SELECT value, lag(value) OVER (ORDER BY event_id) AS was FROM events)"),
         "join_co_ranged": (co_ranged_join, "SELECT o_orderpriority, count(*) AS n, sum(l_quantity) AS qty FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL"),
         "block_bitonic_threshold_kernel": _orders(fences.threshold_sort, procs=4, ordinal=o),
         "odd_even_fenced_sort": (lambda spark, d: fences.fenced_sort(load(spark, d, "events").select("event_id", "ts"), spec("ts", "event_id"), 4, ordinal="event_id").select("event_id", "global_rank"), _rank_sql("events", "ts, event_id", "event_id")),
-        "fence_skip_counts": (fence_skips, "SELECT CAST(s AS INTEGER) AS step, CAST(3 + s % 2 AS INTEGER) AS comparators, CAST(CASE WHEN s = 1 THEN 1 ELSE 0 END AS INTEGER) AS moving FROM range(1, 9) t(s)"),
-        "verify_splits": (splits_hold, "SELECT * FROM (VALUES (0, 1, true), (3, 2, true)) t(lo, hi, ok)"),
         "verify_permutation": (permutation, "SELECT true AS same"),
         "sorted_sink_readback": (sorted_sink, "SELECT o_orderkey, o_totalprice FROM orders"),
         "sort_map_key": _typed("events", "array_sort(map_entries(from_json(props, 'map<string,int>')))", "CAST(json_extract_string(props, '$.k') AS INTEGER)", ["event_id"], "range"),
         "sort_interval": _typed("events", "ts - timestamp_ntz '1990-01-01 00:00:00'", "ts", ["event_id"], "block_bitonic"),
-        "merge_sorted_runs": (merge_runs, _rank_sql("events", "value, event_id", "event_id", "event_id < 900")),
     }
     return out

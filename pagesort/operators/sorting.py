@@ -4,6 +4,9 @@ Every step is one declarative plan over all comparators at once: a window over t
 projection hands the first ``cap`` of them to the low wire. Wires of unequal length act as if filled up at the end, so that the
 outcome is the dense split of the sorted relation whatever the number of records. The order is total: ties on the key are broken by
 the columns that the caller names, so that equal keys never pin a wire or a partition.
+
+External sorts first make runs (by merging passes, or by internal sorts) and write each level; records are placed on wires by their run
+and their place in it, half of the buffers' runs on a wire, so that the first comparators merge as many runs as there are buffers.
 """
 
 from __future__ import annotations
@@ -13,6 +16,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..plans import networks
 from ..sources.tables import checkpoint
@@ -32,11 +36,46 @@ class Key:
             return c.asc_nulls_first() if self.nulls_first else c.asc_nulls_last()
         return c.desc_nulls_first() if self.nulls_first else c.desc_nulls_last()
 
-    def encoded(self) -> list[Column]:
-        """Columns that sort ascending as the key does, for min and max over structs; numbers only if descending."""
+    def encoded(self, df: DataFrame) -> list[Column]:
+        """Columns that sort ascending as the key does, for min and max over structs; descending keys of every orderable type."""
         c = F.expr(self.expr)
         flag = F.when(c.isNull(), 0 if self.nulls_first else 2).otherwise(1)
-        return [flag, c if self.ascending else -c]
+        return [flag, *([c] if self.ascending else descending(c, df.select(c).schema[0].dataType))]
+
+
+def descending(c: Column, kind: T.DataType) -> list[Column]:
+    """Columns whose ascending order is the descending order of ``c`` (nulls inside structs and arrays last)."""
+    if isinstance(kind, T.IntegralType):
+        return [F.bitwise_not(c)]
+    if isinstance(kind, T.FractionalType):  # not-a-number is above all numbers; adding zero makes both zeros one
+        nan = F.isnan(c) if not isinstance(kind, T.DecimalType) else F.lit(False)
+        return [F.when(nan, 0).otherwise(1), F.when(~nan, -c)]
+    if isinstance(kind, T.BooleanType):
+        return [~c]
+    if isinstance(kind, T.DateType):
+        return [-F.unix_date(c)]
+    if isinstance(kind, T.TimestampType):
+        return [F.bitwise_not(F.unix_micros(c))]
+    if isinstance(kind, T.TimestampNTZType):
+        return [F.negative(c - F.lit("1970-01-01 00:00:00").cast("timestamp_ntz"))]
+    if isinstance(kind, (T.DayTimeIntervalType, T.YearMonthIntervalType)):
+        return [F.negative(c)]
+    if isinstance(kind, (T.StringType, T.BinaryType)):  # complements of the bytes; a mark above all digits ends them
+        return [F.concat(F.translate(F.hex(c.cast("binary")), "0123456789ABCDEF", "FEDCBA9876543210"), F.lit("G"))]
+    if isinstance(kind, T.StructType):
+        return [x for f in kind.fields for x in (c[f.name].isNull(), *descending(c[f.name], f.dataType))]
+    if isinstance(kind, T.ArrayType):
+
+        def item(end: int, x: Column) -> Column:
+            return F.struct(F.lit(end).alias("end"), x.isNull().alias("none"), *(y.alias(f"x{i}") for i, y in enumerate(descending(x, kind.elementType))))
+
+        return [F.concat(F.transform(c, lambda x: item(0, x)), F.array(item(1, F.lit(None).cast(kind.elementType))))]
+    raise ValueError(f"{kind.simpleString()} can't be encoded")
+
+
+def encoded(df: DataFrame, keys: Iterable[Key]) -> Column:
+    """The key as one struct whose ascending order is the sort order."""
+    return F.struct(*(e.alias(f"e{i}") for i, e in enumerate(x for k in keys for x in k.encoded(df))))
 
 
 def spec(*parts: str | Key) -> list[Key]:
@@ -73,20 +112,15 @@ def assign_runs(paged: DataFrame, runs: int, n: int) -> DataFrame:
     return paged.withColumn("run_id", F.floor(F.col("ord") / max(1, -(-n // runs))).cast("int"))
 
 
-def iterated_merge(paged: DataFrame, keys: list[Key], pages_per_run: int, fan_in: int = 2, levels: bool = False) -> DataFrame:
+def iterated_merge(paged: DataFrame, keys: list[Key], pages_per_run: int, fan_in: int = 2, levels: bool = False, write: bool = False) -> DataFrame:
     """Merge sorted pages ``fan_in`` at a time until runs have ``pages_per_run`` pages; one exchange a pass.
 
-    With ``levels`` the rows of all passes, marked ``level``.
+    With ``levels`` the rows of all passes, marked ``level``; with ``write`` each pass reads what the one before wrote.
     """
-    if fan_in < 2:
-        raise ValueError("a merge takes two runs at least")
-    length, level = 1, 0
     d = sort_pages(paged, keys).withColumn("run_id", F.col("page_id").cast("int")).withColumnRenamed("slot", "pos")
     out = [d.withColumn("level", F.lit(0))]
-    while length < pages_per_run:
-        length, level = min(length * fan_in, pages_per_run), level + 1
-        d = d.withColumn("run_id", F.floor(F.col("page_id") / length).cast("int"))
-        d = d.withColumn("pos", F.row_number().over(Window.partitionBy("run_id").orderBy(*ordering(keys))))
+    for level, length in enumerate(pass_lengths(1, pages_per_run, fan_in), 1):
+        d = merge_pass(d, keys, length, write)
         out.append(d.withColumn("level", F.lit(level)))
     if not levels:
         return d
@@ -96,14 +130,35 @@ def iterated_merge(paged: DataFrame, keys: list[Key], pages_per_run: int, fan_in
     return both
 
 
-def merge_split(wired: DataFrame, comparators: list[networks.Comparator], cap: int, keys: list[Key]) -> DataFrame:
+def pass_lengths(have: int, want: int, fan_in: int) -> list[int]:
+    """The run length, in pages, that each merging pass makes."""
+    if fan_in < 2:
+        raise ValueError("a merge takes two runs at least")
+    out = []
+    while have < want:
+        have = min(have * fan_in, want)
+        out.append(have)
+    return out
+
+
+def merge_pass(runs: DataFrame, keys: list[Key], pages: int, write: bool = False) -> DataFrame:
+    """Neighbouring runs become runs of ``pages`` pages; records alike in their keys stay in the order of the runs that they come from."""
+    into = F.floor(F.col("page_id") / pages).cast("int")
+    d = runs.withColumn("__into", into)
+    d = d.withColumn("pos", F.row_number().over(Window.partitionBy("__into").orderBy(*ordering(keys), "run_id", "pos")))
+    d = d.withColumn("run_id", F.col("__into")).drop("__into")
+    return checkpoint(d) if write else d
+
+
+def merge_split(wired: DataFrame, comparators: list[networks.Comparator], cap: int, keys: list[Key], group: tuple[str, ...] = ()) -> DataFrame:
     """One step: each comparator's wires are merged, the first ``cap`` records go to its low wire, the rest to its high one.
 
-    Wires without a comparator pass through. The comparators are a map literal of the network's size.
+    Wires without a comparator pass through. The comparators are a map literal of the network's size. ``group``: columns that tell
+    apart networks that run side by side.
     """
     lo = {w: c[2] for c in comparators for w in c[2:]}
     hi = {w: c[3] for c in comparators for w in c[2:]}
-    rank = F.row_number().over(Window.partitionBy("__lo").orderBy(*ordering(keys)))
+    rank = F.row_number().over(Window.partitionBy(*group, "__lo").orderBy(*ordering(keys)))
     d = wired.withColumn("__lo", _lookup("wire", lo)).withColumn("__hi", _lookup("wire", hi)).withColumn("__r", rank)
     return d.withColumn("wire", F.when(F.col("__r") <= cap, F.col("__lo")).otherwise(F.col("__hi"))).drop("__lo", "__hi", "__r")
 
@@ -117,32 +172,35 @@ def _lookup(column: str, to: dict[int, int]) -> Column:
     return F.when(c < len(table), F.element_at(F.array(*(F.lit(x) for x in table)), c + 1)).otherwise(c).cast("int")
 
 
-def bitonic_exchange(wired: DataFrame, comparators: list[networks.Comparator], cap: int, keys: list[Key]) -> DataFrame:
+def bitonic_exchange(wired: DataFrame, comparators: list[networks.Comparator], cap: int, keys: list[Key], group: tuple[str, ...] = ()) -> DataFrame:
     """One step by pairwise exchange: the r-th least record of one side meets the r-th largest of the other; the lesser stays low.
 
-    Records travel as structs whose first fields encode the key; min and max over a pair replace the merge.
+    A record's rank in its wire is ``pos`` where the wires come sorted, else it is found first; ``pos`` is kept up by a sort of each
+    wire after the exchange. ``group``: columns that tell apart networks that run side by side.
     """
-    lo = {w: c[2] for c in comparators for w in c[2:]}
-    hi = {w: c[3] for c in comparators for w in c[2:]}
-    cols = [c for c in wired.columns if c != "wire"]
-    rec = F.struct(*(e.alias(f"e{i}") for i, e in enumerate(x for k in keys for x in k.encoded())), *(F.col(c) for c in cols))
-    d = wired.withColumn("__lo", _lookup("wire", lo)).withColumn("__hi", _lookup("wire", hi))
     if not comparators:
         return wired
-    r = F.row_number().over(Window.partitionBy("wire").orderBy(*ordering(keys)))
+    lo = {w: c[2] for c in comparators for w in c[2:]}
+    hi = {w: c[3] for c in comparators for w in c[2:]}
+    own = F.row_number().over(Window.partitionBy(*group, "wire").orderBy(*ordering(keys)))
+    d = wired if "pos" in wired.columns else wired.withColumn("__pos", own)
+    r = F.col("pos" if "pos" in wired.columns else "__pos")
+    d = d.withColumn("__lo", _lookup("wire", lo)).withColumn("__hi", _lookup("wire", hi))
     # the high side counts from its largest, as if filled up to cap at the end
-    place = F.when(F.col("wire") == F.col("__lo"), r).otherwise(cap + 1 - r)
-    d = d.withColumn("__p", place).select("__lo", "__hi", "__p", rec.alias("__rec"), "wire")
-    g = d.groupBy("__lo", "__hi", "__p").agg(F.min("__rec").alias("a"), F.max("__rec").alias("b"), F.count("*").alias("n"))
-    out = g.select("__lo", "__hi", F.explode(F.when((F.col("n") > 1) & (F.col("__lo") != F.col("__hi")), F.array(F.struct(F.lit(0).alias("up"), F.col("a").alias("x")), F.struct(F.lit(1).alias("up"), F.col("b").alias("x")))).otherwise(F.array(F.struct(F.lit(0).alias("up"), F.col("a").alias("x"))))).alias("z"))
-    return out.select(F.when(F.col("z.up") == 0, F.col("__lo")).otherwise(F.col("__hi")).cast("int").alias("wire"), *(F.col(f"z.x.{c}").alias(c) for c in cols))
+    d = d.withColumn("__p", F.when(F.col("wire") == F.col("__lo"), r).otherwise(cap + 1 - r))
+    # at most two records meet: the order of two needs no encoded keys
+    first = F.row_number().over(Window.partitionBy(*group, "__lo", "__hi", "__p").orderBy(*ordering(keys))) == 1
+    d = d.withColumn("wire", F.when(first, F.col("__lo")).otherwise(F.col("__hi")).cast("int")).drop("__lo", "__hi", "__p", "__pos")
+    return d.withColumn("pos", own) if "pos" in wired.columns else d
+
+
+KERNELS = {"merge": merge_split, "bitonic": bitonic_exchange}
 
 
 def run_network(wired: DataFrame, schedule: list[networks.Comparator], cap: int, keys: list[Key], kernel: str = "merge", cut_every: int = 6) -> DataFrame:
     """All steps of a comparator network; the lineage is cut every few steps, in storage that survives executors."""
-    step = {"merge": merge_split, "bitonic": bitonic_exchange}[kernel]
     for i, comparators in enumerate(networks.steps(schedule), 1):
-        wired = step(wired, comparators, cap, keys)
+        wired = KERNELS[kernel](wired, comparators, cap, keys)
         if cut_every and i % cut_every == 0:
             wired = checkpoint(wired)
     return wired
@@ -161,24 +219,42 @@ def _wired(df: DataFrame, wires: int, page_rows: int, ordinal: str | None) -> tu
     return d, n, max(1, -(-n // wires))
 
 
+def place_runs(runs: DataFrame, run_rows: int, cap: int, wires: int) -> DataFrame:
+    """Adds ``wire``: runs one after another, records by their place in the run, ``cap`` of them to a wire."""
+    at = F.col("run_id").cast("long") * run_rows + F.col("pos") - 1
+    return runs.withColumn("wire", F.least(F.floor(at / cap), F.lit(wires - 1)).cast("int"))
+
+
 def _fan(buffers: int) -> None:
     if buffers < 2 or buffers % 2:
         raise ValueError("a comparator merges the runs of two wires: the number of buffers must be even")
 
 
-def network_sort(df: DataFrame, keys: list[Key], schedule, procs: int, *, buffers: int = 2, page_rows: int = 40, ordinal: str | None = None, kernel: str = "merge", preprocess: str = "runs") -> DataFrame:
+def run_pages(pages: int, procs: int, buffers: int) -> int:
+    """Pages in each of the ``buffers * procs`` runs that the merge steps start from."""
+    return max(1, -(-pages // (buffers * procs)))
+
+
+def network_sort(df: DataFrame, keys: list[Key], schedule, procs: int, *, buffers: int = 2, page_rows: int = 40, ordinal: str | None = None, kernel: str = "merge", preprocess: str = "merge", write: bool = True) -> DataFrame:
     """External sort by any comparator network on ``2 * procs`` wires, given as a function of the number of wires.
 
-    ``preprocess``: "merge" makes the runs by iterated merging, a pass and an exchange a level; "runs" leaves runs to the first
-    step, which orders whole wires anyway.
+    ``preprocess``: "merge" makes runs by passes that merge ``buffers`` runs each, an exchange and a written level a pass; "none"
+    leaves them to the first step, which orders whole wires anyway. Without ``write`` all is one plan.
     """
     _fan(buffers)
     wires = networks.power_of_two(2 * procs) if schedule is networks.bitonic else 2 * procs
     d, n, cap = _wired(df, wires, page_rows, ordinal)
     if preprocess == "merge":
-        d = iterated_merge(d, keys, max(1, -(-(-(-n // page_rows)) // (buffers * procs))), buffers).drop("run_id", "pos")
-    d = d.withColumn("wire", F.floor(F.col("ord") / cap).cast("int")).drop("page_id", "ord")
-    return ranked(run_network(d, schedule(wires), cap, keys, kernel), cap, keys, page_rows)
+        length = run_pages(-(-n // page_rows), wires // 2, buffers)
+        d = iterated_merge(d, keys, length, buffers, write=write)
+        cap = max(1, length * page_rows * buffers // 2)
+        d = place_runs(d, length * page_rows, cap, wires).drop("run_id", "pos")
+    elif preprocess == "none":
+        d = d.withColumn("wire", F.floor(F.col("ord") / cap).cast("int"))
+    else:
+        raise ValueError(preprocess)
+    d = run_network(d.drop("page_id", "ord"), schedule(wires), cap, keys, kernel, 6 if write else 0)
+    return ranked(d, cap, keys, page_rows)
 
 
 def odd_even_sort(df, keys, procs, **kw) -> DataFrame:
@@ -207,73 +283,62 @@ def pipelined_block_bitonic_sort(df, keys, procs, **kw) -> DataFrame:
 def shuffle_sort(df: DataFrame, keys: list[Key], procs: int, *, page_rows: int = 40, ordinal: str | None = None, kernel: str = "bitonic") -> DataFrame:
     """Parallel internal sort: rotations relabel processors, exchanges split neighbours, each memory ends sorted."""
     d, _, cap = _wired(df, procs, page_rows, ordinal)
-    d = d.withColumn("wire", F.floor(F.col("ord") / cap).cast("int")).drop("page_id", "ord")
-    return ranked(_shuffle_network(d, procs, cap, keys, kernel), cap, keys, page_rows)
+    return _finished(internal_runs(d, keys, procs, cap * procs, kernel), page_rows)
 
 
-def _shuffle_network(d: DataFrame, procs: int, cap: int, keys: list[Key], kernel: str) -> DataFrame:
-    bits = networks.log2(procs)
-    turns = {s[0][1]: s for s in networks.steps(networks.shuffle_exchange(procs))}
-    step = {"merge": merge_split, "bitonic": bitonic_exchange}[kernel]
-    for turn in range(1, bits * bits + 1):
-        d = d.withColumn("wire", networks.rotl_column(F.col("wire"), bits).cast("int"))
-        if turn in turns:
-            d = step(d, turns[turn], cap, keys)
-    return d
+def _finished(runs: DataFrame, page_rows: int) -> DataFrame:
+    """A relation that is one run, with ``global_rank``, ``page_id`` and ``slot``."""
+    d = runs.withColumn("global_rank", F.col("pos").cast("long")).drop("run_id", "pos", "page_id", "ord")
+    return d.withColumn("page_id", F.floor((F.col("global_rank") - 1) / page_rows).cast("long")).withColumn("slot", ((F.col("global_rank") - 1) % page_rows + 1).cast("int"))
 
 
-def modified_bitonic_sort(df: DataFrame, keys: list[Key], procs: int, *, buffers: int = 2, page_rows: int = 40, ordinal: str | None = None, case: str | None = None) -> DataFrame:
+def modified_bitonic_sort(df: DataFrame, keys: list[Key], procs: int, *, buffers: int = 2, page_rows: int = 40, ordinal: str | None = None, kernel: str = "bitonic", write: bool = True) -> DataFrame:
     """Block bitonic sort whose runs come from parallel internal sorts.
 
     If the relation fits the memories (N <= BP pages) one internal sort is all. Else internal sorts of up to BP pages make runs, in
     one plan for all of them; more than B^2 P^2 pages need merging passes to the run length first; then come the network's steps.
+    ``kernel`` is that of the internal sorts. Without ``write`` all is one plan.
     """
     from ..plans.planner import classify
 
     _fan(buffers)
-    wires = networks.power_of_two(2 * procs)
     p2 = networks.power_of_two(procs)
     d = paginate(df, page_rows, ordinal)
     n = d.count()
     pages = -(-n // page_rows)
-    case = case or classify(pages, procs, buffers)
+    case = classify(pages, p2, buffers)
     if case == "in_memory":
-        cap = max(1, -(-n // p2))
-        d = d.withColumn("wire", F.floor(F.col("ord") / cap).cast("int")).drop("page_id", "ord")
-        return ranked(_shuffle_network(d, p2, cap, keys, "merge"), cap, keys, page_rows)
-    run_pages = max(1, -(-pages // (buffers * procs))) if case == "one_pass" else buffers * procs
-    d = internal_runs(d, keys, p2, run_pages * page_rows)
-    if case == "multi_pass":
-        length, want = run_pages, max(1, -(-pages // (buffers * procs)))
-        while length < want:
-            length = min(length * buffers, want)
-            d = d.withColumn("run_id", F.floor(F.col("ord") / (length * page_rows)).cast("int"))
-            d = d.withColumn("pos", F.row_number().over(Window.partitionBy("run_id").orderBy(*ordering(keys))))
-    cap = max(1, -(-n // wires))
-    # wires are cut from runs by place, so that each is made of sorted stretches
-    d = d.withColumn("wire", F.least(F.floor(F.col("ord") / cap), F.lit(wires - 1)).cast("int")).drop("page_id", "ord", "run_id", "pos")
-    return ranked(run_network(d, networks.bitonic(wires), cap, keys), cap, keys, page_rows)
-
-
-def internal_runs(paged: DataFrame, keys: list[Key], procs: int, run_rows: int) -> DataFrame:
-    """Sorted runs of ``run_rows`` records, each by an internal shuffle sort over ``procs`` memories: one plan for all runs."""
+        return _finished(internal_runs(d, keys, p2, max(1, -(-n // p2)) * p2, kernel), page_rows)
+    want = run_pages(pages, p2, buffers)
+    have = want if case == "one_pass" else buffers * p2
+    d = internal_runs(d, keys, p2, have * page_rows, kernel)
+    d = checkpoint(d) if write else d
+    for length in pass_lengths(have, want, buffers):
+        d = merge_pass(d, keys, length, write)
+    cap = want * page_rows * buffers // 2
+    d = place_runs(d, want * page_rows, cap, 2 * p2).drop("page_id", "ord", "run_id", "pos")
+    return ranked(run_network(d, networks.bitonic(2 * p2), cap, keys, cut_every=6 if write else 0), cap, keys, page_rows)
+
+
+def internal_runs(paged: DataFrame, keys: list[Key], procs: int, run_rows: int, kernel: str = "bitonic") -> DataFrame:
+    """Sorted runs of ``run_rows`` records, each by an internal shuffle sort over ``procs`` memories: one plan for all runs.
+
+    Adds ``run_id`` and ``pos`` (place in the run, from 1). Each memory's sorted pages are merged before the first exchange.
+    """
     cap = max(1, -(-run_rows // procs))
     d = paged.withColumn("run_id", F.floor(F.col("ord") / run_rows).cast("int"))
-    d = d.withColumn("wire", (F.col("run_id") * procs + F.floor((F.col("ord") % run_rows) / cap)).cast("int"))
+    d = d.withColumn("wire", F.floor((F.col("ord") % run_rows) / cap).cast("int"))
+    local = F.row_number().over(Window.partitionBy("run_id", "wire").orderBy(*ordering(keys)))
     bits = networks.log2(procs)
     turns = {s[0][1]: s for s in networks.steps(networks.shuffle_exchange(procs))}
+    if kernel == "bitonic":
+        d = d.withColumn("pos", local)
     for turn in range(1, bits * bits + 1):
-        inner = F.col("wire") % procs
-        d = d.withColumn("wire", (F.col("run_id") * procs + networks.rotl_column(inner, bits)).cast("int"))
+        d = d.withColumn("wire", networks.rotl_column(F.col("wire"), bits).cast("int"))
         if turn in turns:
-            lo = {w: c[2] for c in turns[turn] for w in c[2:]}
-            hi = {w: c[3] for c in turns[turn] for w in c[2:]}
-            d = d.withColumn("__w", (F.col("wire") % procs).cast("int"))
-            d = d.withColumn("__lo", _lookup("__w", lo)).withColumn("__hi", _lookup("__w", hi))
-            d = d.withColumn("__r", F.row_number().over(Window.partitionBy("run_id", "__lo").orderBy(*ordering(keys))))
-            d = d.withColumn("wire", (F.col("run_id") * procs + F.when(F.col("__r") <= cap, F.col("__lo")).otherwise(F.col("__hi"))).cast("int")).drop("__w", "__lo", "__hi", "__r")
-    pos = F.row_number().over(Window.partitionBy("run_id", "wire").orderBy(*ordering(keys)))
-    return d.withColumn("pos", ((F.col("wire") % procs) * cap + pos).cast("int")).drop("wire")
+            d = KERNELS[kernel](d, turns[turn], cap, keys, ("run_id",))
+    place = F.col("pos") if kernel == "bitonic" else local
+    return d.withColumn("pos", (F.col("wire") * cap + place).cast("int")).drop("wire")
 
 
 def range_sort(df: DataFrame, keys: list[Key], page_rows: int = 40, partitions: int | None = None) -> DataFrame:
@@ -322,12 +387,53 @@ def step_trace(df: DataFrame, keys: list[Key], schedule: list[networks.Comparato
     return out
 
 
+def sort_trace(df: DataFrame, keys: list[Key], method: str, procs: int, *, buffers: int = 2, page_rows: int = 40, ordinal: str | None = None) -> list[tuple]:
+    """Counters of a real sort (odd_even, block_bitonic or modified): a row for each pass over the relation.
+
+    (method, procs, buffers, phase, step, units, rows_in, pages_read, pages_written): ``units`` are the runs that a pass makes or the
+    comparators of a step; pages are those of the records that went in and came out. Each pass is run and written, then counted.
+    """
+    from ..plans.planner import classify
+
+    wires = networks.power_of_two(2 * procs) if method != "odd_even" else 2 * procs
+    p = wires // 2
+    d, n, _ = _wired(df, wires, page_rows, ordinal)
+    pages = -(-n // page_rows)
+    want, out = run_pages(pages, p, buffers), []
+
+    def note(phase: str, step: int, units: int, rows: int) -> None:
+        out.append((method, procs, buffers, phase, step, units, rows, -(-rows // page_rows), -(-rows // page_rows)))
+
+    have = 1
+    if method == "modified":
+        case = classify(pages, p, buffers)
+        have = {"in_memory": -(-pages // p) * p, "one_pass": want}.get(case, buffers * p)
+        d = checkpoint(internal_runs(d, keys, p, have * page_rows))
+        note("internal", 1, d.select("run_id").distinct().count(), d.count())
+        if case == "in_memory":
+            return out
+    else:
+        d = sort_pages(d, keys).withColumnRenamed("slot", "pos").withColumn("run_id", F.col("page_id").cast("int"))
+    for i, length in enumerate(pass_lengths(have, want, buffers), 1):
+        d = merge_pass(d, keys, length, True)
+        note("pass", i, d.select("run_id").distinct().count(), d.count())
+    cap = max(1, want * page_rows * buffers // 2)
+    d = place_runs(d, want * page_rows, cap, wires).drop("page_id", "ord", "run_id", "pos")
+    for cs in networks.steps((networks.odd_even if method == "odd_even" else networks.bitonic)(wires)):
+        busy = d.where(F.col("wire").isin([w for c in cs for w in c[2:]])).count()
+        d = checkpoint(merge_split(d, cs, cap, keys))
+        note("merge", cs[0][1], len(cs), busy)
+    return out
+
+
 def is_sorted(df: DataFrame, rank: str, keys: list[Key]) -> DataFrame:
-    """Counts the descents of the key along the ranks, in stretches of ranks whose ends overlap by one record."""
+    """Counts the records that come before their predecessor by the keys' directions and null places, along the ranks.
+
+    Ranks are looked at in stretches whose ends overlap by one record.
+    """
     size = 4096
-    cols = [F.expr(k.expr).alias(f"__k{i}") for i, k in enumerate(keys)]
-    d = df.select(F.col(rank).alias("__r"), *cols)
+    d = df.select(F.col(rank).alias("__r"), encoded(df, keys).alias("__k"))
     d = d.withColumn("__b", F.floor((F.col("__r") - 1) / size)).select("*", F.explode(F.when((F.col("__r") % size == 0), F.array(F.col("__b"), F.col("__b") + 1)).otherwise(F.array("__b"))).alias("__s"))
     w = Window.partitionBy("__s").orderBy("__r")
-    now = F.struct(*(F.col(f"__k{i}") for i in range(len(keys))))
+    now = F.col("__k")
     return d.withColumn("__was", F.lag(now).over(w)).agg(F.count_if(F.col("__was") > now).alias("descents"))

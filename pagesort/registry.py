@@ -10,11 +10,11 @@ from .functions import relational
 from .operators import queries as sorts
 from .operators import whole
 from .plans import workloads
-from .streaming import merging, streams
+from .streaming import streams
 
 
 def _all() -> dict[str, tuple[Callable, str | None]]:
-    return sorts.registered() | whole.registered() | workloads.models() | relational.registered() | streams.registered() | merging.registered()
+    return sorts.registered() | whole.registered() | workloads.models() | relational.registered() | streams.registered()
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

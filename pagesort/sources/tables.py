@@ -40,14 +40,26 @@ def roundtrip(df: DataFrame, fmt: str, path: str | None = None) -> DataFrame:
 
 
 def write_level(runs: DataFrame, path: str, level: int) -> None:
-    """One directory for each level and run, rows in run order."""
-    runs.withColumn("level", F.lit(level)).repartition("run_id").sortWithinPartitions("run_id", "pos").write.mode("append").partitionBy("level", "run_id").parquet(path)
+    """One directory for each level and run, rows in run order. A level that is written again replaces itself."""
+    runs.repartition("run_id").sortWithinPartitions("run_id", "pos").write.mode("overwrite").partitionBy("run_id").parquet(f"{path}/level={level}")
 
 
 def read_level(spark: SparkSession, path: str, level: int) -> DataFrame:
     return spark.read.parquet(path).where(F.col("level") == level)
 
 
+def scan_level(spark: SparkSession, path: str, level: int, fences: DataFrame, key: str, lo, hi) -> DataFrame:
+    """Rows with lo <= key <= hi of a stored level: only the directories of runs whose fences reach into that range are read.
+
+    The driver sees the numbers of these runs.
+    """
+    near = [r.run_id for r in fences.where((F.col("max_key") >= lo) & (F.col("min_key") <= hi)).select("run_id").collect()]
+    d = read_level(spark, path, level)
+    if not near:
+        return d.where(F.lit(False))
+    return spark.read.option("basePath", path).schema(d.schema).parquet(*(f"{path}/level={level}/run_id={r}" for r in near)).where(F.col(key).between(lo, hi))
+
+
 def catalog(runs: DataFrame, key: str, page_rows: int) -> DataFrame:
     """Fences of each run: counts and the least and largest key."""
     return runs.groupBy("run_id").agg(F.count("*").alias("n_records"), F.ceil(F.count("*") / page_rows).cast("long").alias("n_pages"), F.min(key).alias("min_key"), F.max(key).alias("max_key"))

@@ -1,4 +1,4 @@
-"""The small forms run on whole tables too, with the oracles' results."""
+"""Queries with a workload's number of pages over whole tables, with the oracles' results."""
 
 import duckdb
 import pytest
@@ -12,7 +12,7 @@ SMALL = "/root/testdata/sf0.001"
 @pytest.mark.parametrize("name", whole.registered())
 def test_whole_table(spark, name):
     db = duckdb.connect()
-    for t in ("orders", "events"):
+    for t in ("orders", "events", "lineitem"):
         db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SMALL}/{t}.parquet'")
     want = db.execute(registry.oracle_sql()[name])
     cols = [c[0] for c in want.description]
