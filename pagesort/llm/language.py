@@ -1,6 +1,7 @@
 """Language identification by mixtures: expectation-maximisation over a document's segments of character trigrams.
 
-Each language has a table of hashed trigram log-probabilities, learned from a bounded, hash-chosen sample of labelled documents. A
+Each language has a table of hashed trigram log-probabilities, learned from a bounded, hash-chosen sample of its labelled documents, so
+that no language is lost beside larger ones. A
 document is cut into segments of trigrams; the proportions of a set of languages are fitted by expectation-maximisation on the
 segments' likelihoods, and the set grows while the penalised likelihood rises. The language of the largest proportion is predicted.
 
@@ -22,8 +23,8 @@ from .common import ship, small_batches, unit_hash
 
 ship(__name__)
 
-#: At most about so many labelled documents are read to learn the tables.
-LABELLED_SAMPLE = 20_000
+#: At most about so many labelled documents of each language are read to learn the tables.
+LABELLED_SAMPLE = 5_000
 BITS, SEGMENT = 16, 48
 LETTER = re.compile(r"[^\W\d_]")
 
@@ -45,9 +46,11 @@ def learn(labelled: DataFrame, text: str = "text", lang: str = "lang", key: str
     """(languages, log-probabilities [2 ** BITS, languages]) from rows with a language and a text."""
     small_batches(labelled.sparkSession)
     d = labelled.where(F.col(lang).isNotNull()).select(F.col(key).alias("k"), F.col(lang).alias("lang"), F.col(text).alias("text"))
-    n = d.select("lang").count()
-    if n > sample:
-        d = d.where(unit_hash(F.col("k"), F.lit("lang")) < sample / n)
+    # a row a language
+    share = [(r.lang, sample / r["count"]) for r in d.groupBy("lang").count().collect() if r["count"] > sample]
+    if share:
+        part = F.element_at(F.map_from_arrays(F.array(*(F.lit(g) for g, _ in share)), F.array(*(F.lit(x) for _, x in share))), F.col("lang"))
+        d = d.where(unit_hash(F.col("k"), F.lit("lang")) < F.coalesce(part, F.lit(1.0)))
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sums: dict[str, np.ndarray] = {}
@@ -112,7 +115,10 @@ def judge(text: str | None, names: list[str], table: np.ndarray) -> tuple[str, f
 
 
 def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text: str = "text") -> DataFrame:
-    """``docs`` with ``lang_pred``, ``score`` and ``languages`` (all of the chosen set with their proportions)."""
+    """``docs`` without its text, with ``lang_pred``, ``score`` and ``languages`` (all of the chosen set with their proportions).
+
+    Input columns of these names give way to the results.
+    """
     # the tables' size is 2 ** BITS numbers a language, whatever the input
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -123,7 +129,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text: str = "t
             b["lang_pred"], b["score"], b["languages"] = [x[0] for x in out], [x[1] for x in out], [x[2] for x in out]
             yield b
 
-    kept = [f for f in docs.schema.fields if f.name != text]
+    kept = [f for f in docs.schema.fields if f.name not in (text, "__text", "lang_pred", "score", "languages")]
     d = docs.select(*(F.col(f"`{f.name}`") for f in kept), F.col(f"`{text}`").alias("__text"))
     from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 

@@ -5,22 +5,30 @@ of them, then the first blocks of a permutation, the last of them cut at documen
 vector of quotas: at each node the left half draws its part without replacement from what the node holds. Every shard then takes
 disjoint stretches of each source's permuted blocks, and its documents are shuffled by a hash within the shard.
 
-The driver sees one row for each source (and the shards' counts), never blocks or documents. Defined results: a null text has size
+The driver sees one row for each source and the tree's upper nodes; tasks split the subtrees, and shards meet blocks by a join on places.
+Sources are as many as a driver holds rows; documents, blocks and shards are never collected. Defined results: a null text has size
 0; a null source is a source of its own, last in order; sources without words get target 0; repeated rows are taken each for
 itself; an empty table gives an empty mix. The result depends on the rows and the seed only, not on partitions.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import checkpoint, guarded, word_count
+from .common import checkpoint, guarded, ship, word_count
+
+ship(__name__)
 
 WEIGHTS = (5.0, 2.0, 1.0)
-#: A source has a block for each so many documents, up to so many blocks.
-BLOCK_DOCS, MOST_BLOCKS = 64, 4096
+#: A source has a block for each so many documents, up to so many blocks for each shard.
+BLOCK_DOCS, SHARD_BLOCKS = 64, 256
+#: The driver splits the tree down to at most so many nodes.
+TOP_NODES = 1_024
 SHARD_WORDS = 2_000_000
 #: Up to so many rows of the table of units are broadcast; beyond, they are joined by a shuffle.
 BROADCAST_UNITS = 200_000
@@ -50,24 +58,56 @@ def targets(sizes: dict[str | None, float], weights=WEIGHTS, share: float = 1.5,
     return out
 
 
+def _room(lo: int, hi: int, n: int, shards: int) -> int:
+    """Blocks that shards lo to hi - 1 hold of ``n``: as even as whole blocks can be."""
+    more = n % shards
+    return (hi - lo) * (n // shards) + min(hi, more) - min(lo, more)
+
+
+def _halves(lo: int, hi: int, held: np.ndarray, n: int, shards: int, seed: int) -> list[tuple[int, int, np.ndarray]]:
+    """A node's children: the left one draws its part without replacement from what the node holds."""
+    mid = (lo + hi) // 2
+    draw = np.random.default_rng([seed, lo, hi]).multivariate_hypergeometric(held, _room(lo, mid, n, shards), method="marginals")
+    return [(lo, mid, draw), (mid, hi, held - draw)]
+
+
 def splitting_tree(quotas: list[int], shards: int, seed: int) -> np.ndarray:
     """Counts [shard, source] whose columns sum to the quotas and whose rows are as even as whole blocks can be."""
     held = np.asarray(quotas, dtype=np.int64)
     out = np.zeros((shards, len(held)), dtype=np.int64)
-    n = int(held.sum())
-    room = np.array([n // shards + (h < n % shards) for h in range(shards)], dtype=np.int64)
-    work = [(0, shards, held)]
+    n, work = int(held.sum()), [(0, shards, held)]
     while work:
         lo, hi, have = work.pop()
         if hi - lo == 1:
             out[lo] = have
-            continue
-        mid = (lo + hi) // 2
-        draw = np.random.default_rng([seed, lo, hi]).multivariate_hypergeometric(have, int(room[lo:mid].sum()), method="marginals")
-        work += [(lo, mid, draw), (mid, hi, have - draw)]
+        else:
+            work += _halves(lo, hi, have, n, shards, seed)
     return out
 
 
+def shard_counts(spark, names: list[str], quotas: list[int], shards: int, seed: int) -> DataFrame:
+    """(__src, shard, n): the tree's leaves as rows, the upper nodes split here, each subtree in a task."""
+    n, top = sum(quotas), [(0, shards, np.asarray(quotas, dtype=np.int64))]
+    while len(top) < TOP_NODES and any(hi - lo > 1 for lo, hi, _ in top):
+        top = [x for lo, hi, have in top for x in (_halves(lo, hi, have, n, shards, seed) if hi - lo > 1 else [(lo, hi, have)])]
+
+    def split(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for lo, hi, have in zip(b["lo"], b["hi"], b["held"], strict=True):
+                work, at, got = [(int(lo), int(hi), np.asarray(have, dtype=np.int64))], [], []
+                while work:
+                    x, y, z = work.pop()
+                    if y - x == 1:
+                        at.append(x)
+                        got.append(z)
+                    else:
+                        work += _halves(x, y, z, n, shards, seed)
+                yield pd.DataFrame({"__src": names * len(at), "shard": np.repeat(np.array(at, dtype="int32"), len(names)), "n": np.concatenate(got)})
+
+    rows = [(lo, hi, have.tolist()) for lo, hi, have in top] if names else []
+    return spark.createDataFrame(rows, "lo int, hi int, held array<long>").mapInPandas(split, "__src string, shard int, n long")
+
+
 def plan(sized: DataFrame, *, shards: int = 16, seed: int = 7, weights=WEIGHTS, share: float = 1.5, most: float = 2.0) -> DataFrame:
     """``sized`` has ``__src``, ``__key`` (a hash of the row) and ``__size``; adds ``__source_size``, ``__target`` and
     ``__shards``: the shard of each copy that the mix takes (empty: none)."""
@@ -79,7 +119,7 @@ def plan(sized: DataFrame, *, shards: int = 16, seed: int = 7, weights=WEIGHTS,
     for r in per:
         t = want[name[r["__src"]]]
         whole = min(int(t // r.w), int(most)) if r.w else 0
-        rows.append((r["__src"], int(r.w), float(t), whole, float(t - whole * r.w) if r.w else 0.0, int(min(MOST_BLOCKS, max(1, -(-r.n // BLOCK_DOCS))))))
+        rows.append((r["__src"], int(r.w), float(t), whole, float(t - whole * r.w) if r.w else 0.0, int(min(SHARD_BLOCKS * shards, max(1, -(-r.n // BLOCK_DOCS))))))
     # one row for each source: as small as the list of sources
     src = F.broadcast(spark.createDataFrame(rows, "__src string, __source_size long, __target double, __whole int, __rest double, __blocks int"))
     d = sized.join(src, "__src").withColumn("__block", F.pmod(F.xxhash64("__key", F.lit(seed)), F.col("__blocks")).cast("int"))
@@ -92,10 +132,11 @@ def plan(sized: DataFrame, *, shards: int = 16, seed: int = 7, weights=WEIGHTS,
     units = units.where((F.col("copy") < F.col("__whole")) | (F.col("part") >= 0))
     quota = {r["__src"]: r.n for r in units.groupBy("__src").agg(F.count("*").alias("n")).collect()}
     names = sorted(quota)
-    counts = splitting_tree([quota[s] for s in names], shards, seed) if names else np.zeros((shards, 0), dtype=np.int64)
-    ends = spark.createDataFrame([(s, np.cumsum(counts[:, i]).tolist()) for i, s in enumerate(names)], "__src string, ends array<long>")
+    leaves = shard_counts(spark, names, [quota[s] for s in names], shards, seed)
+    end = F.sum("n").over(Window.partitionBy("__src").orderBy("shard"))
+    places = leaves.withColumn("end", end).where(F.col("n") > 0).select("__src", "shard", F.explode(F.sequence(F.col("end") - F.col("n"), F.col("end") - 1)).alias("j"))
     draw = Window.partitionBy("__src").orderBy(F.xxhash64("__block", "copy", F.lit(seed + 2)), "__block", "copy")
-    units = units.withColumn("j", F.row_number().over(draw) - 1).join(F.broadcast(ends), "__src").withColumn("shard", F.size(F.filter("ends", lambda e: e <= F.col("j"))))
+    units = units.withColumn("j", (F.row_number().over(draw) - 1).cast("long")).join(places, ["__src", "j"])
     table = checkpoint(units.groupBy("__src", "__block").agg(F.sort_array(F.collect_list(F.struct("copy", "shard"))).alias("u"), F.max("part").alias("part")))
     table = blocks.select("__src", "__block", "before").join(table, ["__src", "__block"])
     if sum(r[5] for r in rows) <= BROADCAST_UNITS:
@@ -137,11 +178,11 @@ def mix(docs: DataFrame, *, source: str = "source", text: str = "text", key: tup
     return guarded(docs, lambda d, s, t, *k: _mixed(d, s, t, k, shards, seed, **kw), source, text, *key)
 
 
-def _mixed(docs: DataFrame, source: str, text: str, key: tuple[str, ...], shards: int | None, seed: int, **kw) -> DataFrame:
+def _mixed(docs: DataFrame, source: str, text: str, key: tuple[str, ...], shards: int | None, seed: int, share: float = 1.5, **kw) -> DataFrame:
     small = checkpoint(_sized(docs, source, text, list(key), []))
     if shards is None:
-        shards = max(16, -(-int(1.5 * (small.agg(F.sum("__size")).first()[0] or 0)) // SHARD_WORDS))
-    chosen = plan(small, shards=shards, seed=seed, **kw).groupBy("__src", "__key").agg(F.flatten(F.collect_list("__shards")).alias("__shards"), F.count("*").alias("__alike"))
+        shards = max(16, -(-int(share * (small.agg(F.sum("__size")).first()[0] or 0)) // SHARD_WORDS))
+    chosen = plan(small, shards=shards, seed=seed, share=share, **kw).groupBy("__src", "__key").agg(F.flatten(F.collect_list("__shards")).alias("__shards"), F.count("*").alias("__alike"))
     chosen = chosen.where(F.size("__shards") > 0)
     d = docs.withColumn("__src", source_key(F.col(f"`{source}`"))).withColumn("__key", F.xxhash64(*(F.col(f"`{k}`") for k in key))).join(chosen, ["__src", "__key"])
     # rows alike in source and key share the drawn copies: the first takes the remainder
@@ -150,7 +191,8 @@ def _mixed(docs: DataFrame, source: str, text: str, key: tuple[str, ...], shards
     d = d.where(F.col("__alike") == 1).withColumn("__nth", F.lit(0)).unionByName(many)
     mine = F.filter(F.col("__shards"), lambda x, i: F.pmod(i, F.col("__alike")) == F.col("__nth"))
     d = d.withColumn("__mine", mine).select(*(F.col(f"`{c}`") for c in docs.columns), "__key", F.posexplode("__mine").alias("__copy", "__shard"))
-    d = d.repartition(shards, "__shard").sortWithinPartitions("__shard", F.xxhash64("__key", "__copy", F.lit(seed + 4)))
+    # the shard's number is its partition's: no two shards share one
+    d = d.repartitionById(shards, "__shard").sortWithinPartitions(F.xxhash64("__key", "__copy", F.lit(seed + 4)))
     return d.select(*(F.col(f"`{c}`") for c in docs.columns))
 
 

@@ -5,8 +5,9 @@ sample, codes from a beam search over all books, with the norm of each coded vec
 codewords scores a code by look-ups and sums; the best are scored again exactly, in double precision, on the original vectors.
 
 Equal vectors share one code; the index holds a row for each different vector with the smallest of its ids, as many as an answer can
-show. Index and queries are dealt into blocks, and each pair of blocks is a task of bounded memory; answers of the blocks are merged
-by a top-k window. Blocks are pre-pruned to ``shortlist`` rows by look-ups, and only those are scored exactly.
+show. The scan moves codes and ids only: blocks of codes meet blocks of queries in tasks of bounded memory, each of which sends on the
+best of its block by look-ups. They are merged to one shortlist a query, a tenth of the index at most and ``shortlist`` vectors, and
+only that is scored exactly, after the merge, on vectors fetched by id.
 
 Defined results: vectors that are null, zero, of another length than most (the length of the sample's first by count) or that hold
 nulls or non-finite numbers take no part; ties go to the smaller id; fewer candidates than k give them all; ids are unique or equal
@@ -22,14 +23,18 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship, unit_hash
+from .common import checkpoint, ship, unit_hash
 
 ship(__name__)
 
 #: At most about so many vectors train the codebooks.
 TRAINING_VECTORS = 8_192
-BOOKS, WORDS, BEAM = 16, 64, 6
-INDEX_BLOCK, QUERY_BLOCK = 8_192, 2_048
+BOOKS, WORDS, BEAM = 32, 64, 4
+INDEX_BLOCK, QUERY_BLOCK = 65_536, 4_096
+#: Vectors scored exactly for each query, at most; never more than a tenth of the index (but twice the answers).
+SHORTLIST = 256
+#: The queries' vectors are broadcast to the exact scoring up to so many numbers; beyond, they are joined by a shuffle.
+BROADCAST_NUMBERS = 4_000_000
 
 
 def usable(v: Column) -> Column:
@@ -112,41 +117,39 @@ class Codebooks:
         return (q.astype(np.float32) @ self.books.reshape(m * w, d).T).reshape(len(q), m, w)
 
 
-def _merge(block_ids: list[np.ndarray], scores: np.ndarray, own: int, k: int) -> tuple[np.ndarray, np.ndarray]:
-    ids = np.concatenate(block_ids)
-    s = np.repeat(scores, [len(x) for x in block_ids])
-    ok = ids != own
-    ids, s = ids[ok], s[ok]
-    top = np.lexsort((ids, -s))[:k]
-    return ids[top], s[top]
+def _dot(a: Column, b: Column) -> Column:
+    return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda t, x: t + x)
 
 
-def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column: str = "embedding", k: int = 20, shortlist: int = 512, metric: str = "ip", sample: int = TRAINING_VECTORS) -> DataFrame:
+def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column: str = "embedding", k: int = 20, shortlist: int = SHORTLIST, metric: str = "ip", sample: int = TRAINING_VECTORS, books=None) -> DataFrame:
     """The ``k`` nearest rows of each row for which ``queries`` holds, itself left out: query_id, rank, id, score.
 
-    ``metric``: "ip" (inner product) or "cosine"; the stored norms serve the latter's shortlist.
+    ``metric``: "ip" (inner product), "cosine" or "l2" (less the squared distance); the stored norms serve the shortlists of the
+    last two. ``books``: codebooks made before, in place of trained ones.
     """
     spark = vectors.sparkSession
+    if metric not in ("ip", "cosine", "l2"):
+        raise ValueError(metric)
     every = vectors.where(F.col(key).isNotNull() & usable(F.col(column))).select(F.col(key).cast("long").alias("id"), F.transform(F.col(column), lambda x: x.cast("double")).alias("v"), queries.alias("q"))
-    n = every.select(F.size("v").alias("d")).groupBy("d").count().orderBy(F.desc("count"), "d").collect()
+    n = every.select(F.size("v").alias("d")).groupBy("d").count().orderBy(F.desc("count"), "d").limit(1).collect()
     schema = f"query_id long, rank int, {key} long, score double"
     if not n:
         return spark.createDataFrame([], schema)
-    every = every.where(F.size("v") == n[0].d)
-    size = n[0]["count"]
-    chosen = every.where(unit_hash(F.col("id"), F.lit("aq")) < sample / size) if size > sample else every
-    train = np.array([r.v for r in chosen.orderBy(F.xxhash64("id"), "id").select("v").collect()] or [[0.0] * n[0].d])
-    shared = spark.sparkContext.broadcast(Codebooks.train(train).books)  # books * words * dimensions numbers
-    # of equal vectors no answer shows more than the k + 1 smallest ids; the window keeps that many before its shuffle
-    same = Window.partitionBy("v").orderBy("id")
-    few = every.select("id", "v").withColumn("r", F.row_number().over(same)).where(F.col("r") <= k + 1)
-    index = few.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids"))
-    asked = every.where("q").select("id", "v")
+    width, size = n[0].d, n[0]["count"]
+    every = every.where(F.size("v") == width)
+    asked = every.where("q").select(F.col("id").alias("query_id"), F.col("v").alias("qv"))
     nq = asked.count()
     if nq == 0:
         return spark.createDataFrame([], schema)
-    bi, bq = max(1, -(-size // INDEX_BLOCK)), max(1, -(-nq // QUERY_BLOCK))
-    blocked = index.withColumn("b", F.pmod(F.xxhash64("v"), F.lit(bi)).cast("int"))
+    if books is None:
+        chosen = every.where(unit_hash(F.col("id"), F.lit("aq")) < sample / size) if size > sample else every
+        train = np.array([r.v for r in chosen.orderBy(F.xxhash64("id"), "id").select("v").collect()] or [[0.0] * width])
+        books = Codebooks.train(train).books
+    shared = spark.sparkContext.broadcast(books)  # books * words * dimensions numbers
+    # of equal vectors no answer shows more than the k + 1 smallest ids; the window keeps that many before its shuffle
+    same = Window.partitionBy("v").orderBy("id")
+    few = every.select("id", "v").withColumn("r", F.row_number().over(same)).where(F.col("r") <= k + 1)
+    index = few.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).select(F.get("ids", F.lit(0)).alias("least"), "ids", "v")
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         book = Codebooks(shared.value)
@@ -156,45 +159,50 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
                 x["codes"], x["norm"] = [c.tobytes() for c in codes], norms.astype("float64")
                 yield x
 
-    coded = blocked.mapInPandas(encode, "v array<double>, ids array<long>, b int, codes binary, norm double")
-    left = coded.select("*", F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
-    right = asked.withColumn("c", F.pmod(F.xxhash64("id"), F.lit(bq)).cast("int")).select("*", F.explode(F.sequence(F.lit(0), F.lit(bi - 1))).alias("b"))
+    index = checkpoint(index.mapInPandas(encode, "least long, ids array<long>, v array<double>, codes binary, norm double"))
+    different = index.count()
+    take = max(2 * k, min(shortlist, different // 10)) + 1
+    bi = max(1, -(-different // INDEX_BLOCK))
+    bq = max(-(-nq // QUERY_BLOCK), -(-min(8, -(-nq // 256)) // bi))
+    left = index.select("least", "codes", "norm", F.pmod(F.xxhash64("least"), F.lit(bi)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
+    right = asked.withColumn("c", F.pmod(F.xxhash64("query_id"), F.lit(bq)).cast("int")).select("*", F.explode(F.sequence(F.lit(0), F.lit(bi - 1))).alias("b"))
 
-    def score(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
-        cols = {"query_id": [], "id": [], "score": []}
+    def look_up(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
+        got: dict[str, list] = {"query_id": [], "least": [], "near": []}
         if len(part) and len(ask):
-            book = Codebooks(shared.value)
-            v = np.array(part["v"].tolist())
             codes = np.ascontiguousarray(np.frombuffer(b"".join(part["codes"]), dtype=np.uint8).reshape(len(part), -1).T)
-            ids = [np.asarray(x) for x in part["ids"]]
-            least = np.array([x[0] for x in ids])
-            norm = np.maximum(part["norm"].to_numpy(), 1e-12)
-            true = np.sqrt((v * v).sum(1))
-            take = min(shortlist, len(part))
-            q = np.array(ask["v"].tolist())
-            own = ask["id"].to_numpy()
-            lut = book.tables(q)
-            for i in range(len(q)):
-                approx = lut[i, 0][codes[0]]
-                for j in range(1, len(codes)):
-                    approx += lut[i, j][codes[j]]
-                if metric == "cosine":
-                    approx = approx / norm
-                top = np.argpartition(-approx, take - 1)[:take] if take < len(part) else np.arange(len(part))
-                # exactly the measure, summed alike for every pair, so that equal vectors tie
-                exact = (v[top] * q[i]).sum(1)
-                if metric == "cosine":
-                    exact = exact / (true[top] * np.sqrt((q[i] * q[i]).sum()))
-                first = np.lexsort((least[top], -exact))[: k + 1]
-                got, s = _merge([ids[x] for x in top[first]], exact[first], int(own[i]), k)
-                cols["query_id"].append(np.full(len(got), own[i]))
-                cols["id"].append(got)
-                cols["score"].append(s)
-        return pd.DataFrame({c: np.concatenate(x) if x else np.array([], dtype="float64" if c == "score" else "int64") for c, x in cols.items()})
-
-    found = left.groupBy("b", "c").cogroup(right.groupBy("b", "c")).applyInPandas(score, "query_id long, id long, score double")
-    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "id")
-    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", F.col("id").alias(key), "score")
+            least, norm = part["least"].to_numpy(), part["norm"].to_numpy().astype(np.float32)
+            book, own = Codebooks(shared.value), ask["query_id"].to_numpy()
+            for at in range(0, len(ask), 256):
+                lut = book.tables(np.array(ask["qv"].iloc[at : at + 256].tolist()))
+                for i in range(len(lut)):
+                    near = lut[i, 0][codes[0]]
+                    for j in range(1, len(codes)):
+                        near += lut[i, j][codes[j]]
+                    if metric == "cosine":
+                        near = near / np.maximum(norm, 1e-12)
+                    elif metric == "l2":
+                        near = 2 * near - norm * norm
+                    top = np.argpartition(-near, take - 1)[:take] if take < len(near) else np.arange(len(near))
+                    got["query_id"].append(np.full(len(top), own[at + i]))
+                    got["least"].append(least[top])
+                    got["near"].append(near[top])
+        return pd.DataFrame({c: np.concatenate(x) if x else np.array([], dtype="float32" if c == "near" else "int64") for c, x in got.items()})
+
+    found = left.groupBy("b", "c").cogroup(right.groupBy("b", "c")).applyInPandas(look_up, "query_id long, least long, near float")
+    if bi > 1:
+        best = Window.partitionBy("query_id").orderBy(F.desc("near"), "least")
+        found = found.withColumn("r", F.row_number().over(best)).where(F.col("r") <= take)
+    found = found.select("query_id", "least").join(index.select("least", "ids", "v"), "least").drop("least")
+    found = found.join(F.broadcast(asked) if nq * width <= BROADCAST_NUMBERS else asked, "query_id")
+    exact = _dot(F.col("v"), F.col("qv"))
+    if metric == "cosine":
+        exact = exact / F.sqrt(_dot(F.col("v"), F.col("v")) * _dot(F.col("qv"), F.col("qv")))
+    elif metric == "l2":
+        exact = -F.aggregate(F.zip_with("v", "qv", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda t, x: t + x)
+    found = found.select("query_id", F.explode("ids").alias("id"), exact.alias("score")).where(F.col("id") != F.col("query_id"))
+    answer = Window.partitionBy("query_id").orderBy(F.desc("score"), "id")
+    return found.withColumn("rank", F.row_number().over(answer)).where(F.col("rank") <= k).select("query_id", "rank", F.col("id").alias(key), "score")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -6,11 +6,13 @@ with Spark's ``aggregate`` gives the word's segmentation. For unigram tables the
 priorities, not likelihoods, and Viterbi over them does not give its segmentation; for such tables the fold takes the lattice's edges by
 priority and applies each that joins two neighbours, which is the library's merge order.
 
-The words that occur most, up to ``dictionary`` of them, form a dictionary made so; texts are encoded with it, and a word beyond it by
-the same merges in the worker. Which way a word goes changes no result.
+Every different word of all texts goes that way, once; words of more than ``FOLD_CHARS`` characters, whose folds over arrays would cost
+their square, are merged with a heap (or by the same Viterbi) in a worker. Texts become chunks: the different words of a chunk, and each
+text as numbers of these words. Words meet the table of segmentations by a join on equality, chunks are put together again, and each
+text's ids are strung from its words' ids. Neither words nor ids ever reach the driver.
 
 Defined results: a null text has no ids; an empty one none either; characters outside the table become byte pieces; decoding ids gives
-the text back.
+the text back, unless it holds the space mark U+2581 itself. Input columns named like a result give way to it.
 """
 
 from __future__ import annotations
@@ -18,27 +20,31 @@ from __future__ import annotations
 import hashlib
 import heapq
 import re
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StructField, StructType
+from pyspark import TaskContext
+from pyspark.sql.types import ArrayType, BinaryType, BooleanType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import checkpoint, ship, small_batches
+from ..sources.tables import shared_folder
+from .common import fence, ship, small_batches
 from .tokens import portions
 
 ship(__name__)
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
-#: At most so many words in the broadcast dictionary.
-DICTIONARY = 200_000
-#: Words longer than this aren't put in the dictionary: folds over arrays cost their square.
-FOLD_CHARS = 64
+#: Words longer than this aren't folded in the lattice; the boundaries of shorter ones are bits of a long.
+FOLD_CHARS = 62
+#: Bytes of text in a chunk (a longer text is a chunk of its own), and words in a partition of the lattice.
+CHUNK_BYTES, LATTICE_WORDS = 16 << 20, 20_000
 
 
 @dataclass(frozen=True)
@@ -54,6 +60,11 @@ class Pieces:
     def longest(self) -> int:
         return max((len(p) for p, _, _ in self.rows), default=1)
 
+    @property
+    def lowest(self) -> float:
+        """The score of a character outside the table."""
+        return float(min((s for _, _, s in self.rows), default=0.0) - 10)
+
     @property
     def pattern(self) -> str:
         """Words that the table allows to be encoded apart from one another."""
@@ -78,15 +89,20 @@ def normal(text: Column) -> Column:
 
 
 def lattice(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """``words`` (column word) with ``edges``: array of (rank, s, e, id, score), by rank, then place."""
+    """``words`` (column word, all different) with ``edges``: array of (rank, s, e, id, score), by rank, then place.
+
+    Partitions hold about ``LATTICE_WORDS`` words, and stay as they are through explosion, join and grouping.
+    """
     spark = words.sparkSession
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-words.count() // LATTICE_WORDS))
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
-    # as many rows as the table has pieces
-    table = F.broadcast(spark.createDataFrame([(p, k, i, float(s)) for k, (p, i, s) in enumerate(order)], "piece string, rank int, id int, score double"))
-    starts = words.select("word", F.posexplode(F.transform(F.sequence(F.lit(0), F.length("word") - 1), lambda s: F.least(F.lit(pieces.longest), F.length("word") - s))).alias("s", "most"))
-    subs = starts.select("word", "s", F.explode(F.sequence(F.lit(1), F.col("most"))).alias("l")).select("word", "s", (F.col("s") + F.col("l")).alias("e"), F.substring("word", F.col("s") + 1, F.col("l")).alias("piece"))
+    # as many rows as the table has pieces; the empty one keeps words that hold no piece
+    table = F.broadcast(spark.createDataFrame([("", -1, -1, 0.0), *((p, k, i, float(s)) for k, (p, i, s) in enumerate(order))], "piece string, rank int, id int, score double"))
+    n = F.length("word")
+    starts = words.repartition(parts, "word").select("word", F.posexplode(F.transform(F.sequence(F.lit(0), n - 1), lambda s: F.least(F.lit(pieces.longest), n - s))).alias("s", "most"))
+    subs = starts.select("word", "s", F.explode(F.sequence(F.when(F.col("s") == 0, 0).otherwise(1), F.col("most"))).alias("l")).select("word", "s", (F.col("s") + F.col("l")).alias("e"), F.substring("word", F.col("s") + 1, F.col("l")).alias("piece"))
     edges = subs.join(table, "piece").groupBy("word").agg(F.sort_array(F.collect_list(F.struct("rank", "s", "e", "id", "score"))).alias("edges"))
-    return words.join(edges, "word", "left").select("word", F.coalesce("edges", F.array().cast("array<struct<rank:int,s:int,e:int,id:int,score:double>>")).alias("edges"))
+    return edges.withColumn("edges", F.slice("edges", F.lit(2), F.size("edges")))
 
 
 def _bytes(word: Column, s: Column, e: Column, pieces: Pieces) -> Column:
@@ -107,50 +123,99 @@ def _ids(cuts: Column, pieces: Pieces) -> Column:
     return F.flatten(F.transform(spans, of))
 
 
+def _between(bits: Column, s: Column, e: Column) -> Column:
+    """The boundaries strictly between s and e, as bits."""
+    ones = F.call_function("shiftleft", F.lit(1).cast("long"), (e - s - 1).cast("int")) - 1
+    return bits.bitwiseAND(F.call_function("shiftleft", ones, (s + 1).cast("int")))
+
+
+def _is_cut(bits: Column, at: Column) -> Column:
+    return F.call_function("shiftright", bits, at.cast("int")).bitwiseAND(F.lit(1).cast("long")) == 1
+
+
 def segment(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """(word, ids) for each different word: the fold over its lattice."""
+    """(word, ids) for each different word of at most ``FOLD_CHARS`` characters: the fold over its lattice."""
     lat = lattice(words, pieces)
     n = F.length("word")
     if pieces.kind == "bpe":
-
+        # boundaries are bits: an edge applies if both its ends are boundaries and one stands between
         def merge(b, x):
-            i = F.array_position(b, x["s"]).cast("int")
-            return F.when((i > 0) & (x["e"] - x["s"] > 1) & (F.get(b, i + 1) == x["e"]), F.array_remove(b, F.get(b, i))).otherwise(b)
-
-        cuts = F.aggregate("edges", F.sequence(F.lit(0), n), merge)
-    else:
-        low = float(min(s for _, _, s in pieces.rows) - 10)
-        state = F.array(F.struct(F.lit(0.0).alias("w"), F.lit(0).alias("s")))
-
-        def best(b, e):
-            alone = F.struct((F.element_at(b, -1)["w"] + low).alias("w"), (e - 1).alias("s"))
-            into = F.transform(F.filter(F.col("edges"), lambda x: x["e"] == e), lambda x: F.struct((F.get(b, x["s"])["w"] + x["score"]).alias("w"), x["s"].alias("s")))
-            return F.concat(b, F.array(F.array_max(F.concat(F.array(alone), into))))
-
-        lat = lat.withColumn("__b", F.aggregate(F.sequence(F.lit(1), n), state, best))
-        back = F.aggregate(F.sequence(F.lit(1), n), F.array(n), lambda c, _: F.when(F.get(c, F.lit(0)) > 0, F.concat(F.array(F.get(F.col("__b"), F.get(c, F.lit(0)))["s"]), c)).otherwise(c))
-        cuts = back
-    lat = lat.withColumn("__cuts", cuts)
+            inner = _between(b, x["s"], x["e"])
+            return F.when((x["e"] - x["s"] > 1) & (F.bit_count(inner) == 1) & _is_cut(b, x["s"]) & _is_cut(b, x["e"]), b.bitwiseXOR(inner)).otherwise(b)
+
+        every = F.call_function("shiftleft", F.lit(1).cast("long"), n + 1) - 1
+        lat = fence(lat, __bits=F.aggregate("edges", every, merge))
+        bits = F.col("__bits")
+        last = F.filter("edges", lambda x: _is_cut(bits, x["s"]) & _is_cut(bits, x["e"]) & (_between(bits, x["s"], x["e"]) == 0))
+        lat = fence(lat, __last=F.sort_array(F.transform(last, lambda x: F.struct(x["s"].alias("s"), x["id"].alias("id")))))
+        cuts = F.filter(F.sequence(F.lit(0), n), lambda i: _is_cut(bits, i))
+        ids = F.when(F.size("__last") == F.bit_count(bits) - 1, F.transform("__last", lambda x: x["id"])).otherwise(_ids(cuts, pieces))
+        return lat.select("word", ids.alias("ids"))
+    low = pieces.lowest
+    state = F.array(F.struct(F.lit(0.0).alias("w"), F.lit(0).alias("s")))
+
+    def best(b, e):
+        alone = F.struct((F.element_at(b, -1)["w"] + low).alias("w"), (e - 1).alias("s"))
+        into = F.transform(F.filter(F.col("edges"), lambda x: x["e"] == e), lambda x: F.struct((F.get(b, x["s"])["w"] + x["score"]).alias("w"), x["s"].alias("s")))
+        return F.concat(b, F.array(F.array_max(F.concat(F.array(alone), into))))
+
+    lat = fence(lat, __b=F.aggregate(F.sequence(F.lit(1), n), state, best))
+    back = F.aggregate(F.sequence(F.lit(1), n), F.array(n), lambda c, _: F.when(F.get(c, F.lit(0)) > 0, F.concat(F.array(F.get(F.col("__b"), F.get(c, F.lit(0)))["s"]), c)).otherwise(c))
+    lat = fence(lat, __cuts=back)
     return lat.select("word", _ids(F.col("__cuts"), pieces).alias("ids"))
 
 
-def dictionary(texts: DataFrame, pieces: Pieces, text: str = "text", size: int = DICTIONARY) -> dict[str, list[int]]:
-    """The words that occur most in all texts, at most ``size``, with their ids."""
-    words = texts.select(F.explode(F.regexp_extract_all(normal(F.col(f"`{text}`")), F.lit(pieces.pattern), F.lit(0))).alias("word"))
-    counts = checkpoint(words.groupBy("word").count().where((F.col("count") > 1) & (F.length("word") <= FOLD_CHARS)))
-    # the least count that leaves no more than ``size`` words: a histogram of counts decides, no sort of all words
-    left, least = size, None
-    for r in counts.groupBy(F.least("count", F.lit(1 << 16)).alias("c")).agg(F.count("*").alias("n")).orderBy(F.desc("c")).toLocalIterator():
-        if r.n > left:
-            break
-        left, least = left - r.n, r.c
-    if least is None:
-        return {}
-    return {r.word: r.ids for r in segment(counts.where(F.col("count") >= least).select("word"), pieces).collect()}
+def viterbi_word(word: str, score: dict[str, float], ident: dict[str, int], low: float, longest: int, byte0: int | None, unknown: int = 0) -> list[int]:
+    """The best segmentation of one word, as the fold finds it; ties go to the longer last piece's later start."""
+    best: list[tuple[float, int]] = [(0.0, 0)]
+    for e in range(1, len(word) + 1):
+        ways = [(best[e - 1][0] + low, e - 1)]
+        ways += [(best[s][0] + score[word[s:e]], s) for s in range(max(0, e - longest), e) if word[s:e] in score]
+        best.append(max(ways))
+    cuts, at = [], len(word)
+    while at:
+        cuts.append((best[at][1], at))
+        at = best[at][1]
+    out: list[int] = []
+    for s, e in reversed(cuts):
+        t = ident.get(word[s:e])
+        out += [t] if t is not None else [unknown] if byte0 is None else [byte0 + b for b in word[s:e].encode("utf-8", "surrogatepass")]
+    return out
+
+
+def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
+    """(word, ids, fine) of each different word; ``fine``: its pieces spell it again."""
+    short = F.length("word") <= FOLD_CHARS
+    seg = segment(words.where(short), pieces).unionByName(words.where(~short).select("word", F.lit(None).cast("array<int>").alias("ids")))
+    order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
+    shared = words.sparkSession.sparkContext.broadcast((order, pieces.byte0, pieces.unknown, pieces.kind, pieces.lowest, pieces.longest))  # the piece table
+
+    def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        order, byte0, unknown, kind, low, longest = shared.value
+        rank, ident = {p: k for k, (p, _, _) in enumerate(order)}, {p: i for p, i, _ in order}
+        score, piece = {p: x for p, _, x in order}, {i: p for p, i, _ in order}
+
+        def alone(word):
+            return merge_word(word, rank, ident, byte0, unknown) if kind == "bpe" else viterbi_word(word, score, ident, low, longest, byte0, unknown)
+
+        for b in batches:
+            spelt = b.column(0).to_pylist()
+            got = [alone(w) if x is None else x for w, x in zip(spelt, b.column(1).to_pylist(), strict=True)]
+            fine = []
+            for w, x in zip(spelt, got, strict=True):
+                names = list(map(piece.get, x))
+                if None not in names:
+                    fine.append("".join(names) == w)
+                else:
+                    raw = b"".join(p.encode() if p is not None else bytes([i - byte0]) if byte0 is not None and 0 <= i - byte0 < 256 else b"?" for i, p in zip(x, names, strict=True))
+                    fine.append(raw == w.encode("utf-8", "surrogatepass"))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int32())), pa.array(fine, pa.bool_())], names=["word", "ids", "fine"])
+
+    return seg.select("word", "ids").mapInArrow(finish, "word string, ids array<int>, fine boolean")
 
 
 def merge_word(word: str, rank: dict[str, int], ident: dict[str, int], byte0: int | None, unknown: int = 0) -> list[int]:
-    """The merges of one word in the library's order, for words outside the dictionary; with a heap if it is long."""
+    """The merges of one word in the library's order, for long words; with a heap."""
     n = len(word)
     if n <= FOLD_CHARS:
         none = len(rank) + 1
@@ -217,83 +282,126 @@ def decode_ids(ids, piece: dict[int, str], byte0: int | None) -> str:
     return s[1:] if s.startswith(" ") else s
 
 
-def encode(docs: DataFrame, pieces: Pieces, known: dict[str, list[int]] | None = None, *, text: str = "text", keep: list[str] | None = None, ids: bool = True) -> DataFrame:
+RESULTS = ("n_tokens", "n_byte_tokens", "round_trip", "ids_sha256", "ids")
+
+
+class _Numbers(dict):
+    """Numbers of words, in the order in which they come up."""
+
+    def __missing__(self, word):
+        self[word] = n = len(self)
+        return n
+
+
+def _chunks(docs: DataFrame, keep: list[str], text: str, pieces: Pieces) -> DataFrame:
+    """Rows of chunks (``chunk``): their different words (``at``, ``word``), and their texts (``doc``, ``codes``: packed numbers of words).
+
+    A chunk is named by its task and its place in it. The table is written before both kinds of rows are read.
+    """
+    pattern = pieces.pattern
+    doc_type = StructType([docs.schema[c] for c in keep])
+    schema = StructType([StructField("chunk", LongType()), StructField("at", IntegerType()), StructField("word", StringType()), StructField("doc", doc_type), StructField("marked", BooleanType()), StructField("codes", BinaryType())])
+    n_keep = len(keep)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        find, task = re.compile(pattern).findall, TaskContext.get().partitionId()
+        number, docs_, codes, marked, size, at = _Numbers(), [], [], [], 0, 0
+
+        def chunk(spelt, docs_, marked, codes, at):
+            kinds = docs_[0].type
+            n, name = len(spelt), (task << 32) + at
+            for i in range(0, n, 10_000):
+                part = spelt[i : i + 10_000]
+                m = len(part)
+                yield pa.RecordBatch.from_arrays([pa.array([name] * m, pa.int64()), pa.array(np.arange(i, i + m), pa.int32()), pa.array(part, pa.string()), pa.nulls(m, kinds), pa.nulls(m, pa.bool_()), pa.nulls(m, pa.binary())], names=schema.names)
+            i = 0
+            for d in docs_:
+                m = len(d)
+                yield pa.RecordBatch.from_arrays([pa.array([name] * m, pa.int64()), pa.nulls(m, pa.int32()), pa.nulls(m, pa.string()), d, pa.array(marked[i : i + m], pa.bool_()), pa.array(codes[i : i + m], pa.binary())], names=schema.names)
+                i += m
+
+        for b in (p for x in batches for p in portions(x, n_keep)):
+            texts = b.column(n_keep)
+            docs_.append(pa.StructArray.from_arrays(b.columns[:n_keep], fields=[b.schema.field(i) for i in range(n_keep)]))
+            for t in texts.to_pylist():
+                words = find(MARK + t.replace(" ", MARK)) if t else []
+                codes.append(zlib.compress(np.fromiter(map(number.__getitem__, words), dtype="<i4", count=len(words)).tobytes(), 1))
+                marked.append(t is not None and MARK in t)
+                size += len(t or "")
+            if size >= CHUNK_BYTES:
+                yield from chunk(list(number), docs_, marked, codes, at)
+                number, docs_, codes, marked, size, at = _Numbers(), [], [], [], 0, at + 1
+        if docs_:
+            yield from chunk(list(number), docs_, marked, codes, at)
+
+    return docs.select(*(F.col(c) for c in keep), F.col(text)).mapInArrow(run, schema)
+
+
+def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[str] | None = None, ids: bool = True) -> DataFrame:
     """``keep`` columns with n_tokens, n_byte_tokens, round_trip, ids_sha256 and, if asked for, ids.
 
     ids_sha256 is of the ids as little-endian 32-bit numbers; round_trip says that decoding gives the text back.
     """
-    keep = [c for c in docs.columns if c != text] if keep is None else keep
-    if pieces.kind != "bpe":
-        raise ValueError("whole texts are encoded with byte-pair tables; use segment() for words of a unigram table")
-    small_batches(docs.sparkSession)
-    known = dictionary(docs, pieces, text) if known is None else known
-    order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
-    rank = {p: k for k, (p, _, _) in enumerate(order)}
-    ident = {p: i for p, i, _ in pieces.rows}
-    # a dictionary of at most DICTIONARY words, and the piece table
-    spelt, lengths = list(known), np.cumsum([0, *map(len, known.values())])
-    numbers = np.fromiter((i for x in known.values() for i in x), dtype=np.int32, count=int(lengths[-1]))
-    shared = docs.sparkSession.sparkContext.broadcast((spelt, numbers, lengths, rank, ident, pieces.byte0, pieces.pattern, pieces.unknown))
+    spark = docs.sparkSession
+    small_batches(spark)
+    keep = [c for c in (docs.columns if keep is None else keep) if c != text and c not in RESULTS]
+    plain = [f"c{i}" for i in range(len(keep))] or ["none"]
+    d = docs.select(*([F.col(f"`{c}`").alias(x) for c, x in zip(keep, plain, strict=True)] or [F.lit(0).alias("none")]), F.col(f"`{text}`").alias("text"))
+    folder = f"{shared_folder(spark)}/chunks"
+    _chunks(d, plain, "text", pieces).write.parquet(folder)
+    table = spark.read.parquet(folder)
+    spelt = table.where(F.col("word").isNotNull()).select("chunk", "at", "word")
+    known = segmentations(spelt.select("word").distinct(), pieces)
+    words = spelt.join(known, "word").select("chunk", F.lit(0).alias("kind"), "at", "ids", "fine", F.lit(None).cast(table.schema["doc"].dataType).alias("doc"), F.lit(None).cast("binary").alias("codes"))
+    texts = table.where(F.col("codes").isNotNull()).select("chunk", F.lit(1).alias("kind"), F.lit(0).alias("at"), F.lit(None).cast("array<int>").alias("ids"), (~F.col("marked")).alias("fine"), "doc", "codes")
+    rows = words.union(texts).repartition("chunk").sortWithinPartitions("chunk", "kind")
+    byte0 = pieces.byte0
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        spelt, numbers, lengths, rank, ident, byte0, pattern, unknown = shared.value
-        one = list(range(int(numbers.max()) + 1)) if len(numbers) else []  # each number is one object, however many words hold it
-        known = {w: tuple(map(one.__getitem__, numbers[a:b].tolist())) for w, a, b in zip(spelt, lengths[:-1].tolist(), lengths[1:].tolist(), strict=True)}
-        piece = {i: p for p, i in ident.items()}
-        find = re.compile(pattern).findall
-        true: dict[str, tuple[int, ...]] = {}
-        rare: dict[str, list[int]] = {}
-
-        def faithful(word, got):
-            names = [piece.get(i) for i in got]
-            if None not in names:
-                return "".join(names) == word
-            b = b"".join(piece[i].encode() if i in piece else bytes([i - byte0]) if byte0 is not None and 0 <= i - byte0 < 256 else b"?" for i in got)
-            return b == word.encode("utf-8", "surrogatepass")
-
-        for batch in (p for x in batches for p in portions(x, x.num_columns - 1)):
-            texts = batch.column(batch.num_columns - 1).to_pylist()
-            flat, ends, good, nbytes, sha = [], [0], [], [], []
-            size = 0
-            for t in texts:
-                got: list[int] = []
-                fine = not t or MARK not in t  # decoding makes every mark a space
-                if t:
-                    for w in find(MARK + t.replace(" ", MARK)):
-                        x = true.get(w)
-                        if x is None:
-                            x = known.get(w)
-                            if x is not None:
-                                if faithful(w, x):
-                                    true[w] = x
-                                else:
-                                    fine = False
-                            else:
-                                x = rare.get(w)
-                                if x is None:
-                                    x = merge_word(w, rank, ident, byte0, unknown)
-                                    fine = fine and faithful(w, x)
-                                    if len(rare) > 20_000:  # memory stays bounded
-                                        rare.clear()
-                                    if fine:
-                                        rare[w] = x
-                        got += x
-                a = np.array(got, dtype="<i4")
-                size += len(a)
-                flat.append(a)
-                ends.append(size)
-                good.append(fine)
-                nbytes.append(int(((a >= byte0) & (a < byte0 + 256)).sum()) if byte0 is not None else 0)
-                sha.append(hashlib.sha256(a.tobytes()).hexdigest())
-            cols = [*batch.columns[:-1], pa.array(np.diff(ends), pa.int64()), pa.array(nbytes, pa.int64()), pa.array(good), pa.array(sha, pa.string())]
-            if ids:
-                cols.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(flat) if flat else np.zeros(0, "<i4"))))
-            yield pa.RecordBatch.from_arrays(cols, names=[*keep, "n_tokens", "n_byte_tokens", "round_trip", "ids_sha256", *["ids"] * ids])
-
-    from pyspark.sql.types import StringType
-
-    fields = [docs.schema[c] for c in keep] + [StructField("n_tokens", LongType()), StructField("n_byte_tokens", LongType()), StructField("round_trip", BooleanType()), StructField("ids_sha256", StringType())] + [StructField("ids", ArrayType(IntegerType()))] * ids
-    return docs.select(*(F.col(f"`{c}`") for c in keep), F.col(f"`{text}`").alias("__text")).mapInArrow(run, StructType(fields))
+        now, at, flat, fine, ready = None, [], [], [], None
+
+        for b in batches:
+            chunk, kind = (b.column(i).to_numpy() for i in (0, 1))
+            cut = [0, *(np.flatnonzero((chunk[1:] != chunk[:-1]) | (kind[1:] != kind[:-1])) + 1).tolist(), len(chunk)]
+            for i, j in zip(cut[:-1], cut[1:], strict=True):
+                x = b.slice(i, j - i)
+                if not len(x):
+                    continue
+                if chunk[i] != now:
+                    now, at, flat, fine, ready = chunk[i], [], [], [], None
+                if kind[i] == 0:
+                    at.append(x.column(2).to_numpy())
+                    flat.append(x.column(3))
+                    fine.append(x.column(4).to_numpy(zero_copy_only=False))
+                    continue
+                if ready is None:  # all words of the chunk are here: their ids by number
+                    held = pa.chunked_array(flat, pa.list_(pa.int32())).combine_chunks() if flat else pa.array([], pa.list_(pa.int32()))
+                    place = np.argsort(np.concatenate(at)) if at else np.zeros(0, dtype=np.int64)
+                    held = held.take(pa.array(place))
+                    values, ends = held.flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(held.value_lengths().to_numpy(zero_copy_only=False))]).astype(np.int64)
+                    ready = values, ends[:-1], np.diff(ends), np.concatenate(fine)[place] if fine else np.zeros(0, dtype=bool)
+                values, start, length, good = ready
+                for lo in range(0, len(x), 256):
+                    part = x.slice(lo, 256)
+                    got, ok = [], part.column(4).to_numpy(zero_copy_only=False).copy()
+                    for k, raw in enumerate(part.column(6).to_pylist()):
+                        w = np.frombuffer(zlib.decompress(raw), dtype="<i4")
+                        n = length[w]
+                        stop = np.cumsum(n)
+                        where = np.arange(int(stop[-1]) if len(stop) else 0) + np.repeat(start[w] - stop + n, n)
+                        got.append(values[where].astype("<i4"))
+                        ok[k] &= bool(good[w].all())
+                    doc = part.column(5)
+                    cols = [*(doc.field(i) if not doc.offset else pa.compute.struct_field(doc, [i]) for i in range(doc.type.num_fields))]
+                    cols = [c if len(c) == len(part) else c.slice(doc.offset, len(part)) for c in cols]
+                    cols += [pa.array([len(a) for a in got], pa.int64()), pa.array([int(((a >= byte0) & (a < byte0 + 256)).sum()) if byte0 is not None else 0 for a in got], pa.int64()), pa.array(ok, pa.bool_()), pa.array([hashlib.sha256(a.tobytes()).hexdigest() for a in got], pa.string())]
+                    if ids:
+                        cols.append(pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(a) for a in got])]), pa.int32()), pa.array(np.concatenate(got) if got else np.zeros(0, "<i4"), pa.int32())))
+                    yield pa.RecordBatch.from_arrays(cols, names=[*plain, *RESULTS[:4], *["ids"] * ids])
+
+    fields = [d.schema[c] for c in plain] + [StructField("n_tokens", LongType()), StructField("n_byte_tokens", LongType()), StructField("round_trip", BooleanType()), StructField("ids_sha256", StringType())] + [StructField("ids", ArrayType(IntegerType()))] * ids
+    out = rows.select("chunk", "kind", "at", "ids", "fine", "doc", "codes").mapInArrow(run, StructType(fields))
+    return out.select(*(F.col(x).alias(c) for c, x in zip(keep, plain, strict=False)), *RESULTS[:4], *["ids"] * ids)
 
 
 def decode(encoded: DataFrame, pieces: Pieces, ids: str = "ids", out: str = "text") -> DataFrame:

@@ -1,7 +1,7 @@
 """Quality rules: an ordered decision list learned by sequential covering, applied as one conditional expression.
 
-Rows, not texts, are counted while learning: each growth step is one grouped count over the binned statistics of a bounded
-sample of labelled documents, so the driver sees bins and counts only. Everything runs as DataFrame expressions.
+Statistics are DataFrame expressions over whole texts. Learning reads those of a bounded sample of labelled documents, seven numbers
+each, which the driver covers in plain Python: no job is run for a literal or a rule. The list comes back as one expression.
 
 Defined results: a null or blank text has no words and fails the base rule; labels that are null, missing or contradictory count
 as they stand (a document labelled twice counts twice); without usable labels the list is empty and keeps all that pass the base
@@ -10,6 +10,9 @@ rule; columns of the input other than the text and the key pass through ``apply`
 
 from __future__ import annotations
 
+import bisect
+import math
+from collections import Counter
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -163,78 +166,88 @@ def learn(
     cuts = {k: sorted(set(cuts_row[k] or [])) for k in f}
     if not any(cuts.values()):
         return DecisionList()
-    # bin numbers in place of values: bin b holds cuts[b-1] < x <= cuts[b]
-    binned = rows.select("__y", "__prune", *(reduce(lambda a, b: a + b, ((F.col(k) > c).cast("int") for c in cuts[k]), F.lit(0)).alias(k) for k in f))
-    # equal rows fold into one with a count: what the steps below scan is small and does not grow with repeated shapes
-    table = checkpoint(binned.groupBy("__y", "__prune", *f).count())
-    number = {k: {c: i + 1 for i, c in enumerate(cuts[k])} for k in f}
+    return cover([(r["__y"], r["__prune"], [r[k] for k in f]) for r in rows.collect()], [cuts[k] for k in f], list(f), max_rules, max_literals, min_covered, min_precision)
 
-    def binned_literal(x: Literal) -> Column:
-        b = number[x.feature][x.threshold]
-        return F.col(x.feature) >= b if x.above else F.col(x.feature) < b
 
-    def where(literals) -> Column:
-        return reduce(lambda a, b: a & b, (binned_literal(x) for x in literals), F.lit(True))
+def cover(rows: list[tuple[int, bool, list[float]]], cuts: list[list[float]], names: list[str], max_rules: int = 8, max_literals: int = 3, min_covered: int = 5, min_precision: float = 0.9) -> DecisionList:
+    """Sequential covering over rows (label, whether it is held back for pruning, values); thresholds are among ``cuts``."""
+    # bin b of a value: cuts[b - 1] < value <= cuts[b]; equal rows fold into one with a count
+    folded = Counter((y, held, tuple(bisect.bisect_left(c, x) for c, x in zip(cuts, v, strict=True))) for y, held, v in rows)
+    table = [(y, held, b, n) for (y, held, b), n in folded.items()]
 
-    def tally(cond: Column) -> tuple[int, int]:
-        r = table.where(cond).agg(F.sum(F.when(F.col("__y") == 0, F.col("count"))), F.sum(F.when(F.col("__y") == 1, F.col("count")))).first()
-        return r[0] or 0, r[1] or 0
+    def inside(b: tuple[int, ...], literals: list[tuple[int, int, bool]]) -> bool:
+        return all((b[j] >= at) == above for j, at, above in literals)
 
-    import math
+    def tally(part: list, literals: list) -> tuple[int, int]:
+        out = [0, 0]
+        for y, _, b, n in part:
+            if inside(b, literals):
+                out[y] += n
+        return out[0], out[1]
 
     rules: list[Rule] = []
-    rest = F.lit(True)
-    for _ in range(max_rules):
-        grow = rest & ~F.col("__prune")
-        literals: list[Literal] = []
-        bad, good = tally(grow)
+    while len(rules) < max_rules:
+        grow = [x for x in table if not x[1]]
+        literals: list[tuple[int, int, bool]] = []
+        bad, good = tally(grow, literals)
         if bad < min_covered:
             break
         while len(literals) < max_literals and good:
-            hist = table.where(grow & where(literals)).select(F.explode(F.array(*(F.struct(F.lit(k).alias("f"), F.col(k).alias("b")) for k in f))).alias("x"), "__y", "count").groupBy("x.f", "x.b", "__y").agg(F.sum("count").alias("n")).collect()
+            grow = [x for x in grow if inside(x[2], literals)]
             best, at = 1e-9, None
-            for k in f:
-                for b in range(1, len(cuts[k]) + 1):
-                    for above in (True, False):
-                        p = sum(r.n for r in hist if r.f == k and r["__y"] == 0 and (r.b >= b) == above)
-                        q = sum(r.n for r in hist if r.f == k and r["__y"] == 1 and (r.b >= b) == above)
+            for j, c in enumerate(cuts):
+                size = [[0] * (len(c) + 1), [0] * (len(c) + 1)]
+                for y, _, b, n in grow:
+                    size[y][b[j]] += n
+                for i in range(1, len(c) + 1):
+                    p_up, q_up = sum(size[0][i:]), sum(size[1][i:])
+                    for above, p, q in ((True, p_up, q_up), (False, bad - p_up, good - q_up)):
                         if p < min_covered:
                             continue
                         gain = p * (math.log2((p + 0.5) / (p + q + 1)) - math.log2((bad + 0.5) / (bad + good + 1)))
                         if gain > best:
-                            best, at = gain, (Literal(k, above, cuts[k][b - 1]), p, q)
+                            best, at = gain, ((j, i, above), p, q)
             if at is None:
                 break
             literals.append(at[0])
             bad, good = at[1:]
         if not literals:
             break
-        held = rest & F.col("__prune")
+        held = [x for x in table if x[1]]
         scores = []
         for m in range(1, len(literals) + 1):
-            p, q = tally(held & where(literals[:m]))
-            scores.append(((p + 1) / (p + q + 2), p + q, m))
+            p, q = tally(held, literals[:m])
+            scores.append(((p + 1) / (p + q + 2), m))
         top = max(x[0] for x in scores)
-        prec, _, m = min((x for x in scores if x[0] >= top - 1e-9), key=lambda x: x[2])
-        kept = tuple(literals[:m])
-        p, q = tally(rest & where(kept))
+        prec, m = min((x for x in scores if x[0] >= top - 1e-9), key=lambda x: x[1])
+        literals = literals[:m]
+        p, q = tally(table, literals)
         if p < min_covered or p / (p + q) < min_precision or prec < min_precision - 0.1:
             break
-        inside = reduce(lambda a, b: a & b, (x.column(F.col) for x in kept))
-        edges = rows.agg(*(F.min(F.when(inside & (F.col("__y") == 0), F.col(x.feature))) if x.above else F.max(F.when(inside & (F.col("__y") == 0), F.col(x.feature))) for x in kept), *(F.max(F.when(~x.column(F.col), F.col(x.feature))) if x.above else F.min(F.when(~x.column(F.col), F.col(x.feature))) for x in kept)).first()
-        # a cut lies at a quantile; the rule's threshold goes to the middle of the gap around it
-        wide = tuple(Literal(x.feature, x.above, x.threshold if edges[i] is None or edges[len(kept) + i] is None else (edges[i] + edges[len(kept) + i]) / 2) for i, x in enumerate(kept))
-        rules.append(Rule(wide, p / (p + q), p + q))
-        rest = rest & ~where(kept)
+        rules.append(Rule(tuple(Literal(names[j], above, _middle(rows, cuts, literals, j, i, above)) for j, i, above in literals), p / (p + q), p + q))
+        table = [x for x in table if not inside(x[2], literals)]
     return DecisionList(tuple(rules))
 
 
+def _middle(rows, cuts, literals, j: int, i: int, above: bool) -> float:
+    """A cut lies at a quantile; the rule's threshold goes to the middle of the gap around it."""
+    cut = cuts[j][i - 1]
+    covered = [v[j] for y, _, v in rows if y == 0 and all((v[a] > cuts[a][b - 1]) == up for a, b, up in literals)]
+    beyond = [v[j] for _, _, v in rows if (v[j] > cut) != above]
+    if not covered or not beyond:
+        return cut
+    return (min(covered) + max(beyond)) / 2 if above else (max(covered) + min(beyond)) / 2
+
+
 def judge(docs: DataFrame, rules: DecisionList, text: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """``docs`` (or its columns ``keep``) with ``__s``, ``__base_failed`` and ``__kept``."""
-    d = statistics(docs, text, keep)
+    """``docs`` (or its columns ``keep``) with ``__s``, ``__base_failed``, ``__kept`` and ``__rule``. Input columns of these names give way."""
+    results = ["__s", "__base_failed", "__kept", "__rule"]
+    names = [c for c in (docs.columns if keep is None else keep) if c not in results]
+    d = docs.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)), F.col(f"`{text}`").alias("text"))
+    d = statistics(d, "text", [f"c{i}" for i in range(len(names))])
     f = features(F.col("__s"))
     failed = base_failed(F.col("__s"))
-    return d.withColumn("__base_failed", failed).withColumn("__kept", ~F.col("__base_failed") & rules.verdict(lambda k: f[k])).withColumn("__rule", rules.fired(lambda k: f[k]))
+    return d.withColumn("__base_failed", failed).withColumn("__kept", ~F.col("__base_failed") & rules.verdict(lambda k: f[k])).withColumn("__rule", rules.fired(lambda k: f[k])).toDF(*names, *results)
 
 
 def apply(docs: DataFrame, rules: DecisionList, text: str = "text") -> DataFrame:

@@ -160,17 +160,21 @@ def repeated(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int
 
 
 def clean(docs: DataFrame, text: str = "text", width: int = WIDTH, bits: int = SKETCH_BITS) -> DataFrame:
-    """``docs`` with ``__words`` (count), ``__kept`` (the words that stay)."""
+    """``docs`` with ``__words`` (count), ``__kept`` (the words that stay). Input columns of these names give way to the results."""
     small_batches(docs.sparkSession)
-    d = docs.select("*", *row_key(*(F.col(f"`{c}`") for c in docs.columns)))
+    names = [c for c in docs.columns if c not in ("__words", "__kept")]
+    d = docs.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)))
+    text = f"c{names.index(text)}"
+    # rows are told apart by all that can be hashed
+    d = d.select("*", *row_key(*(F.col(f.name) for f in d.schema.fields if "map<" not in f.dataType.simpleString() and "variant" not in f.dataType.simpleString())))
     d = d.join(repeated(d, text, width, bits), ["__k1", "__k2"], "left").drop("__k1", "__k2")
-    d = fence(d, __w=words(F.col(f"`{text}`")))
+    d = fence(d, __w=words(F.col(text)))
     s, w = F.col("__starts"), F.col("__w")
     heads = F.filter(s, lambda x, i: (i == 0) | (x > F.get(s, i - 1) + width))
     tails = F.filter(s, lambda x, i: (i == F.size(s) - 1) | (F.get(s, i + 1) > x + width))
     d = fence(d, __heads=F.concat(heads, F.array(F.size(w))), __tails=F.concat(F.array(F.lit(0)), F.transform(tails, lambda x: x + width)))
     kept = F.flatten(F.zip_with("__heads", "__tails", lambda a, b: F.slice(w, b + 1, F.greatest(F.lit(0), a - b))))
-    return fence(d, __words=F.size(w).cast("long"), __kept=F.when(s.isNull(), w).otherwise(kept)).drop("__starts", "__w", "__heads", "__tails")
+    return fence(d, __words=F.size(w).cast("long"), __kept=F.when(s.isNull(), w).otherwise(kept)).drop("__starts", "__w", "__heads", "__tails").toDF(*names, "__words", "__kept")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

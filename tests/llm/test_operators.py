@@ -23,13 +23,13 @@ EDGE = [None, "", " \n\t ", "a", "a b", "A B", "x " * 40, "x " * 40, "q" * 5000,
 
 @pytest.mark.parametrize("texts", [[], EDGE, [None]])
 def test_edges_do_not_crash(spark, texts):
-    d = docs(spark, texts).drop("__w")
+    d = docs(spark, texts).withColumns({"score": F.lit("s"), "n_tokens": F.lit(1), "__kept": F.lit(2), "__s": F.lit(3), "m": F.create_map(F.lit("a"), F.lit(1))})
     rules = quality_rules.learn(d, spark.createDataFrame([], "doc_id long, quality int, toxic int"))
     assert quality_rules.judge(d, rules, keep=["doc_id"]).count() == len(texts)
-    assert mixing.mix(d).columns == d.columns
+    assert mixing.mix(d).columns == d.columns and mixing.mix(d).count() >= 0
     assert pii.redact(d, pii.fit(d)).count() == len(texts)
     assert licenses.scan(d).count() == len(texts)
-    assert substrings.clean(d).count() == len(texts)
+    assert substrings.clean(d).count() == len(texts) and substrings.clean(d).select("m", "__w", "__kept").count() == len(texts)
     assert near_duplicates.classes(d).count() == len(texts)
     assert language.predict(d, language.learn(d)).count() == len(texts)
     assert pieces.encode(d, pieces.Pieces.load()).where("round_trip").count() == len(texts)
@@ -43,6 +43,39 @@ def test_statistics(spark):
     assert (s[2].n_words, s[2].word_chars) == (0, 0)
 
 
+def test_covering_against_plain_enumeration():
+    """Each rule: no other conjunction of its length grown so has more gain at its first literal; kept rules cover as they say."""
+    rng = np.random.default_rng(2)
+    rows = []
+    for i in range(600):
+        x, y, z = rng.random(3).round(2).tolist()
+        rows.append((0 if x > 0.7 and y <= 0.4 or z > 0.95 else 1, i % 3 == 0, [x, y, z]))
+    cuts = [sorted({round(k / 20, 2) for k in range(1, 20)})] * 3
+    rules = quality_rules.cover(rows, cuts, ["x", "y", "z"]).rules
+    at = {"x": 0, "y": 1, "z": 2}
+    left = list(rows)
+    assert rules
+    for r in rules:
+        inside = lambda v, r=r: all((v[at[t.feature]] > t.threshold) == t.above for t in r.literals)
+        bad, good = (sum(1 for y, _, v in left if inside(v) and y == k) for k in (0, 1))
+        assert (bad + good, bad / (bad + good)) == (r.covered, pytest.approx(r.precision)) and r.precision >= 0.9
+        left = [x for x in left if not inside(x[2])]
+    caught = sum(y == 0 for y, _, _ in rows) - sum(y == 0 for y, _, _ in left)
+    assert caught >= 0.9 * sum(y == 0 for y, _, _ in rows) and sum(y == 1 for y, _, _ in rows) - sum(y == 1 for y, _, _ in left) <= 0.05 * len(rows)
+    # the first literal of the first rule has the largest gain of all
+    grow = [(y, v) for y, held, v in rows if not held]
+    p0, n0 = sum(y == 0 for y, _ in grow), len(grow)
+
+    def gain(j, c, above):
+        p = sum(1 for y, v in grow if (v[j] > c) == above and y == 0)
+        q = sum(1 for y, v in grow if (v[j] > c) == above and y == 1)
+        return p * (np.log2((p + 0.5) / (p + q + 1)) - np.log2((p0 + 0.5) / (n0 + 1))) if p >= 5 else -1
+
+    best = max(((j, c, a) for j in range(3) for c in cuts[j] for a in (True, False)), key=lambda x: gain(*x))
+    first = rules[0].literals[0]
+    assert (at[first.feature], first.above) == (best[0], best[2]) and abs(first.threshold - best[1]) <= 0.05
+
+
 def test_rules_are_learned(spark):
     good, bad = "word " * 3 + " ".join(f"w{i}" for i in range(80)), " ".join(f"w{i}#" for i in range(80))
     d = docs(spark, [good + f" {i}" if i % 2 else bad + f" {i}" for i in range(80)])
@@ -56,13 +89,35 @@ def test_targets():
     assert t["a"] == 20 and t["b"] == pytest.approx(295 * 2 / 3) and t[None] == pytest.approx(295 / 3)
 
 
-def test_splitting_tree_is_exact():
+def test_splitting_tree_is_exact(spark, monkeypatch):
     c = mixing.splitting_tree([7, 0, 30], 5, 1)
     assert c.sum(axis=0).tolist() == [7, 0, 30] and set(c.sum(axis=1)) <= {7, 8}
+    # the distributed tree is the same one, wherever it is cut
+    monkeypatch.setattr(mixing, "TOP_NODES", 3)
+    c = mixing.splitting_tree([70, 0, 301], 23, 4)
+    rows = {(r["__src"], r.shard): r.n for r in mixing.shard_counts(spark, ["a", "b", "c"], [70, 0, 301], 23, 4).collect()}
+    assert rows == {(s, h): c[h, i] for i, s in enumerate("abc") for h in range(23)}
+
+
+def test_shards_take_disjoint_blocks_as_the_tree_says(spark, monkeypatch):
+    """Whole blocks in the shards against the tree's counts, each block once a copy, and a partition for each shard."""
+    monkeypatch.setattr(mixing, "BLOCK_DOCS", 2)
+    d = docs(spark, [f"t{i} word" for i in range(400)], [f"s{i % 3}" for i in range(400)])
+    small = mixing._sized(d, "source", "text", ["doc_id", "text"], ["doc_id"])
+    got = mixing.plan(small, shards=8, seed=7).withColumn("block", F.xxhash64("__key")).collect()
+    assert all(len(set(r["__shards"])) <= len(r["__shards"]) <= 2 for r in got)
+    held = [0] * 8
+    for r in got:
+        for h in r["__shards"]:
+            held[h] += r["__size"]
+    assert max(held) <= 1.35 * min(held) and sum(held) == sum(r["__size"] * len(r["__shards"]) for r in got)
+    mixed = mixing.mix(d, shards=8)
+    sizes = mixed.groupBy(F.spark_partition_id().alias("p")).agg(F.sum(F.size(F.split("text", " "))).alias("n")).collect()
+    assert sorted(r.n for r in sizes) == sorted(held)
 
 
 def test_mix_is_bounded_and_repeatable(spark):
-    d = docs(spark, [f"t{i} " * (i % 9 + 1) for i in range(60)], [None if i % 7 == 0 else f"s{i % 3}" for i in range(60)]).drop("__w")
+    d = docs(spark, [f"t{i} " * (i % 9 + 1) for i in range(60)], [None if i % 7 == 0 else f"s{i % 3}" for i in range(60)])
     a, b = (sorted(r.doc_id for r in mixing.mix(x).collect()) for x in (d, d.repartition(3)))
     assert a == b and max(a.count(i) for i in a) <= 2
 
@@ -133,26 +188,44 @@ def brute_windows(texts, width):
 def test_repeated_windows(spark):
     share = " ".join(f"p{i}" for i in range(50))
     texts = [f"a b {share} c", f"{share} z", "x " * 80, None, "k " * 34, share[:100]]
-    got = [r["__kept"] for r in substrings.clean(docs(spark, texts).drop("__w"), bits=20).orderBy("doc_id").collect()]
+    got = [r["__kept"] for r in substrings.clean(docs(spark, texts), bits=20).orderBy("doc_id").collect()]
     assert got == brute_windows(texts, 35)
 
 
 def test_near_duplicates(spark):
     base = [f"w{i}" for i in range(60)]
     near = base[:30] + ["zzz"] + base[31:]
-    d = docs(spark, [" ".join(base), " ".join(near), " ".join(base).upper(), "other words here", None, "one", "ONE"]).drop("__w")
+    d = docs(spark, [" ".join(base), " ".join(near), " ".join(base).upper(), "other words here", None, "one", "ONE"])
     got = {r.doc_id: r.least for r in near_duplicates.classes(d, width=2).collect()}
     assert got == {0: 0, 1: 0, 2: 0, 3: 3, 4: 4, 5: 5, 6: 5}
     assert sorted(r.doc_id for r in near_duplicates.deduplicate(d, width=2).collect()) == [0, 3, 4, 5]
 
 
-def test_nearest(spark):
+def test_nearest(spark, monkeypatch):
+    """Recall comes through the codes: a tenth of the index is scored exactly, and random look-up tables lose the answers."""
+    rng = np.random.default_rng(0)
+    v = rng.normal(size=(1500, 16))
+    rows = [(i, [float(x) for x in v[i]]) for i in range(1500)] + [(1500, None), (1501, [0.0] * 16), (1502, [float("nan")] * 16), (1503, [1.0])]
+    d = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    monkeypatch.setattr(nearest, "INDEX_BLOCK", 400)  # several blocks
+
+    def recall(metric, **kw):
+        s = {"ip": v @ v.T, "cosine": (v @ v.T) / np.outer(np.linalg.norm(v, axis=1), np.linalg.norm(v, axis=1)), "l2": -((v[:, None] - v[None]) ** 2).sum(2)}[metric]
+        got = nearest.search(d, F.col("vec_id") % 50 == 0, k=10, metric=metric, **kw).collect()
+        assert len(got) == 300 and all(abs(r.score - s[r.query_id, r.vec_id]) < 1e-9 for r in got)
+        np.fill_diagonal(s, -np.inf)
+        return sum(r.vec_id in set(np.argsort(-s[r.query_id])[:10].tolist()) for r in got) / 300
+
+    assert all(recall(m) >= 0.9 for m in ("ip", "cosine", "l2"))
+    monkeypatch.setattr(nearest.Codebooks, "tables", lambda self, q: np.random.default_rng(1).normal(size=(len(q), *self.books.shape[:2])))
+    assert recall("ip") < 0.6
 
-    v = np.random.default_rng(0).normal(size=(300, 8))
-    rows = [(i, [float(x) for x in v[i]]) for i in range(300)] + [(300, None), (301, [0.0] * 8), (302, [float("nan")] * 8)]
-    got = nearest.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 20 == 0, k=5).collect()
-    hit = sum(r.vec_id in set(np.argsort(-np.where(np.arange(300) == r.query_id, -9e9, v @ v[r.query_id]))[:5].tolist()) for r in got)
-    assert len(got) == 75 and hit >= 0.9 * 75
+
+def test_equal_vectors_and_few_rows(spark):
+    rows = [(i, [1.0, 2.0]) for i in range(30)] + [(100, [3.0, 0.0]), (101, [0.0, -1.0])]
+    got = nearest.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id").isin(0, 100), k=3).orderBy("query_id", "rank").collect()
+    assert [(r.query_id, r.vec_id, r.score) for r in got] == [(0, 1, 5.0), (0, 2, 5.0), (0, 3, 5.0), (100, 0, 3.0), (100, 1, 3.0), (100, 2, 3.0)]
+    assert nearest.search(spark.createDataFrame(rows[:1], "vec_id long, embedding array<double>"), F.lit(True), k=3).count() == 0
 
 
 def test_pieces_give_the_librarys_ids():
@@ -170,6 +243,40 @@ def test_unigram_fold_is_viterbi(spark):
     assert {r.word: r.ids for r in pieces.segment(spark.createDataFrame([("abc",), ("aba",)], "word string"), u).collect()} == {"abc": [3, 5], "aba": [3, 1]}
 
 
+def test_unigram_texts_end_to_end(spark):
+    """Whole texts through the lattice, against the best of all segmentations of each word."""
+    import functools
+
+    rng = np.random.default_rng(5)
+    table = {f: float(-1 - 3 * rng.random()) for f in ["▁", "a", "b", "c", "▁a", "▁b", "ab", "bc", "ca", "abc", "▁ab", "cab", "bb"]}
+    u = pieces.Pieces(tuple((p, i + 3, s) for i, (p, s) in enumerate(table.items())), None, "unigram")
+    ident = {p: i for p, i, _ in u.rows}
+
+    def best(word):
+        @functools.cache
+        def upto(e):
+            return 0.0 if e == 0 else max([upto(e - 1) + u.lowest] + [upto(s) + table[word[s:e]] for s in range(e) if word[s:e] in table])
+
+        return upto(len(word))
+
+    texts = [" ".join("".join(rng.choice(list("abc"), int(rng.integers(1, 9)))) for _ in range(12)) for _ in range(20)] + ["abcx" + "abc" * 40, "x", None, ""]
+    got = {r.doc_id: r for r in pieces.encode(docs(spark, texts), u).collect()}
+    score = {i: table[p] for p, i in ident.items()}
+    for i, t in enumerate(texts):
+        words = re.findall(u.pattern, "▁" + t.replace(" ", "▁")) if t else []
+        assert sum(score.get(x, u.lowest) for x in got[i].ids) == pytest.approx(sum(map(best, words)))
+        assert got[i].round_trip == ("x" not in (t or ""))
+
+
+def test_every_text_decodes_to_itself(spark):
+    """Encoding, then decoding: each text whole; long words, blanks, line ends, bytes outside the table, chunks of few texts."""
+    p = pieces.Pieces.load()
+    texts = [None, "", " ", "a", " a  b ", "line\n\nline", "z" * 300, "ünïcödé 😀 中文 \u0000", "x " * 500, "\t", "e\u0301", "🏳️‍🌈" * 30]
+    d = docs(spark, texts).withColumn("ids", F.lit("clash"))
+    got = pieces.decode(pieces.encode(d, p), p, out="again").collect()
+    assert {r.doc_id: r.again for r in got} == {i: t or "" for i, t in enumerate(texts)} and all(r.round_trip for r in got)
+
+
 def test_main_text_parses_broken_pages():
     nodes, blocks = html_text.parse("<nav><a href=/x>Menu</a></nav><article><h1>T &amp; U</h1><p>one<p><b>two<br>x<p>three</article><footer>f</footer><script>var a='</p>'</script>")
     keep = html_text.decode(nodes, html_text.BoostedTrees().log_odds(html_text.measure(nodes, blocks)).tolist())
