@@ -8,8 +8,8 @@ priority and applies each that joins two neighbours, which is the library's merg
 
 Every different word of all texts goes that way, once; words of more than ``FOLD_CHARS`` characters, whose folds over arrays would cost
 their square, are merged with a heap (or by the same Viterbi) in a worker. Texts become chunks: the different words of a chunk, and each
-text as numbers of these words. Words meet the table of segmentations by a join on equality, chunks are put together again, and each
-text's ids are strung from its words' ids. Neither words nor ids ever reach the driver.
+text as numbers of these words. A word goes through the lattice once for each ``SLICE`` chunks, with the list of its places in them,
+chunks are put together again, and each text's ids are strung from its words' ids. Neither words nor ids ever reach the driver.
 
 Defined results: a null text has no ids; an empty one none either; characters outside the table become byte pieces; decoding ids gives
 the text back, unless it holds the space mark U+2581 itself. Input columns named like a result give way to it.
@@ -44,7 +44,9 @@ MARK = "▁"
 #: Words longer than this aren't folded in the lattice; the boundaries of shorter ones are bits of a long.
 FOLD_CHARS = 62
 #: Bytes of text in a chunk (a longer text is a chunk of its own), and words in a partition of the lattice.
-CHUNK_BYTES, LATTICE_WORDS = 16 << 20, 20_000
+CHUNK_BYTES, LATTICE_WORDS = 64 << 20, 20_000
+#: Chunks whose words are gathered together: a word's list of places is no longer than that.
+SLICE = 1_024
 
 
 @dataclass(frozen=True)
@@ -60,6 +62,11 @@ class Pieces:
     def longest(self) -> int:
         return max((len(p) for p, _, _ in self.rows), default=1)
 
+    @property
+    def packed(self) -> str:
+        """The type of packed ids."""
+        return "<u2" if max([self.unknown, (self.byte0 or 0) + 255, *(i for _, i, _ in self.rows)]) < 1 << 16 else "<u4"
+
     @property
     def lowest(self) -> float:
         """The score of a character outside the table."""
@@ -89,19 +96,23 @@ def normal(text: Column) -> Column:
 
 
 def lattice(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """``words`` (column word, all different) with ``edges``: array of (rank, s, e, id, score), by rank, then place.
+    """``words`` (column word, all different, with any columns of theirs) and ``edges``: array of (rank, s, e, id, score), by rank, then place.
 
-    Partitions hold about ``LATTICE_WORDS`` words, and stay as they are through explosion, join and grouping.
+    Rows that agree in ``word`` and ``slice``, if there is one, must lie in one partition: explosion, join and grouping keep them
+    there, so that nothing is shuffled. Words of more than ``FOLD_CHARS`` characters have no edges.
     """
     spark = words.sparkSession
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-words.count() // LATTICE_WORDS))
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
-    # as many rows as the table has pieces; the empty one keeps words that hold no piece
+    # as many rows as the table has pieces; the empty one carries a word's other columns, and keeps words that hold no piece
     table = F.broadcast(spark.createDataFrame([("", -1, -1, 0.0), *((p, k, i, float(s)) for k, (p, i, s) in enumerate(order))], "piece string, rank int, id int, score double"))
     n = F.length("word")
-    starts = words.repartition(parts, "word").select("word", F.posexplode(F.transform(F.sequence(F.lit(0), n - 1), lambda s: F.least(F.lit(pieces.longest), n - s))).alias("s", "most"))
-    subs = starts.select("word", "s", F.explode(F.sequence(F.when(F.col("s") == 0, 0).otherwise(1), F.col("most"))).alias("l")).select("word", "s", (F.col("s") + F.col("l")).alias("e"), F.substring("word", F.col("s") + 1, F.col("l")).alias("piece"))
-    edges = subs.join(table, "piece").groupBy("word").agg(F.sort_array(F.collect_list(F.struct("rank", "s", "e", "id", "score"))).alias("edges"))
+    keys = [c for c in ("word", "slice") if c in words.columns]
+    other = [c for c in words.columns if c not in keys]
+    last = F.when(n <= FOLD_CHARS, n - 1).otherwise(0)
+    starts = words.select(*keys, *other, F.posexplode(F.transform(F.sequence(F.lit(0), last), lambda s: F.when(n <= FOLD_CHARS, F.least(F.lit(pieces.longest), n - s)).otherwise(0))).alias("s", "most"))
+    subs = starts.select(*keys, "s", F.explode(F.sequence(F.when(F.col("s") == 0, 0).otherwise(1), F.col("most"))).alias("l"), *other)
+    subs = subs.select(*keys, "s", (F.col("s") + F.col("l")).alias("e"), F.substring("word", F.col("s") + 1, F.col("l")).alias("piece"), *(F.when(F.col("l") == 0, F.col(c)).alias(c) for c in other))
+    edges = subs.join(table, "piece").groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("rank", "s", "e", "id", "score"))).alias("edges"), *(F.first(c, True).alias(c) for c in other))
     return edges.withColumn("edges", F.slice("edges", F.lit(2), F.size("edges")))
 
 
@@ -134,7 +145,9 @@ def _is_cut(bits: Column, at: Column) -> Column:
 
 
 def segment(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """(word, ids) for each different word of at most ``FOLD_CHARS`` characters: the fold over its lattice."""
+    """``words`` with ``ids``, the fold over each word's lattice; null for words of more than ``FOLD_CHARS`` characters."""
+    other = [F.col(c) for c in words.columns if c != "word"]
+    fits = F.length("word") <= FOLD_CHARS
     lat = lattice(words, pieces)
     n = F.length("word")
     if pieces.kind == "bpe":
@@ -144,13 +157,13 @@ def segment(words: DataFrame, pieces: Pieces) -> DataFrame:
             return F.when((x["e"] - x["s"] > 1) & (F.bit_count(inner) == 1) & _is_cut(b, x["s"]) & _is_cut(b, x["e"]), b.bitwiseXOR(inner)).otherwise(b)
 
         every = F.call_function("shiftleft", F.lit(1).cast("long"), n + 1) - 1
-        lat = fence(lat, __bits=F.aggregate("edges", every, merge))
+        lat = fence(lat, __bits=F.when(fits, F.aggregate("edges", every, merge)))
         bits = F.col("__bits")
         last = F.filter("edges", lambda x: _is_cut(bits, x["s"]) & _is_cut(bits, x["e"]) & (_between(bits, x["s"], x["e"]) == 0))
         lat = fence(lat, __last=F.sort_array(F.transform(last, lambda x: F.struct(x["s"].alias("s"), x["id"].alias("id")))))
         cuts = F.filter(F.sequence(F.lit(0), n), lambda i: _is_cut(bits, i))
         ids = F.when(F.size("__last") == F.bit_count(bits) - 1, F.transform("__last", lambda x: x["id"])).otherwise(_ids(cuts, pieces))
-        return lat.select("word", ids.alias("ids"))
+        return lat.select("word", *other, F.when(fits, ids).alias("ids"))
     low = pieces.lowest
     state = F.array(F.struct(F.lit(0.0).alias("w"), F.lit(0).alias("s")))
 
@@ -159,10 +172,10 @@ def segment(words: DataFrame, pieces: Pieces) -> DataFrame:
         into = F.transform(F.filter(F.col("edges"), lambda x: x["e"] == e), lambda x: F.struct((F.get(b, x["s"])["w"] + x["score"]).alias("w"), x["s"].alias("s")))
         return F.concat(b, F.array(F.array_max(F.concat(F.array(alone), into))))
 
-    lat = fence(lat, __b=F.aggregate(F.sequence(F.lit(1), n), state, best))
+    lat = fence(lat, __b=F.when(fits, F.aggregate(F.sequence(F.lit(1), n), state, best)))
     back = F.aggregate(F.sequence(F.lit(1), n), F.array(n), lambda c, _: F.when(F.get(c, F.lit(0)) > 0, F.concat(F.array(F.get(F.col("__b"), F.get(c, F.lit(0)))["s"]), c)).otherwise(c))
     lat = fence(lat, __cuts=back)
-    return lat.select("word", _ids(F.col("__cuts"), pieces).alias("ids"))
+    return lat.select("word", *other, F.when(fits, _ids(F.col("__cuts"), pieces)).alias("ids"))
 
 
 def viterbi_word(word: str, score: dict[str, float], ident: dict[str, int], low: float, longest: int, byte0: int | None, unknown: int = 0) -> list[int]:
@@ -184,14 +197,15 @@ def viterbi_word(word: str, score: dict[str, float], ident: dict[str, int], low:
 
 
 def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """(word, ids, fine) of each different word; ``fine``: its pieces spell it again."""
-    short = F.length("word") <= FOLD_CHARS
-    seg = segment(words.where(short), pieces).unionByName(words.where(~short).select("word", F.lit(None).cast("array<int>").alias("ids")))
+    """(chunk, at, ids, fine) for each place of the words (word, slice, places); ``fine``: the word's pieces spell it again.
+
+    Ids are packed numbers of two bytes, or four where the table needs them.
+    """
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
-    shared = words.sparkSession.sparkContext.broadcast((order, pieces.byte0, pieces.unknown, pieces.kind, pieces.lowest, pieces.longest))  # the piece table
+    shared = words.sparkSession.sparkContext.broadcast((order, pieces.byte0, pieces.unknown, pieces.kind, pieces.lowest, pieces.longest, pieces.packed))  # the piece table
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order, byte0, unknown, kind, low, longest = shared.value
+        order, byte0, unknown, kind, low, longest, packed = shared.value
         rank, ident = {p: k for k, (p, _, _) in enumerate(order)}, {p: i for p, i, _ in order}
         score, piece = {p: x for p, _, x in order}, {i: p for p, i, _ in order}
 
@@ -199,8 +213,8 @@ def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
             return merge_word(word, rank, ident, byte0, unknown) if kind == "bpe" else viterbi_word(word, score, ident, low, longest, byte0, unknown)
 
         for b in batches:
-            spelt = b.column(0).to_pylist()
-            got = [alone(w) if x is None else x for w, x in zip(spelt, b.column(1).to_pylist(), strict=True)]
+            spelt, places = b.column(0).to_pylist(), b.column(1)
+            got = [alone(w) if x is None else x for w, x in zip(spelt, b.column(2).to_pylist(), strict=True)]
             fine = []
             for w, x in zip(spelt, got, strict=True):
                 names = list(map(piece.get, x))
@@ -209,9 +223,13 @@ def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
                 else:
                     raw = b"".join(p.encode() if p is not None else bytes([i - byte0]) if byte0 is not None and 0 <= i - byte0 < 256 else b"?" for i, p in zip(x, names, strict=True))
                     fine.append(raw == w.encode("utf-8", "surrogatepass"))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int32())), pa.array(fine, pa.bool_())], names=["word", "ids", "fine"])
+            times = places.value_lengths().to_numpy(zero_copy_only=False)
+            flat = places.flatten()
+            of = pa.array(np.repeat(np.arange(len(spelt)), times))
+            ids = pa.array([np.array(x, dtype=packed).tobytes() for x in got], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.compute.struct_field(flat, [0]), pa.compute.struct_field(flat, [1]), ids.take(of), pa.array(fine, pa.bool_()).take(of)], names=["chunk", "at", "ids", "fine"])
 
-    return seg.select("word", "ids").mapInArrow(finish, "word string, ids array<int>, fine boolean")
+    return segment(words, pieces).select("word", "places", "ids").mapInArrow(finish, "chunk long, at int, ids binary, fine boolean")
 
 
 def merge_word(word: str, rank: dict[str, int], ident: dict[str, int], byte0: int | None, unknown: int = 0) -> list[int]:
@@ -293,6 +311,20 @@ class _Numbers(dict):
         return n
 
 
+def _packed(numbers: np.ndarray) -> bytes:
+    """Numbers by planes of bytes, the highest planes left out where all are zero, compressed."""
+    planes = numbers.view(np.uint8).reshape(-1, 4).T
+    used = 4 if len(numbers) and numbers.max() >> 24 else 3 if len(numbers) and numbers.max() >> 16 else 2
+    return bytes([used]) + zlib.compress(planes[:used].tobytes(), 1)
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    planes = np.frombuffer(zlib.decompress(raw[1:]), dtype=np.uint8).reshape(raw[0], -1)
+    out = np.zeros((planes.shape[1], 4), dtype=np.uint8)
+    out[:, : raw[0]] = planes.T
+    return out.view("<u4")[:, 0]
+
+
 def _chunks(docs: DataFrame, keep: list[str], text: str, pieces: Pieces) -> DataFrame:
     """Rows of chunks (``chunk``): their different words (``at``, ``word``), and their texts (``doc``, ``codes``: packed numbers of words).
 
@@ -325,7 +357,7 @@ def _chunks(docs: DataFrame, keep: list[str], text: str, pieces: Pieces) -> Data
             docs_.append(pa.StructArray.from_arrays(b.columns[:n_keep], fields=[b.schema.field(i) for i in range(n_keep)]))
             for t in texts.to_pylist():
                 words = find(MARK + t.replace(" ", MARK)) if t else []
-                codes.append(zlib.compress(np.fromiter(map(number.__getitem__, words), dtype="<i4", count=len(words)).tobytes(), 1))
+                codes.append(_packed(np.fromiter(map(number.__getitem__, words), dtype="<u4", count=len(words))))
                 marked.append(t is not None and MARK in t)
                 size += len(t or "")
             if size >= CHUNK_BYTES:
@@ -348,50 +380,54 @@ def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[st
     plain = [f"c{i}" for i in range(len(keep))] or ["none"]
     d = docs.select(*([F.col(f"`{c}`").alias(x) for c, x in zip(keep, plain, strict=True)] or [F.lit(0).alias("none")]), F.col(f"`{text}`").alias("text"))
     folder = f"{shared_folder(spark)}/chunks"
-    _chunks(d, plain, "text", pieces).write.parquet(folder)
+    _chunks(d, plain, "text", pieces).write.option("compression", "zstd").parquet(folder)
     table = spark.read.parquet(folder)
-    spelt = table.where(F.col("word").isNotNull()).select("chunk", "at", "word")
-    known = segmentations(spelt.select("word").distinct(), pieces)
-    words = spelt.join(known, "word").select("chunk", F.lit(0).alias("kind"), "at", "ids", "fine", F.lit(None).cast(table.schema["doc"].dataType).alias("doc"), F.lit(None).cast("binary").alias("codes"))
-    texts = table.where(F.col("codes").isNotNull()).select("chunk", F.lit(1).alias("kind"), F.lit(0).alias("at"), F.lit(None).cast("array<int>").alias("ids"), (~F.col("marked")).alias("fine"), "doc", "codes")
-    rows = words.union(texts).repartition("chunk").sortWithinPartitions("chunk", "kind")
-    byte0 = pieces.byte0
+    spelt = table.where(F.col("word").isNotNull()).select("word", "chunk", "at")
+    chunks = spelt.where(F.col("at") == 0).count()
+    slices = max(1, -(-2 * chunks // SLICE) if chunks > SLICE else 1)  # a hash deals chunks to slices of half that size on average
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-spelt.count() // (2 * LATTICE_WORDS)))
+    spelt = spelt.withColumn("slice", F.pmod(F.xxhash64("chunk"), F.lit(slices)).cast("int")).repartition(parts, "word", "slice")
+    gathered = spelt.groupBy("word", "slice").agg(F.collect_list(F.struct("chunk", "at")).alias("places"))
+    none = F.lit(None).cast(table.schema["doc"].dataType)
+    words = segmentations(gathered, pieces).select("chunk", "at", F.col("ids").alias("data"), "fine", none.alias("doc"))
+    texts = table.where(F.col("codes").isNotNull()).select("chunk", F.lit(-1).alias("at"), F.col("codes").alias("data"), (~F.col("marked")).alias("fine"), "doc")
+    # words first, by their numbers
+    rows = words.union(texts).repartition("chunk").sortWithinPartitions("chunk", (F.col("at") < 0), "at")
+    byte0, packed = pieces.byte0, pieces.packed
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, at, flat, fine, ready = None, [], [], [], None
+        now, flat, fine, ready = None, [], [], None
+        size = np.dtype(packed).itemsize
 
         for b in batches:
-            chunk, kind = (b.column(i).to_numpy() for i in (0, 1))
-            cut = [0, *(np.flatnonzero((chunk[1:] != chunk[:-1]) | (kind[1:] != kind[:-1])) + 1).tolist(), len(chunk)]
+            chunk, text_row = b.column(0).to_numpy(), b.column(1).to_numpy() < 0
+            cut = [0, *(np.flatnonzero((chunk[1:] != chunk[:-1]) | (text_row[1:] != text_row[:-1])) + 1).tolist(), len(chunk)]
             for i, j in zip(cut[:-1], cut[1:], strict=True):
                 x = b.slice(i, j - i)
                 if not len(x):
                     continue
                 if chunk[i] != now:
-                    now, at, flat, fine, ready = chunk[i], [], [], [], None
-                if kind[i] == 0:
-                    at.append(x.column(2).to_numpy())
-                    flat.append(x.column(3))
-                    fine.append(x.column(4).to_numpy(zero_copy_only=False))
+                    now, flat, fine, ready = chunk[i], [], [], None
+                if not text_row[i]:
+                    flat += x.column(2).to_pylist()
+                    fine.append(x.column(3).to_numpy(zero_copy_only=False))
                     continue
-                if ready is None:  # all words of the chunk are here: their ids by number
-                    held = pa.chunked_array(flat, pa.list_(pa.int32())).combine_chunks() if flat else pa.array([], pa.list_(pa.int32()))
-                    place = np.argsort(np.concatenate(at)) if at else np.zeros(0, dtype=np.int64)
-                    held = held.take(pa.array(place))
-                    values, ends = held.flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(held.value_lengths().to_numpy(zero_copy_only=False))]).astype(np.int64)
-                    ready = values, ends[:-1], np.diff(ends), np.concatenate(fine)[place] if fine else np.zeros(0, dtype=bool)
+                if ready is None:  # all words of the chunk are here, in the order of their numbers
+                    length = np.fromiter(map(len, flat), dtype=np.int64, count=len(flat)) // size
+                    ready = np.frombuffer(b"".join(flat), dtype=packed), np.cumsum(length) - length, length, np.concatenate(fine) if fine else np.zeros(0, dtype=bool)
+                    flat, fine = [], []
                 values, start, length, good = ready
                 for lo in range(0, len(x), 256):
                     part = x.slice(lo, 256)
-                    got, ok = [], part.column(4).to_numpy(zero_copy_only=False).copy()
-                    for k, raw in enumerate(part.column(6).to_pylist()):
-                        w = np.frombuffer(zlib.decompress(raw), dtype="<i4")
+                    got, ok = [], part.column(3).to_numpy(zero_copy_only=False).copy()
+                    for k, raw in enumerate(part.column(2).to_pylist()):
+                        w = _unpacked(raw)
                         n = length[w]
                         stop = np.cumsum(n)
                         where = np.arange(int(stop[-1]) if len(stop) else 0) + np.repeat(start[w] - stop + n, n)
                         got.append(values[where].astype("<i4"))
                         ok[k] &= bool(good[w].all())
-                    doc = part.column(5)
+                    doc = part.column(4)
                     cols = [*(doc.field(i) if not doc.offset else pa.compute.struct_field(doc, [i]) for i in range(doc.type.num_fields))]
                     cols = [c if len(c) == len(part) else c.slice(doc.offset, len(part)) for c in cols]
                     cols += [pa.array([len(a) for a in got], pa.int64()), pa.array([int(((a >= byte0) & (a < byte0 + 256)).sum()) if byte0 is not None else 0 for a in got], pa.int64()), pa.array(ok, pa.bool_()), pa.array([hashlib.sha256(a.tobytes()).hexdigest() for a in got], pa.string())]
@@ -400,7 +436,7 @@ def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[st
                     yield pa.RecordBatch.from_arrays(cols, names=[*plain, *RESULTS[:4], *["ids"] * ids])
 
     fields = [d.schema[c] for c in plain] + [StructField("n_tokens", LongType()), StructField("n_byte_tokens", LongType()), StructField("round_trip", BooleanType()), StructField("ids_sha256", StringType())] + [StructField("ids", ArrayType(IntegerType()))] * ids
-    out = rows.select("chunk", "kind", "at", "ids", "fine", "doc", "codes").mapInArrow(run, StructType(fields))
+    out = rows.select("chunk", "at", "data", "fine", "doc").mapInArrow(run, StructType(fields))
     return out.select(*(F.col(x).alias(c) for c, x in zip(keep, plain, strict=False)), *RESULTS[:4], *["ids"] * ids)
 
 
