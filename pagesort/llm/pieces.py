@@ -6,6 +6,9 @@ with Spark's ``aggregate`` gives the word's segmentation. For unigram tables the
 priorities, not likelihoods, and Viterbi over them does not give its segmentation; for such tables the fold takes the lattice's edges by
 priority and applies each that joins two neighbours, which is the library's merge order.
 
+For byte-pair tables, words are also cut between two characters that stand together in no piece: no merge can join them, so that the
+parts are words of their own.
+
 Every different word of all texts goes that way, once; words of more than ``FOLD_CHARS`` characters, whose folds over arrays would cost
 their square, are merged with a heap (or by the same Viterbi) in a worker. Texts become chunks: the different words of a chunk, and each
 text as numbers of these words. A word goes through the lattice once for each ``SLICE`` chunks, with the list of its places in them,
@@ -45,6 +48,8 @@ MARK = "▁"
 FOLD_CHARS = 62
 #: Bytes of text in a chunk (a longer text is a chunk of its own), and words in a partition of the lattice.
 CHUNK_BYTES, LATTICE_WORDS = 64 << 20, 20_000
+#: Characters of a text that are looked at together when it is cut.
+SPLIT_CHARS = 1 << 20
 #: Chunks whose words are gathered together: a word's list of places is no longer than that.
 SLICE = 1_024
 
@@ -81,6 +86,11 @@ class Pieces:
             return f"{MARK}+[^{MARK}]*|[^{MARK}]+"
         return f"\n|{MARK}+[^{MARK}\n]*|[^{MARK}\n]+"
 
+    @property
+    def joined(self) -> frozenset[str] | None:
+        """The pairs of characters that stand together in a piece, for byte-pair tables."""
+        return frozenset(p[i : i + 2] for p, _, _ in self.rows for i in range(len(p) - 1)) if self.kind == "bpe" else None
+
     @classmethod
     def load(cls, path: str = MODEL) -> Pieces:
         import sentencepiece
@@ -96,15 +106,19 @@ def normal(text: Column) -> Column:
 
 
 def lattice(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """``words`` (column word, all different, with any columns of theirs) and ``edges``: array of (rank, s, e, id, score), by rank, then place.
+    """``words`` (column word, all different, with any columns of theirs) and ``edges``: array of (s, e, id, score), by rank, then place.
+
+    Edges of byte-pair tables have no score, and are grouped and sorted as longs: 27 bits of rank, 6 of each end, 24 of the id.
 
     Rows that agree in ``word`` and ``slice``, if there is one, must lie in one partition: explosion, join and grouping keep them
     there, so that nothing is shuffled. Words of more than ``FOLD_CHARS`` characters have no edges.
     """
     spark = words.sparkSession
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
+    if pieces.kind == "bpe" and max([0, *(i for _, i, _ in order)]) >> 24:
+        raise ValueError("ids of more than 24 bits")
     # as many rows as the table has pieces; the empty one carries a word's other columns, and keeps words that hold no piece
-    table = F.broadcast(spark.createDataFrame([("", -1, -1, 0.0), *((p, k, i, float(s)) for k, (p, i, s) in enumerate(order))], "piece string, rank int, id int, score double"))
+    table = F.broadcast(spark.createDataFrame([("", -1, -1, 0.0, -1), *((p, k, i, float(s), (k << 36) + i) for k, (p, i, s) in enumerate(order))], "piece string, rank int, id int, score double, edge long"))
     n = F.length("word")
     keys = [c for c in ("word", "slice") if c in words.columns]
     other = [c for c in words.columns if c not in keys]
@@ -112,8 +126,16 @@ def lattice(words: DataFrame, pieces: Pieces) -> DataFrame:
     starts = words.select(*keys, *other, F.posexplode(F.transform(F.sequence(F.lit(0), last), lambda s: F.when(n <= FOLD_CHARS, F.least(F.lit(pieces.longest), n - s)).otherwise(0))).alias("s", "most"))
     subs = starts.select(*keys, "s", F.explode(F.sequence(F.when(F.col("s") == 0, 0).otherwise(1), F.col("most"))).alias("l"), *other)
     subs = subs.select(*keys, "s", (F.col("s") + F.col("l")).alias("e"), F.substring("word", F.col("s") + 1, F.col("l")).alias("piece"), *(F.when(F.col("l") == 0, F.col(c)).alias(c) for c in other))
-    edges = subs.join(table, "piece").groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("rank", "s", "e", "id", "score"))).alias("edges"), *(F.first(c, True).alias(c) for c in other))
-    return edges.withColumn("edges", F.slice("edges", F.lit(2), F.size("edges")))
+    edge = F.col("edge") + F.col("s").cast("long") * (1 << 30) + F.col("e").cast("long") * (1 << 24) if pieces.kind == "bpe" else F.struct("rank", "s", "e", "id", "score")
+    edges = subs.join(table, "piece").groupBy(*keys).agg(F.sort_array(F.collect_list(edge)).alias("__edges"), *(F.first(c, True).alias(c) for c in other))
+
+    def named(x):
+        if pieces.kind != "bpe":
+            return F.struct(x["s"].alias("s"), x["e"].alias("e"), x["id"].alias("id"), x["score"].alias("score"))
+        low = F.lit(63).cast("long")
+        return F.struct(F.shiftright(x, 30).bitwiseAND(low).cast("int").alias("s"), F.shiftright(x, 24).bitwiseAND(low).cast("int").alias("e"), x.bitwiseAND(F.lit((1 << 24) - 1).cast("long")).cast("int").alias("id"))
+
+    return fence(edges, edges=F.transform(F.slice("__edges", F.lit(2), F.size("__edges")), named)).drop("__edges")
 
 
 def _bytes(word: Column, s: Column, e: Column, pieces: Pieces) -> Column:
@@ -197,9 +219,10 @@ def viterbi_word(word: str, score: dict[str, float], ident: dict[str, int], low:
 
 
 def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
-    """(chunk, at, ids, fine) for each place of the words (word, slice, places); ``fine``: the word's pieces spell it again.
+    """(chunk, data, at, size, fine): ids of the places of the words (word, slice, places), a row for each chunk of a batch.
 
-    Ids are packed numbers of two bytes, or four where the table needs them.
+    ``data`` has the ids of all words of the row, as numbers of two bytes, or four where the table needs them; ``at`` the words'
+    numbers, ``size`` how many ids each has, and ``fine`` whether its pieces spell it again.
     """
     order = sorted(pieces.rows, key=lambda r: (-r[2], r[1]))
     shared = words.sparkSession.sparkContext.broadcast((order, pieces.byte0, pieces.unknown, pieces.kind, pieces.lowest, pieces.longest, pieces.packed))  # the piece table
@@ -212,6 +235,7 @@ def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
         def alone(word):
             return merge_word(word, rank, ident, byte0, unknown) if kind == "bpe" else viterbi_word(word, score, ident, low, longest, byte0, unknown)
 
+        kinds = [pa.int64(), *[pa.binary()] * 4]
         for b in batches:
             spelt, places = b.column(0).to_pylist(), b.column(1)
             got = [alone(w) if x is None else x for w, x in zip(spelt, b.column(2).to_pylist(), strict=True)]
@@ -225,11 +249,17 @@ def segmentations(words: DataFrame, pieces: Pieces) -> DataFrame:
                     fine.append(raw == w.encode("utf-8", "surrogatepass"))
             times = places.value_lengths().to_numpy(zero_copy_only=False)
             flat = places.flatten()
-            of = pa.array(np.repeat(np.arange(len(spelt)), times))
-            ids = pa.array([np.array(x, dtype=packed).tobytes() for x in got], pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.compute.struct_field(flat, [0]), pa.compute.struct_field(flat, [1]), ids.take(of), pa.array(fine, pa.bool_()).take(of)], names=["chunk", "at", "ids", "fine"])
+            chunk, at = (pa.compute.struct_field(flat, [i]).to_numpy(zero_copy_only=False) for i in (0, 1))
+            of, good = np.repeat(np.arange(len(spelt)), times), np.array(fine, dtype=bool)
+            raw, sizes = [np.array(x, dtype=packed).tobytes() for x in got], np.fromiter(map(len, got), dtype="<u4", count=len(got))
+            by = np.lexsort((at, chunk))
+            rows = []
+            for some in np.split(by, np.flatnonzero(np.diff(chunk[by])) + 1) if len(by) else ():
+                w = of[some]
+                rows.append((int(chunk[some[0]]), b"".join([raw[k] for k in w]), _packed(np.diff(at[some], prepend=0).astype("<u4")), _packed(sizes[w]), np.packbits(good[w]).tobytes()))
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), kinds, strict=True)] if rows else [pa.array([], t) for t in kinds], names=["chunk", "data", "at", "size", "fine"])
 
-    return segment(words, pieces).select("word", "places", "ids").mapInArrow(finish, "chunk long, at int, ids binary, fine boolean")
+    return segment(words, pieces).select("word", "places", "ids").mapInArrow(finish, "chunk long, data binary, at binary, size binary, fine binary")
 
 
 def merge_word(word: str, rank: dict[str, int], ident: dict[str, int], byte0: int | None, unknown: int = 0) -> list[int]:
@@ -311,6 +341,28 @@ class _Numbers(dict):
         return n
 
 
+def _splitter(pattern: str, joined: frozenset[str] | None):
+    """Cuts a marked text into words: by the pattern, or between any two characters that aren't ``joined``, which holds the pattern's cuts too."""
+    if joined is None:
+        return re.compile(pattern).findall
+    letters = sorted({c for pair in joined for c in pair})
+    place = np.zeros(0x110000, dtype=np.uint16 if len(letters) < 0xFFFF else np.uint32)
+    place[[ord(c) for c in letters]] = np.arange(1, len(letters) + 1)
+    stays = np.zeros((len(letters) + 1, len(letters) + 1), dtype=bool)
+    for a, b in joined:
+        stays[place[ord(a)], place[ord(b)]] = True
+
+    def split(text: str) -> list[str]:
+        cuts = [np.zeros(1, dtype=np.int64)]
+        for lo in range(0, len(text), SPLIT_CHARS):
+            at = place[np.frombuffer(text[lo : lo + SPLIT_CHARS + 1].encode("utf-32-le", "surrogatepass"), dtype="<u4")]
+            cuts.append(np.flatnonzero(~stays[at[:-1], at[1:]]) + (lo + 1))
+        every = [*np.concatenate(cuts).tolist(), len(text)]
+        return [text[i:j] for i, j in zip(every[:-1], every[1:], strict=True)]
+
+    return split
+
+
 def _packed(numbers: np.ndarray) -> bytes:
     """Numbers by planes of bytes, the highest planes left out where all are zero, compressed."""
     planes = numbers.view(np.uint8).reshape(-1, 4).T
@@ -330,13 +382,13 @@ def _chunks(docs: DataFrame, keep: list[str], text: str, pieces: Pieces) -> Data
 
     A chunk is named by its task and its place in it. The table is written before both kinds of rows are read.
     """
-    pattern = pieces.pattern
+    pattern, joined = pieces.pattern, pieces.joined
     doc_type = StructType([docs.schema[c] for c in keep])
     schema = StructType([StructField("chunk", LongType()), StructField("at", IntegerType()), StructField("word", StringType()), StructField("doc", doc_type), StructField("marked", BooleanType()), StructField("codes", BinaryType())])
     n_keep = len(keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        find, task = re.compile(pattern).findall, TaskContext.get().partitionId()
+        find, task = _splitter(pattern, joined), TaskContext.get().partitionId()
         number, docs_, codes, marked, size, at = _Numbers(), [], [], [], 0, 0
 
         def chunk(spelt, docs_, marked, codes, at):
@@ -389,37 +441,39 @@ def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[st
     spelt = spelt.withColumn("slice", F.pmod(F.xxhash64("chunk"), F.lit(slices)).cast("int")).repartition(parts, "word", "slice")
     gathered = spelt.groupBy("word", "slice").agg(F.collect_list(F.struct("chunk", "at")).alias("places"))
     none = F.lit(None).cast(table.schema["doc"].dataType)
-    words = segmentations(gathered, pieces).select("chunk", "at", F.col("ids").alias("data"), "fine", none.alias("doc"))
-    texts = table.where(F.col("codes").isNotNull()).select("chunk", F.lit(-1).alias("at"), F.col("codes").alias("data"), (~F.col("marked")).alias("fine"), "doc")
-    # words first, by their numbers
-    rows = words.union(texts).repartition("chunk").sortWithinPartitions("chunk", (F.col("at") < 0), "at")
+    words = segmentations(gathered, pieces).select("chunk", F.lit(False).alias("is_text"), "data", "at", "size", "fine", none.alias("doc"))
+    nothing = F.lit(None).cast("binary")
+    texts = table.where(F.col("codes").isNotNull()).select("chunk", F.lit(True), F.col("codes"), nothing, nothing, F.when(F.col("marked"), F.lit(b"\x00")).otherwise(F.lit(b"\x01")), "doc")
+    rows = words.union(texts).repartition("chunk").sortWithinPartitions("chunk", "is_text")  # words first
     byte0, packed = pieces.byte0, pieces.packed
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, flat, fine, ready = None, [], [], None
+        now, flat, ready = None, [], None
         size = np.dtype(packed).itemsize
 
         for b in batches:
-            chunk, text_row = b.column(0).to_numpy(), b.column(1).to_numpy() < 0
+            chunk, text_row = b.column(0).to_numpy(), b.column(1).to_numpy(zero_copy_only=False)
             cut = [0, *(np.flatnonzero((chunk[1:] != chunk[:-1]) | (text_row[1:] != text_row[:-1])) + 1).tolist(), len(chunk)]
             for i, j in zip(cut[:-1], cut[1:], strict=True):
                 x = b.slice(i, j - i)
                 if not len(x):
                     continue
                 if chunk[i] != now:
-                    now, flat, fine, ready = chunk[i], [], [], None
+                    now, flat, ready = chunk[i], [], None
                 if not text_row[i]:
-                    flat += x.column(2).to_pylist()
-                    fine.append(x.column(3).to_numpy(zero_copy_only=False))
+                    for data, places, sizes, fine in zip(*(x.column(k).to_pylist() for k in (2, 3, 4, 5)), strict=True):
+                        places = np.cumsum(_unpacked(places), dtype=np.int64)
+                        flat.append((np.frombuffer(data, dtype=packed), places, _unpacked(sizes), np.unpackbits(np.frombuffer(fine, dtype=np.uint8), count=len(places)).astype(bool)))
                     continue
-                if ready is None:  # all words of the chunk are here, in the order of their numbers
-                    length = np.fromiter(map(len, flat), dtype=np.int64, count=len(flat)) // size
-                    ready = np.frombuffer(b"".join(flat), dtype=packed), np.cumsum(length) - length, length, np.concatenate(fine) if fine else np.zeros(0, dtype=bool)
-                    flat, fine = [], []
+                if ready is None:  # all words of the chunk are here
+                    values, at, times, fine = (np.concatenate(c) for c in zip(*flat, strict=True)) if flat else (np.zeros(0, packed), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool))
+                    flat, start, length, good = [], np.zeros(len(at), np.int64), np.zeros(len(at), np.int64), np.zeros(len(at), bool)
+                    start[at], length[at], good[at] = np.cumsum(times, dtype=np.int64) - times, times, fine
+                    ready = values, start, length, good
                 values, start, length, good = ready
                 for lo in range(0, len(x), 256):
                     part = x.slice(lo, 256)
-                    got, ok = [], part.column(3).to_numpy(zero_copy_only=False).copy()
+                    got, ok = [], np.array([f == b"\x01" for f in part.column(5).to_pylist()], dtype=bool)
                     for k, raw in enumerate(part.column(2).to_pylist()):
                         w = _unpacked(raw)
                         n = length[w]
@@ -427,7 +481,7 @@ def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[st
                         where = np.arange(int(stop[-1]) if len(stop) else 0) + np.repeat(start[w] - stop + n, n)
                         got.append(values[where].astype("<i4"))
                         ok[k] &= bool(good[w].all())
-                    doc = part.column(4)
+                    doc = part.column(6)
                     cols = [*(doc.field(i) if not doc.offset else pa.compute.struct_field(doc, [i]) for i in range(doc.type.num_fields))]
                     cols = [c if len(c) == len(part) else c.slice(doc.offset, len(part)) for c in cols]
                     cols += [pa.array([len(a) for a in got], pa.int64()), pa.array([int(((a >= byte0) & (a < byte0 + 256)).sum()) if byte0 is not None else 0 for a in got], pa.int64()), pa.array(ok, pa.bool_()), pa.array([hashlib.sha256(a.tobytes()).hexdigest() for a in got], pa.string())]
@@ -436,7 +490,7 @@ def encode(docs: DataFrame, pieces: Pieces, *, text: str = "text", keep: list[st
                     yield pa.RecordBatch.from_arrays(cols, names=[*plain, *RESULTS[:4], *["ids"] * ids])
 
     fields = [d.schema[c] for c in plain] + [StructField("n_tokens", LongType()), StructField("n_byte_tokens", LongType()), StructField("round_trip", BooleanType()), StructField("ids_sha256", StringType())] + [StructField("ids", ArrayType(IntegerType()))] * ids
-    out = rows.select("chunk", "at", "data", "fine", "doc").mapInArrow(run, StructType(fields))
+    out = rows.select("chunk", "is_text", "data", "at", "size", "fine", "doc").mapInArrow(run, StructType(fields))
     return out.select(*(F.col(x).alias(c) for c, x in zip(keep, plain, strict=False)), *RESULTS[:4], *["ids"] * ids)
 
 
