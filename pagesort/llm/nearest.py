@@ -1,13 +1,16 @@
 """Approximate nearest neighbours by additive quantisation.
 
-Vectors are coded as sums of full-dimensional codewords, one from each codebook: codebooks come from residual clustering of a bounded
-sample, codes from a beam search over all books, with the norm of each coded vector stored. A query's table of inner products with all
-codewords scores a code by look-ups and sums; the best are scored again exactly, in double precision, on the original vectors.
+Vectors are coded by their direction from a common centre, as sums of full-dimensional codewords, one from each codebook, with their
+length from the centre stored: neither an offset that all share nor a few long vectors take the words away from the rest. Codebooks come
+from residual clustering of a bounded sample, the longest vectors among it, codes from a beam search over all books. A query's table of
+inner products with all codewords scores a code by look-ups and sums; the best are scored again exactly, in double precision, on the
+original vectors.
 
 Equal vectors share one code; the index holds a row for each different vector with the smallest of its ids, as many as an answer can
 show. The scan moves codes and ids only: blocks of codes meet blocks of queries in tasks of bounded memory, each of which sends on the
-best of its block by look-ups. They are merged to one shortlist a query, a tenth of the index at most and ``shortlist`` vectors, and
-only that is scored exactly, after the merge, on vectors fetched by id.
+best of its block by look-ups. They are merged to one shortlist a query, and only that is scored exactly, after the merge, on vectors
+fetched by id. The shortlist's length is measured: some queries are answered by brute force, and it is as long as it takes to hold nearly
+all of their nearest vectors, whatever part of the index that is; ``shortlist`` (or a tenth of a small index) where less would do.
 
 Defined results: vectors that are null, zero, of another length than most (the length of the sample's first by count) or that hold
 nulls or non-finite numbers take no part; ties go to the smaller id; fewer candidates than k give them all; ids are unique or equal
@@ -31,8 +34,10 @@ ship(__name__)
 TRAINING_VECTORS = 8_192
 BOOKS, WORDS, BEAM = 32, 64, 4
 INDEX_BLOCK, QUERY_BLOCK = 65_536, 4_096
-#: Vectors scored exactly for each query, at most; never more than a tenth of the index (but twice the answers).
+#: Vectors scored exactly for each query, where the measured queries need no more (of a small index a tenth, but twice the answers).
 SHORTLIST = 256
+#: So many queries are answered by brute force to measure the shortlist, which holds this share of their nearest vectors at least.
+MEASURED, HELD = 64, 0.99
 #: The queries' vectors are broadcast to the exact scoring up to so many numbers; beyond, they are joined by a shuffle.
 BROADCAST_NUMBERS = 4_000_000
 
@@ -43,17 +48,21 @@ def usable(v: Column) -> Column:
 
 
 class Codebooks:
-    """Additive quantiser: ``books`` [m, w, d] and the inner products of all their words."""
+    """Additive quantiser of directions from ``centre``: ``books`` [m, w, d] and the inner products of all their words."""
 
-    def __init__(self, books: np.ndarray):
+    def __init__(self, books: np.ndarray, centre: np.ndarray | None = None):
         self.books = books.astype(np.float32)
+        self.centre = np.zeros(books.shape[2]) if centre is None else centre
         m, w, d = books.shape
         flat = self.books.reshape(m * w, d)
         self.gram = flat @ flat.T
 
     @classmethod
-    def train(cls, x: np.ndarray, books: int = BOOKS, words: int = WORDS, rounds: int = 8, seed: int = 5) -> Codebooks:
+    def train(cls, vectors: np.ndarray, books: int = BOOKS, words: int = WORDS, rounds: int = 8, seed: int = 5) -> Codebooks:
+        """The centre is the median of each component, which a few long vectors don't move."""
         rng = np.random.default_rng(seed)
+        centre = np.median(vectors, axis=0)
+        x = cls._directions(vectors - centre)[0]
         rest = x.astype(np.float32).copy()
         out = []
         for _ in range(books):
@@ -67,19 +76,31 @@ class Codebooks:
             near = (rest @ c.T - 0.5 * (c * c).sum(1)).argmax(1)
             rest = rest - c[near]
             out.append(c)
-        model = cls(np.stack(out))
+        model = cls(np.stack(out), centre)
         # one joint least-squares update of all words for the beam's codes
-        codes, _ = model.encode(x)
+        codes = model._beam(x, BEAM)
         n, m = codes.shape
         hot = np.zeros((n, m * words), dtype=np.float32)
         hot[np.arange(n)[:, None], codes + np.arange(m) * words] = 1
         gram = hot.T @ hot + 0.01 * np.eye(m * words, dtype=np.float32)
         flat = model.books.reshape(m * words, -1)
         fit = np.linalg.solve(gram, hot.T @ x.astype(np.float32) + 0.01 * flat)
-        return cls(fit.reshape(m, words, -1))
+        return cls(fit.reshape(m, words, -1), centre)
 
-    def encode(self, x: np.ndarray, beam: int = BEAM) -> tuple[np.ndarray, np.ndarray]:
-        """Codes [n, m] by beam search and the norms of the coded vectors."""
+    @staticmethod
+    def _directions(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Vectors of length one and the lengths; the largest component is divided out first, so that no square overflows."""
+        most = np.abs(x).max(1, initial=0)
+        x = x / np.where(most > 0, most, 1)[:, None]
+        length = np.sqrt((x * x).sum(1))
+        return x / np.where(length > 0, length, 1)[:, None], length * most
+
+    def encode(self, vectors: np.ndarray, beam: int = BEAM) -> tuple[np.ndarray, np.ndarray]:
+        """Codes [n, m] of the directions from the centre, by beam search, and the lengths."""
+        x, length = self._directions(vectors - self.centre)
+        return self._beam(x, beam), length
+
+    def _beam(self, x: np.ndarray, beam: int) -> np.ndarray:
         m, w, d = self.books.shape
         out = []
         for at in range(0, len(x), 1024):
@@ -100,11 +121,10 @@ class Codebooks:
                 codes = np.concatenate([np.take_along_axis(codes, (top // w)[:, :, None], 1), (top % w)[:, :, None]], axis=2)
             best = cost.argmin(1)
             out.append(codes[np.arange(n), best])
-        codes = np.concatenate(out) if out else np.zeros((0, m), dtype=np.int64)
-        coded = self.decode(codes)
-        return codes.astype(np.uint8), np.sqrt((coded * coded).sum(1))
+        return (np.concatenate(out) if out else np.zeros((0, m), dtype=np.int64)).astype(np.uint8)
 
     def decode(self, codes: np.ndarray) -> np.ndarray:
+        """The coded directions."""
         m = self.books.shape[0]
         out = np.zeros((len(codes), self.books.shape[2]), dtype=np.float32)
         for k in range(m):
@@ -117,6 +137,57 @@ class Codebooks:
         return (q.astype(np.float32) @ self.books.reshape(m * w, d).T).reshape(len(q), m, w)
 
 
+def _near(metric: str, dots: np.ndarray, length: np.ndarray, norm: np.ndarray, base: np.ndarray | float) -> np.ndarray:
+    """Approximate scores (less what is the same for all vectors) by inner products of the asked with coded directions.
+
+    ``base``: the asked times the centre. For "l2" the asked is taken from the centre too.
+    """
+    if metric == "l2":
+        return (2 * dots - length) * length
+    return dots * length if metric == "ip" else (base + dots * length) / np.maximum(norm, 1e-300)
+
+
+def _measure(index: DataFrame, asked: np.ndarray, model, metric: str, k: int) -> int:
+    """The length of a shortlist that holds the share HELD of the true ``k`` + 1 nearest different vectors of the asked ones."""
+
+    def approximate(book: Codebooks, x: pd.DataFrame, v: np.ndarray) -> np.ndarray:
+        codes = np.frombuffer(b"".join(x["codes"]), dtype=np.uint8).reshape(len(x), -1)
+        dots = (asked - book.centre if metric == "l2" else asked) @ book.decode(codes).astype(float).T
+        return _near(metric, dots, x["length"].to_numpy(), np.sqrt((v * v).sum(1)), (asked @ book.centre)[:, None])
+
+    def brute(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        best, book = np.zeros((2, len(asked), 0)), Codebooks(*model.value)
+        for x in batches:
+            v = np.array(x["v"].tolist())
+            if metric == "l2":
+                exact = -np.stack([((v - q) ** 2).sum(1) for q in asked])
+            else:
+                exact = asked @ v.T
+                exact = exact / np.sqrt((v * v).sum(1)) if metric == "cosine" else exact
+            both = np.concatenate([best, np.stack([exact, approximate(book, x, v)])], axis=2)
+            top = np.argsort(-both[0], axis=1, kind="stable")[:, : k + 1]
+            best = np.stack([np.take_along_axis(y, top, 1) for y in both])
+        s = np.repeat(np.arange(len(asked)), best.shape[2])
+        yield pd.DataFrame({"s": s, "exact": best[0].ravel(), "near": best[1].ravel()})
+
+    w = Window.partitionBy("s").orderBy(F.desc("exact"), F.desc("near"))
+    true = index.mapInPandas(brute, "s long, exact double, near double").withColumn("r", F.row_number().over(w)).where(F.col("r") <= k + 1)
+    aims: list[list[float]] = [[] for _ in asked]
+    for r in true.select("s", "near").collect():
+        aims[r.s].append(r.near)
+    marks = [np.sort(-np.array(a)) for a in aims]  # from the best on
+
+    def above(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        more, book = [np.zeros(len(m), dtype=np.int64) for m in marks], Codebooks(*model.value)
+        for x in batches:
+            for own, m, near in zip(more, marks, -approximate(book, x, np.array(x["v"].tolist())), strict=True):
+                own += np.searchsorted(np.sort(near), m)
+        yield pd.DataFrame([(i, j, int(n)) for i, own in enumerate(more) for j, n in enumerate(own)], columns=["s", "j", "n"])
+
+    ranks = sorted(r.n + 1 for r in index.mapInPandas(above, "s long, j long, n long").groupBy("s", "j").agg(F.sum("n").alias("n")).collect())
+    return ranks[-(-len(ranks) * round(1000 * HELD) // 1000) - 1]
+
+
 def _dot(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda t, x: t + x)
 
@@ -124,8 +195,8 @@ def _dot(a: Column, b: Column) -> Column:
 def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column: str = "embedding", k: int = 20, shortlist: int = SHORTLIST, metric: str = "ip", sample: int = TRAINING_VECTORS, books=None) -> DataFrame:
     """The ``k`` nearest rows of each row for which ``queries`` holds, itself left out: query_id, rank, id, score.
 
-    ``metric``: "ip" (inner product), "cosine" or "l2" (less the squared distance); the stored norms serve the shortlists of the
-    last two. ``books``: codebooks made before, in place of trained ones.
+    ``metric``: "ip" (inner product), "cosine" or "l2" (less the squared distance). ``books``: ``Codebooks`` made before, in place of
+    trained ones.
     """
     spark = vectors.sparkSession
     if metric not in ("ip", "cosine", "l2"):
@@ -143,53 +214,56 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
         return spark.createDataFrame([], schema)
     if books is None:
         chosen = every.where(unit_hash(F.col("id"), F.lit("aq")) < sample / size) if size > sample else every
-        train = np.array([r.v for r in chosen.orderBy(F.xxhash64("id"), "id").select("v").collect()] or [[0.0] * width])
-        books = Codebooks.train(train).books
-    shared = spark.sparkContext.broadcast(books)  # books * words * dimensions numbers
+        chosen = chosen.orderBy(F.xxhash64("id"), "id").select("v")
+        if size > sample:  # the longest answer most queries by inner product, few as they may be
+            longest = every.orderBy(F.desc(F.aggregate("v", F.lit(0.0), lambda t, x: t + x * x)), "id").limit(sample // 8).select("v")
+            chosen = chosen.unionAll(longest)
+        books = Codebooks.train(np.array([r.v for r in chosen.collect()] or [[0.0] * width]))
+    shared = spark.sparkContext.broadcast((books.books, books.centre))  # books * words * dimensions numbers
     # of equal vectors no answer shows more than the k + 1 smallest ids; the window keeps that many before its shuffle
     same = Window.partitionBy("v").orderBy("id")
     few = every.select("id", "v").withColumn("r", F.row_number().over(same)).where(F.col("r") <= k + 1)
     index = few.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).select(F.get("ids", F.lit(0)).alias("least"), "ids", "v")
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        book = Codebooks(shared.value)
+        book = Codebooks(*shared.value)
         for x in batches:
             if len(x):
-                codes, norms = book.encode(np.array(x["v"].tolist()))
-                x["codes"], x["norm"] = [c.tobytes() for c in codes], norms.astype("float64")
+                v = np.array(x["v"].tolist())
+                codes, x["length"] = book.encode(v)
+                x["codes"], x["norm"] = [c.tobytes() for c in codes], np.sqrt((v * v).sum(1))
                 yield x
 
-    index = checkpoint(index.mapInPandas(encode, "least long, ids array<long>, v array<double>, codes binary, norm double"))
+    index = checkpoint(index.mapInPandas(encode, "least long, ids array<long>, v array<double>, codes binary, length double, norm double"))
     different = index.count()
-    take = max(2 * k, min(shortlist, different // 10)) + 1
+    some = np.array([r.qv for r in asked.orderBy(F.xxhash64("query_id"), "query_id").limit(MEASURED).collect()])
+    take = max(2 * k + 1, min(shortlist, different // 10) + 1, _measure(index, some, shared, metric, k))
     bi = max(1, -(-different // INDEX_BLOCK))
     bq = max(-(-nq // QUERY_BLOCK), -(-min(8, -(-nq // 256)) // bi))
-    left = index.select("least", "codes", "norm", F.pmod(F.xxhash64("least"), F.lit(bi)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
+    left = index.select("least", "codes", "length", "norm", F.pmod(F.xxhash64("least"), F.lit(bi)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
     right = asked.withColumn("c", F.pmod(F.xxhash64("query_id"), F.lit(bq)).cast("int")).select("*", F.explode(F.sequence(F.lit(0), F.lit(bi - 1))).alias("b"))
 
     def look_up(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
         got: dict[str, list] = {"query_id": [], "least": [], "near": []}
         if len(part) and len(ask):
             codes = np.ascontiguousarray(np.frombuffer(b"".join(part["codes"]), dtype=np.uint8).reshape(len(part), -1).T)
-            least, norm = part["least"].to_numpy(), part["norm"].to_numpy().astype(np.float32)
-            book, own = Codebooks(shared.value), ask["query_id"].to_numpy()
+            least, length, norm = (part[c].to_numpy() for c in ("least", "length", "norm"))
+            book, own = Codebooks(*shared.value), ask["query_id"].to_numpy()
             for at in range(0, len(ask), 256):
-                lut = book.tables(np.array(ask["qv"].iloc[at : at + 256].tolist()))
+                q = np.array(ask["qv"].iloc[at : at + 256].tolist())
+                lut, base = book.tables(q - book.centre if metric == "l2" else q), q @ book.centre
                 for i in range(len(lut)):
                     near = lut[i, 0][codes[0]]
                     for j in range(1, len(codes)):
                         near += lut[i, j][codes[j]]
-                    if metric == "cosine":
-                        near = near / np.maximum(norm, 1e-12)
-                    elif metric == "l2":
-                        near = 2 * near - norm * norm
+                    near = _near(metric, near, length, norm, base[i])
                     top = np.argpartition(-near, take - 1)[:take] if take < len(near) else np.arange(len(near))
                     got["query_id"].append(np.full(len(top), own[at + i]))
                     got["least"].append(least[top])
                     got["near"].append(near[top])
-        return pd.DataFrame({c: np.concatenate(x) if x else np.array([], dtype="float32" if c == "near" else "int64") for c, x in got.items()})
+        return pd.DataFrame({c: np.concatenate(x) if x else np.array([], dtype="float64" if c == "near" else "int64") for c, x in got.items()})
 
-    found = left.groupBy("b", "c").cogroup(right.groupBy("b", "c")).applyInPandas(look_up, "query_id long, least long, near float")
+    found = left.groupBy("b", "c").cogroup(right.groupBy("b", "c")).applyInPandas(look_up, "query_id long, least long, near double")
     if bi > 1:
         best = Window.partitionBy("query_id").orderBy(F.desc("near"), "least")
         found = found.withColumn("r", F.row_number().over(best)).where(F.col("r") <= take)

@@ -221,6 +221,23 @@ def test_nearest(spark, monkeypatch):
     assert recall("ip") < 0.6
 
 
+@pytest.mark.parametrize("kind", ["offset", "long", "wide"])
+def test_nearest_on_other_rows(spark, kind):
+    """An offset that all vectors share, a few vectors that are much longer than the rest, and more dimensions than the codes can hold."""
+    rng = np.random.default_rng(3)
+    v = rng.normal(size=(2000, 256 if kind == "wide" else 32))
+    if kind == "offset":
+        v = 0.01 * v + 1000
+    elif kind == "long":
+        v *= 0.01
+        v[rng.permutation(2000)[:40]] *= 1e5
+    d = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<double>")
+    got = nearest.search(d, F.col("vec_id") % 20 == 0, sample=500 if kind == "long" else nearest.TRAINING_VECTORS).collect()
+    s = v @ v.T
+    np.fill_diagonal(s, -np.inf)
+    assert len(got) == 2000 and sum(r.vec_id in set(np.argsort(-s[r.query_id])[:20].tolist()) for r in got) >= 0.95 * 2000
+
+
 def test_equal_vectors_and_few_rows(spark):
     rows = [(i, [1.0, 2.0]) for i in range(30)] + [(100, [3.0, 0.0]), (101, [0.0, -1.0])]
     got = nearest.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id").isin(0, 100), k=3).orderBy("query_id", "rank").collect()
