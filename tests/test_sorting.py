@@ -3,6 +3,7 @@ from pyspark.sql import functions as F
 
 from pagesort.operators import sorting as S
 from pagesort.plans import networks
+from pagesort.sources import tables
 
 KEYS = S.spec("v", "i")
 
@@ -31,3 +32,14 @@ def test_kernels_agree_and_ragged_wires(spark):
 def test_odd_buffers_are_refused(spark):
     with pytest.raises(ValueError):
         S.block_bitonic_sort(spark.range(4).select(F.col("id").alias("i"), F.col("id").alias("v")), KEYS, 2, buffers=3)
+
+
+def test_a_sort_keeps_its_last_level_only(spark, monkeypatch, tmp_path):
+    """Levels before the last one are deleted, and a sort that keeps all of them needs disk for each pass."""
+    made = iter(range(1000))
+    monkeypatch.setattr(tables, "shared_folder", lambda spark: f"{tmp_path}/{next(made)}")
+    monkeypatch.setattr(S, "checkpoint", lambda d: pytest.fail("a level that stays"))
+    d = spark.range(600).select(F.col("id").alias("i"), F.pmod(F.xxhash64("id"), F.lit(50)).alias("v"))
+    got = S.block_bitonic_sort(d, KEYS, 4, page_rows=2)
+    assert ranks(got) == [r.i for r in d.orderBy("v", "i").collect()]
+    assert next(made) == 7 and [p.name for p in tmp_path.rglob("level")] == ["level"]
