@@ -3,14 +3,15 @@
 Vectors are coded by their direction from a common centre, as sums of full-dimensional codewords, one from each codebook, with their
 length from the centre stored: neither an offset that all share nor a few long vectors take the words away from the rest. Codebooks come
 from residual clustering of a bounded sample, the longest vectors among it, codes from a beam search over all books. A query's table of
-inner products with all codewords scores a code by look-ups and sums; the best are scored again exactly, in double precision, on the
-original vectors.
+inner products with all codewords scores a code by look-ups and sums; the best are scored again with what the code leaves of the
+direction, a byte for each component, and the best of these exactly, in double precision, on the original vectors.
 
 Equal vectors share one code; the index holds a row for each different vector with the smallest of its ids, as many as an answer can
 show. The scan moves codes and ids only: blocks of codes meet blocks of queries in tasks of bounded memory, each of which sends on the
-best of its block by look-ups. They are merged to one shortlist a query, and only that is scored exactly, after the merge, on vectors
-fetched by id. The shortlist's length is measured: some queries are answered by brute force, and it is as long as it takes to hold nearly
-all of their nearest vectors, whatever part of the index that is; ``shortlist`` (or a tenth of a small index) where less would do.
+best of its block. They are merged to one shortlist a query, and only that is scored exactly, after the merge, on vectors fetched by id.
+How many go on is measured, by look-ups (inside the task; it grows with the index) and to the shortlist: some queries are answered by
+brute force, and both are as many as it takes to hold nearly all of their nearest vectors, whatever part of the index that is;
+``shortlist`` (or a tenth of a small index) where less would do.
 
 Defined results: vectors that are null, zero, of another length than most (the length of the sample's first by count) or that hold
 nulls or non-finite numbers take no part; ties go to the smaller id; fewer candidates than k give them all; ids are unique or equal
@@ -131,6 +132,18 @@ class Codebooks:
             out += self.books[k][codes[:, k]]
         return out
 
+    def rest(self, vectors: np.ndarray, codes: np.ndarray) -> np.ndarray:
+        """What the codes leave of the directions, a row of bytes each: the step as four, then a signed number of steps for each component."""
+        left = self._directions(vectors - self.centre)[0] - self.decode(codes)
+        step = (np.abs(left).max(1, initial=0) / 127).astype("<f4")
+        steps = np.clip(np.rint(left / np.where(step > 0, step, 1)[:, None]), -127, 127).astype(np.int8)
+        return np.hstack([step.view(np.uint8).reshape(-1, 4), steps.view(np.uint8)])
+
+    @staticmethod
+    def steps(rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The steps and their numbers [n, d]."""
+        return np.ascontiguousarray(rest[:, :4]).view("<f4")[:, 0], np.ascontiguousarray(rest[:, 4:]).view(np.int8)
+
     def tables(self, q: np.ndarray) -> np.ndarray:
         """Inner products of queries with all words [n, m, w]."""
         m, w, d = self.books.shape
@@ -147,45 +160,58 @@ def _near(metric: str, dots: np.ndarray, length: np.ndarray, norm: np.ndarray, b
     return dots * length if metric == "ip" else (base + dots * length) / np.maximum(norm, 1e-300)
 
 
-def _measure(index: DataFrame, asked: np.ndarray, model, metric: str, k: int) -> int:
-    """The length of a shortlist that holds the share HELD of the true ``k`` + 1 nearest different vectors of the asked ones."""
+def _rows(column: pd.Series) -> np.ndarray:
+    return np.frombuffer(b"".join(column), dtype=np.uint8).reshape(len(column), -1)
+
+
+def _measure(index: DataFrame, asked: np.ndarray, model, metric: str, k: int) -> tuple[int, int]:
+    """How many by look-ups, and by these and the rests, hold the share HELD of the true ``k`` + 1 nearest different vectors of the asked ones."""
 
     def approximate(book: Codebooks, x: pd.DataFrame, v: np.ndarray) -> np.ndarray:
-        codes = np.frombuffer(b"".join(x["codes"]), dtype=np.uint8).reshape(len(x), -1)
-        dots = (asked - book.centre if metric == "l2" else asked) @ book.decode(codes).astype(float).T
-        return _near(metric, dots, x["length"].to_numpy(), np.sqrt((v * v).sum(1)), (asked @ book.centre)[:, None])
+        """Scores [2, asked, n], without the rests and with them."""
+        coded, (step, steps) = book.decode(_rows(x["codes"])).astype(float), book.steps(_rows(x["rest"]))
+        q, norm, base = asked - book.centre if metric == "l2" else asked, np.sqrt((v * v).sum(1)), (asked @ book.centre)[:, None]
+        return np.stack([_near(metric, q @ d.T, x["length"].to_numpy(), norm, base) for d in (coded, coded + steps * step.astype(float)[:, None])])
 
     def brute(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        best, book = np.zeros((2, len(asked), 0)), Codebooks(*model.value)
+        best, book = np.zeros((3, len(asked), 0)), Codebooks(*model.value)
         for x in batches:
+            if not len(x):
+                continue
             v = np.array(x["v"].tolist())
             if metric == "l2":
                 exact = -np.stack([((v - q) ** 2).sum(1) for q in asked])
             else:
                 exact = asked @ v.T
                 exact = exact / np.sqrt((v * v).sum(1)) if metric == "cosine" else exact
-            both = np.concatenate([best, np.stack([exact, approximate(book, x, v)])], axis=2)
+            both = np.concatenate([best, np.concatenate([exact[None], approximate(book, x, v)])], axis=2)
             top = np.argsort(-both[0], axis=1, kind="stable")[:, : k + 1]
             best = np.stack([np.take_along_axis(y, top, 1) for y in both])
         s = np.repeat(np.arange(len(asked)), best.shape[2])
-        yield pd.DataFrame({"s": s, "exact": best[0].ravel(), "near": best[1].ravel()})
+        yield pd.DataFrame({"s": s, "exact": best[0].ravel(), "coded": best[1].ravel(), "near": best[2].ravel()})
 
     w = Window.partitionBy("s").orderBy(F.desc("exact"), F.desc("near"))
-    true = index.mapInPandas(brute, "s long, exact double, near double").withColumn("r", F.row_number().over(w)).where(F.col("r") <= k + 1)
-    aims: list[list[float]] = [[] for _ in asked]
-    for r in true.select("s", "near").collect():
-        aims[r.s].append(r.near)
-    marks = [np.sort(-np.array(a)) for a in aims]  # from the best on
+    true = index.mapInPandas(brute, "s long, exact double, coded double, near double").withColumn("r", F.row_number().over(w)).where(F.col("r") <= k + 1)
+    aims: list[list[list[float]]] = [[[] for _ in asked] for _ in range(2)]
+    for r in true.select("s", "coded", "near").collect():
+        aims[0][r.s].append(r.coded)
+        aims[1][r.s].append(r.near)
+    marks = [[np.sort(-np.array(a)) for a in kind] for kind in aims]  # from the best on
 
     def above(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        more, book = [np.zeros(len(m), dtype=np.int64) for m in marks], Codebooks(*model.value)
+        more, book = [[np.zeros(len(m), dtype=np.int64) for m in kind] for kind in marks], Codebooks(*model.value)
         for x in batches:
-            for own, m, near in zip(more, marks, -approximate(book, x, np.array(x["v"].tolist())), strict=True):
-                own += np.searchsorted(np.sort(near), m)
-        yield pd.DataFrame([(i, j, int(n)) for i, own in enumerate(more) for j, n in enumerate(own)], columns=["s", "j", "n"])
+            if not len(x):
+                continue
+            for kind, own, near in zip(more, marks, -approximate(book, x, np.array(x["v"].tolist())), strict=True):
+                for n, m, row in zip(kind, own, near, strict=True):
+                    n += np.searchsorted(np.sort(row), m)
+        yield pd.DataFrame([(c, i, j, int(n)) for c, kind in enumerate(more) for i, own in enumerate(kind) for j, n in enumerate(own)], columns=["c", "s", "j", "n"])
 
-    ranks = sorted(r.n + 1 for r in index.mapInPandas(above, "s long, j long, n long").groupBy("s", "j").agg(F.sum("n").alias("n")).collect())
-    return ranks[-(-len(ranks) * round(1000 * HELD) // 1000) - 1]
+    counted = index.mapInPandas(above, "c long, s long, j long, n long").groupBy("c", "s", "j").agg(F.sum("n").alias("n")).collect()
+    ranks = [sorted(r.n + 1 for r in counted if r.c == c) for c in range(2)]
+    first, short = (x[-(-len(x) * round(1000 * HELD) // 1000) - 1] for x in ranks)
+    return first, short
 
 
 def _dot(a: Column, b: Column) -> Column:
@@ -231,36 +257,45 @@ def search(vectors: DataFrame, queries: Column, *, key: str = "vec_id", column:
             if len(x):
                 v = np.array(x["v"].tolist())
                 codes, x["length"] = book.encode(v)
-                x["codes"], x["norm"] = [c.tobytes() for c in codes], np.sqrt((v * v).sum(1))
-                yield x
+                x["codes"], x["rest"] = [c.tobytes() for c in codes], [c.tobytes() for c in book.rest(v, codes)]
+                x["norm"] = np.sqrt((v * v).sum(1))
+                yield x[["least", "ids", "v", "codes", "rest", "length", "norm"]]
 
-    index = checkpoint(index.mapInPandas(encode, "least long, ids array<long>, v array<double>, codes binary, length double, norm double"))
+    index = checkpoint(index.mapInPandas(encode, "least long, ids array<long>, v array<double>, codes binary, rest binary, length double, norm double"))
     different = index.count()
     some = np.array([r.qv for r in asked.orderBy(F.xxhash64("query_id"), "query_id").limit(MEASURED).collect()])
-    take = max(2 * k + 1, min(shortlist, different // 10) + 1, _measure(index, some, shared, metric, k))
+    first, short = _measure(index, some, shared, metric, k)
+    take = max(2 * k + 1, min(shortlist, different // 10) + 1, short)
+    first = max(first, take)
     bi = max(1, -(-different // INDEX_BLOCK))
     bq = max(-(-nq // QUERY_BLOCK), -(-min(8, -(-nq // 256)) // bi))
-    left = index.select("least", "codes", "length", "norm", F.pmod(F.xxhash64("least"), F.lit(bi)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
+    left = index.select("least", "codes", "rest", "length", "norm", F.pmod(F.xxhash64("least"), F.lit(bi)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(bq - 1))).alias("c"))
     right = asked.withColumn("c", F.pmod(F.xxhash64("query_id"), F.lit(bq)).cast("int")).select("*", F.explode(F.sequence(F.lit(0), F.lit(bi - 1))).alias("b"))
 
     def look_up(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
         got: dict[str, list] = {"query_id": [], "least": [], "near": []}
         if len(part) and len(ask):
-            codes = np.ascontiguousarray(np.frombuffer(b"".join(part["codes"]), dtype=np.uint8).reshape(len(part), -1).T)
+            codes = np.ascontiguousarray(_rows(part["codes"]).T)
             least, length, norm = (part[c].to_numpy() for c in ("least", "length", "norm"))
             book, own = Codebooks(*shared.value), ask["query_id"].to_numpy()
+            step, steps = book.steps(_rows(part["rest"]))
             for at in range(0, len(ask), 256):
                 q = np.array(ask["qv"].iloc[at : at + 256].tolist())
-                lut, base = book.tables(q - book.centre if metric == "l2" else q), q @ book.centre
+                base, q = q @ book.centre, q - book.centre if metric == "l2" else q
+                lut, q = book.tables(q), q.astype(np.float32)
                 for i in range(len(lut)):
-                    near = lut[i, 0][codes[0]]
+                    dots = lut[i, 0][codes[0]]
                     for j in range(1, len(codes)):
-                        near += lut[i, j][codes[j]]
-                    near = _near(metric, near, length, norm, base[i])
-                    top = np.argpartition(-near, take - 1)[:take] if take < len(near) else np.arange(len(near))
+                        dots += lut[i, j][codes[j]]
+                    near = _near(metric, dots, length, norm, base[i])
+                    top = np.argpartition(-near, first - 1)[:first] if first < len(near) else np.arange(len(near))
+                    near = _near(metric, dots[top] + step[top] * (steps[top] @ q[i]), length[top], norm[top], base[i])
+                    if take < len(top):
+                        best = np.argpartition(-near, take - 1)[:take]
+                        top, near = top[best], near[best]
                     got["query_id"].append(np.full(len(top), own[at + i]))
                     got["least"].append(least[top])
-                    got["near"].append(near[top])
+                    got["near"].append(near)
         return pd.DataFrame({c: np.concatenate(x) if x else np.array([], dtype="float64" if c == "near" else "int64") for c, x in got.items()})
 
     found = left.groupBy("b", "c").cogroup(right.groupBy("b", "c")).applyInPandas(look_up, "query_id long, least long, near double")

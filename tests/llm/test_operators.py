@@ -238,6 +238,25 @@ def test_nearest_on_other_rows(spark, kind):
     assert len(got) == 2000 and sum(r.vec_id in set(np.argsort(-s[r.query_id])[:20].tolist()) for r in got) >= 0.95 * 2000
 
 
+def test_rests_keep_the_shortlist_short(spark, monkeypatch):
+    """Of vectors that the codes describe badly many go on inside the task, but a block sends on no more for a larger index."""
+    v = np.random.default_rng(8).normal(size=(6000, 48))
+    d = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<double>")
+    book = nearest.Codebooks.train(v[:600], books=4, words=16)
+    s = v @ v.T
+    np.fill_diagonal(s, -np.inf)
+    kept, measure = [], nearest._measure
+    monkeypatch.setattr(nearest, "_measure", lambda *a: kept.append(measure(*a)) or kept[-1])
+    found = nearest.search(d, F.col("vec_id") % 100 == 0, books=book, shortlist=50).collect()
+    assert len(found) == 1200 and sum(r.vec_id in set(np.argsort(-s[r.query_id])[:20].tolist()) for r in found) >= 0.95 * 1200
+    codes, length = book.encode(v)
+    step, steps = book.steps(book.rest(v, codes))
+    near = (book.decode(codes) + steps * step[:, None]) * length[:, None] + book.centre
+    assert np.abs(near - v).max() < 0.05
+    first, short = kept[0]
+    assert first > 10 * 50 and short <= 50
+
+
 def test_equal_vectors_and_few_rows(spark):
     rows = [(i, [1.0, 2.0]) for i in range(30)] + [(100, [3.0, 0.0]), (101, [0.0, -1.0])]
     got = nearest.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id").isin(0, 100), k=3).orderBy("query_id", "rank").collect()
