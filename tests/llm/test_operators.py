@@ -380,3 +380,18 @@ def test_near_duplicates_with_null_ids(spark):
     assert got == [(-1, -1, 0), (-1, -1, 3), (-1, -1, 3), (-1, -1, 3), (-1, 5, 3), (5, 5, 3)]
     kept = near_duplicates.deduplicate(d, width=2).collect()
     assert sorted((r.doc_id or -1, r.text or "") for r in kept) == [(-1, ""), (-1, "k l m n"), (-1, "p q r s"), (5, "a b c d")]
+
+
+def test_numbers_of_scanned_texts_are_written_once(spark, tmp_path, monkeypatch):
+    """A scan of files is cut again for its texts, in several chunks a task; any other input is cut once; both give the same."""
+    texts = [f"word{i % 7} other{i % 11} \u4e2d\u6587 {'x' * (i % 90)}" for i in range(400)] + ["", None, "a\u2581b", "\n\n"]
+    plain = docs(spark, texts).select("doc_id", "text")
+    plain.repartition(3).write.parquet(f"{tmp_path}/d")
+    scanned = spark.read.parquet(f"{tmp_path}/d")
+    folders = []
+    monkeypatch.setattr(pieces, "shared_folder", lambda s: folders.append(f"{tmp_path}/{len(folders)}") or folders[-1])
+    monkeypatch.setattr(pieces, "CHUNK_BYTES", 1_000)
+    p = pieces.Pieces.load()
+    got = [sorted(map(tuple, pieces.encode(x, p).collect())) for x in (scanned, scanned.where("doc_id >= 0"), scanned.repartition(5))]
+    assert got[0] == got[1] == got[2] and len(got[0]) == len(texts)
+    assert ["codes" in spark.read.parquet(f"{f}/chunks").columns for f in folders] == [False, False, True]
