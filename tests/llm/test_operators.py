@@ -395,3 +395,40 @@ def test_numbers_of_scanned_texts_are_written_once(spark, tmp_path, monkeypatch)
     got = [sorted(map(tuple, pieces.encode(x, p).collect())) for x in (scanned, scanned.where("doc_id >= 0"), scanned.repartition(5))]
     assert got[0] == got[1] == got[2] and len(got[0]) == len(texts)
     assert ["codes" in spark.read.parquet(f"{f}/chunks").columns for f in folders] == [False, False, True]
+
+
+def test_texts_are_cut_in_columns(monkeypatch):
+    """Words and their numbers as a plain cut by the same rule gives them, over block ends too; no Python object stands for each word."""
+    import sys
+
+    p = pieces.Pieces.load()
+    stays = p.joined
+
+    def plain(texts):
+        number, found, counts = {}, [], []
+        for t in texts:
+            t = pieces.MARK + t.replace(" ", pieces.MARK) if t else ""
+            cuts = [i for i in range(len(t)) if not i or t[i - 1 : i + 1] not in stays]
+            words = [t[i:j] for i, j in zip(cuts, cuts[1:] + [len(t)] * bool(t), strict=True)]
+            found += [number.setdefault(w, len(number)) for w in words]
+            counts.append(len(words))
+        return list(number), found, counts
+
+    texts = [None, "", " ", "a b", "b ", " a▁ ▁b", "\n\n x", "中文中 \U0001f600\u0000é", "", "façade façade!", "▁"]
+    for size in (1, 2, 3, 7, pieces.SPLIT_CHARS):
+        monkeypatch.setattr(pieces, "SPLIT_CHARS", size)
+        for some in (texts, texts[::-1], [], [None], ["", None], ["x"]):
+            words, found, counts = pieces._cutter(p.pattern, p.joined)(some)
+            assert ([w.replace(" ", pieces.MARK) for w in words.to_pylist()], found.tolist(), counts.tolist()) == plain(some)
+    find = re.compile(p.pattern).findall
+    words, found, counts = pieces._cutter(p.pattern, None)(texts)
+    each = [find(pieces.MARK + t.replace(" ", pieces.MARK)) if t else [] for t in texts]
+    assert words.take(pa.array(found)).to_pylist() == sum(each, []) and counts.tolist() == list(map(len, each))
+
+    rng = np.random.default_rng(1)
+    stock = ["".join(rng.choice(list("etaoinshrü"), int(rng.integers(2, 10)))) for _ in range(2_000)]
+    many = [" ".join(rng.choice(stock, 300)) for _ in range(1_000)]
+    cut = pieces._cutter(p.pattern, p.joined)
+    blocks = sys.getallocatedblocks()
+    got = cut(many)
+    assert len(got[1]) >= 300_000 and sys.getallocatedblocks() - blocks < 10_000
